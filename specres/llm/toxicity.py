@@ -67,7 +67,7 @@ class ToxicityModel:
         return score
 
 
-def fit(positive: list[np.ndarray], unlabelled: list[np.ndarray], prior: float, features: int = 512, steps: int = 400, rate: float = 0.05, decay: float = 1e-3) -> ToxicityModel:
+def fit(positive: list[np.ndarray], unlabelled: list[np.ndarray], prior: float, features: int = 512, steps: int = 400, rate: float = 0.05, decay: float = 1e-4) -> ToxicityModel:
     """The model of two lists of documents, each an array of distinct word hashes."""
     prior = min(max(prior, 1e-4), 0.99)
     if not positive or not unlabelled:
@@ -101,7 +101,12 @@ def fit(positive: list[np.ndarray], unlabelled: list[np.ndarray], prior: float,
         g = g + decay * np.append(w[:-1], 0)
         first, second = 0.9 * first + 0.1 * g, 0.999 * second + 0.001 * g * g
         w = w - rate * (first / (1 - 0.9**step)) / (np.sqrt(second / (1 - 0.999**step)) + 1e-8)
-    return ToxicityModel(float(w[-1]), {int(keys[c]): float(w[i]) for i, c in enumerate(chosen)})
+    # the mean score of the unlabelled text is to be the class prior
+    low, high, free = -40.0, 40.0, u[:, :-1] @ w[:-1]
+    for _ in range(60):
+        bias = (low + high) / 2
+        low, high = (low, bias) if sigmoid(free + bias).mean() > prior else (bias, high)
+    return ToxicityModel(float(bias), {int(keys[c]): float(w[i]) for i, c in enumerate(chosen)})
 
 
 def held_out(doc_id: str = "doc_id"):
