@@ -18,7 +18,7 @@ from collections.abc import Iterator
 
 import pyarrow as pa
 from pyspark import TaskContext
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from specres.llm.common import id_and_text, in_arrow, shuffle_parts, stage, utf8
@@ -105,6 +105,22 @@ def exact_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
     )
 
 
+def lowered(text):
+    """``lower_ascii`` as a column: a text of one byte to a code point takes the fast way."""
+    upper = "ABCDEFGHIJKLMNOPQRSTUVWXYZ"
+    return F.when(F.octet_length(text) == F.length(text), F.lower(text)).otherwise(F.translate(text, upper, upper.lower()))
+
+
+def drop_exact_copies(docs: DataFrame, keep: str = "smallest") -> DataFrame:
+    """The rows of ``docs`` that stay, all columns as they are; of fully repeated rows one stays."""
+    order = F.coalesce(F.col("doc_id").cast("long"), F.lit((1 << 63) - 1))
+    stay = exact_groups(docs, keep=keep).where("kept").select(order.alias("_ord"), F.col("text_sha256").alias("_sha"))
+    digest = F.sha2(lowered(F.coalesce(docs["text"], F.lit(""))).cast("binary"), 256)
+    kept = docs.withColumns({"_ord": order, "_sha": digest}).join(stay, ["_ord", "_sha"], "left_semi")
+    once = Window.partitionBy("_ord", "_sha").orderBy("_ord", "_sha")  # served by the join's partitioning
+    return kept.withColumn("_copy", F.row_number().over(once)).where("_copy = 1").select(*docs.columns)
+
+
 OP7_SQL = """
 WITH t AS (SELECT doc_id, translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz') AS norm FROM documents)
 SELECT doc_id, max(doc_id) OVER g AS keep_id, count(*) OVER g AS group_size, doc_id = max(doc_id) OVER g AS kept, sha256(norm) AS text_sha256
