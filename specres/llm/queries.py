@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from specres.llm import bpe, exact_dedup, fingerprint, mixing, near_dedup, passages, secrets, sharding, toxicity
+from specres.llm import bpe, byte_dedup, exact_dedup, fingerprint, mixing, near_dedup, passages, secrets, sharding, toxicity
 from specres.llm.common import table
 
 
@@ -14,6 +14,10 @@ def op1_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return near_dedup.near_components(table(spark, sf_dir, "documents"), shingle=4, percent=80)
 
 
+def op2_suffix_array_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return byte_dedup.remove_repeats(table(spark, sf_dir, "documents"))
+
+
 def op3_mix_sources(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mixing.mix(table(spark, sf_dir, "documents")).drop("source_no")
 
@@ -49,7 +53,7 @@ def op10_fingerprints(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     f.__name__: f
-    for f in (op1_near_dedup, op3_mix_sources, op4_secret_scan, op5_passage_dedup, op6_sharding, op7_exact_dedup, op8_byte_bpe, op9_toxicity, op10_fingerprints)
+    for f in (op1_near_dedup, op2_suffix_array_dedup, op3_mix_sources, op4_secret_scan, op5_passage_dedup, op6_sharding, op7_exact_dedup, op8_byte_bpe, op9_toxicity, op10_fingerprints)
 }
 
 ORACLE_SQL: dict[str, str] = {"op7_exact_dedup": exact_dedup.OP7_SQL}
