@@ -24,8 +24,8 @@ from pyspark.sql import DataFrame
 from specres.llm.common import id_and_text, in_arrow
 
 VOCABULARY = "byte_bpe_50k.tiktoken"
-#: Pieces and token pairs remembered by a worker.
-REMEMBERED = 300_000
+#: Pieces that a worker remembers in each of two generations; token pairs are four times as many.
+REMEMBERED = 400_000
 
 
 class Vocabulary:
@@ -36,8 +36,13 @@ class Vocabulary:
         self.tokens = [b""] * (max(ranks.values(), default=-1) + 1)
         for raw, rank in ranks.items():
             self.tokens[rank] = raw
-        self.longest = max(map(len, ranks), default=1)
-        self._apart: dict[tuple[int, int], bool] = {}
+        # lengths of the tokens that end with two given bytes, longest first
+        lengths: dict[bytes, set[int]] = {}
+        for raw in ranks:
+            if len(raw) > 1:
+                lengths.setdefault(raw[-2:], set()).add(len(raw))
+        self.lengths = {k: tuple(sorted(v, reverse=True)) for k, v in lengths.items()}
+        self._apart: dict[int, bool] = {}
         self._stable: dict[int, bool] = {}
 
     def merged(self, raw: bytes) -> list[int]:
@@ -57,11 +62,11 @@ class Vocabulary:
         return got
 
     def apart(self, left: int, right: int) -> bool:
-        got = self._apart.get((left, right))
+        got = self._apart.get(left << 32 | right)
         if got is None:
-            if len(self._apart) >= REMEMBERED:
+            if len(self._apart) >= 4 * REMEMBERED:
                 self._apart.clear()
-            got = self._apart[left, right] = self.merged(self.tokens[left] + self.tokens[right]) == [left, right]
+            got = self._apart[left << 32 | right] = self.merged(self.tokens[left] + self.tokens[right]) == [left, right]
         return got
 
 
@@ -74,15 +79,26 @@ class Prefixes:
 
     def append(self, more: bytes) -> None:
         v, raw, last = self.vocabulary, self.raw + more, self.last
-        get = v.ranks.get
+        get, lengths, known = v.ranks.get, v.lengths.get, v._apart.get
         for end in range(len(self.raw) + 1, len(raw) + 1):
-            for begin in range(max(0, end - v.longest), end):
-                token = get(raw[begin:end])
-                if token is not None and (v.apart(last[begin], token) if begin else v.stable(token)):
+            for length in lengths(raw[end - 2 : end], ()) if end > 1 else ():
+                if length > end:
+                    continue
+                token = get(raw[end - length : end])
+                if token is None:
+                    continue
+                if length < end:
+                    left = last[end - length]
+                    fits = known(left << 32 | token)
+                    if fits is None:
+                        fits = v.apart(left, token)
+                else:
+                    fits = v.stable(token)
+                if fits:
                     last.append(token)
                     break
             else:
-                raise ValueError("the vocabulary doesn't cover every byte")
+                last.append(v.ranks[raw[end - 1 : end]])  # a single byte; one of the candidates always fits
         self.raw = raw
 
     def replace(self, begin: int, end: int, new: bytes) -> None:
@@ -105,12 +121,16 @@ class Encoder(dict):
     def __init__(self, vocabulary: Vocabulary, pattern: str):
         super().__init__()
         self.vocabulary, self.pieces = vocabulary, regex.compile(pattern).findall
+        self.older: dict[str, tuple[int, ...]] = {}
 
     def __missing__(self, piece: str) -> tuple[int, ...]:
-        raw = piece.encode()
-        token = self.vocabulary.ranks.get(raw)
-        ids = (token,) if token is not None else tuple(Prefixes(self.vocabulary, raw).ids())
-        if len(self) >= REMEMBERED:
+        ids = self.older.get(piece)
+        if ids is None:
+            raw = piece.encode()
+            token = self.vocabulary.ranks.get(raw)
+            ids = (token,) if token is not None else tuple(Prefixes(self.vocabulary, raw).ids())
+        if len(self) >= REMEMBERED:  # what isn't asked for again while the new generation fills is forgotten
+            self.older = dict(self)
             self.clear()
         if len(piece) <= 64:
             self[piece] = ids
