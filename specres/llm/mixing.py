@@ -97,7 +97,7 @@ def mix_pieces(docs: DataFrame, weights=(1.0, 2.0, 3.0), max_epochs: int = MAX_E
     before = Window.partitionBy("source_no").orderBy("range").rowsBetween(Window.unboundedPreceding, -1)  # _RANGES rows at most
     starts = sums.select("source_no", "range", F.coalesce(F.sum("words").over(before), F.lit(0)).alias("base"))
     inside = Window.partitionBy("source_no", "range").orderBy("row_id", "doc_id", "size").rowsBetween(Window.unboundedPreceding, -1)
-    placed = ranged.withColumn("own", F.coalesce(F.sum("size").over(inside), F.lit(0))).withColumn("copy_no", F.row_number().over(Window.partitionBy("source_no", "range").orderBy("row_id", "doc_id", "size")))
+    placed = ranged.withColumn("own", F.coalesce(F.sum("size").over(inside), F.lit(0))).withColumn("copy_no", F.row_number().over(Window.partitionBy("source_no", "range", "row_id").orderBy("doc_id", "size")))
     placed = placed.join(starts, ["source_no", "range"]).withColumn("offset", F.col("base") + F.col("own")).drop("base", "own")
     # the stream of a source: max_epochs rounds of its order; blocks that a piece of a document falls in
     rounds = placed.where(F.col("size") > 0).withColumn("epoch", F.explode(F.sequence(F.lit(0), F.lit(max_epochs - 1))))
