@@ -14,7 +14,10 @@ import numpy as np
 from specres.kernels import frequency as fq
 from specres.kernels import residual as rs
 from specres.kernels import spectral as sp
-from specres.kernels.bits import bit_length
+from specres.kernels.bits import bit_length, width_for
+
+
+_CHUNK = 64
 
 
 @dataclass
@@ -58,7 +61,9 @@ def lower_bounds(f: np.ndarray, n: int, betas) -> tuple[np.ndarray, np.ndarray]:
     least, guess = [], []
     for beta in betas:
         longer = lengths > beta
-        bits = (count * np.where(longer, lengths - beta + 1, 0)).sum(axis=1)
+        # a coefficient that isn't 0 takes its bits, a sign, and a bit at least of the width stream
+        filled = count[:, longer].sum(axis=1)
+        bits = (count * np.where(longer, lengths - beta, 0)).sum(axis=1) + 2 * filled + np.where(filled > 0, fq.FIRST_WIDTH - 2, 0)
         lost = energy[:, lengths < beta].sum(axis=1)
         likely = lost + 2 * count[:, lengths >= beta].sum(axis=1) * 4.0**beta / 12
         least.append(bits + rs.cost_estimate(n, rs.cut_from_sigma(sp.predicted_sigma(lost * (1 - 1e-9), n))))
@@ -79,14 +84,48 @@ def frequency_choice(q_re: np.ndarray, q_im: np.ndarray, split="auto", coder: st
     return p[:rows], p[rows:], bits[:rows] + bits[rows:]
 
 
-def level_costs(f: np.ndarray, n: int, beta, split="auto", coder: str = "layered", cut: int | None = None) -> Choice:
-    """The choice at given levels: a number or one for each block."""
+def least_frequency_bits(b: np.ndarray, coder: str) -> np.ndarray:
+    """Bits that no split of a component stays under: before the split every value takes its length, a sign and a bit of
+    the width stream; behind it only what isn't 0, and an index each."""
+    rows, m = b.shape
+    index = width_for(m)
+    filled = b > 0
+    some = np.where(filled.any(axis=1), fq.FIRST_WIDTH - 1, 0)
+    if coder == "ranked":
+        return b.sum(axis=1, dtype=np.int64) + (2 + index) * filled.sum(axis=1) + some
+    # widths are maxima of what follows up to the split, so at least the maxima within a chunk wholly before it
+    pad = -m % _CHUNK
+    chunks = np.pad(b, ((0, 0), (0, pad))).reshape(rows, -1, _CHUNK)
+    wide = np.maximum.accumulate(chunks[:, :, ::-1], axis=2).sum(axis=2, dtype=np.int64) + 2 * _CHUNK
+    wide[:, -1] -= 2 * pad
+    count = (chunks > 0).sum(axis=2)
+    split = chunks.sum(axis=2, dtype=np.int64) + 2 * count  # the chunk that the split falls in
+    behind = split + index * count
+    before = np.cumsum(wide, axis=1) - wide
+    after = np.cumsum(behind[:, ::-1], axis=1)[:, ::-1] - behind
+    return (before + split + after).min(axis=1) + some
+
+
+def level_costs(f: np.ndarray, n: int, beta, split="auto", coder: str = "layered", cut: int | None = None, under: np.ndarray | None = None) -> Choice:
+    """The choice at given levels: a number or one for each block.
+
+    Splits are only searched where the exact residual estimate and the least bits of the coefficients stay
+    ``under`` a total; elsewhere the bits are that bound.
+    """
     level = np.broadcast_to(np.asarray(beta), len(f)).astype(np.int64)
     q_re, q_im = sp.quantize(f.real, level[:, None]), sp.quantize(f.imag, level[:, None])
     sigma = sp.predicted_sigma(sp.error_energy(f, q_re, q_im, level[:, None], n), n)
     d = rs.cut_from_sigma(sigma) if cut is None else np.full(len(f), cut)
-    p_re, p_im, bits = frequency_choice(q_re, q_im, split, coder)
-    return Choice(level, p_re, p_im, d, bits, rs.cost_estimate(n, d))
+    resid = rs.cost_estimate(n, d)
+    if under is None:
+        p_re, p_im, bits = frequency_choice(q_re, q_im, split, coder)
+        return Choice(level, p_re, p_im, d, bits, resid)
+    bits = least_frequency_bits(bit_length(q_re), coder) + least_frequency_bits(bit_length(q_im), coder)
+    p_re, p_im = np.zeros(len(f), np.int64), np.zeros(len(f), np.int64)
+    at = np.flatnonzero(bits + resid <= under)
+    if len(at):
+        p_re[at], p_im[at], bits[at] = frequency_choice(q_re[at], q_im[at], split, coder)
+    return Choice(level, p_re, p_im, d, bits, resid)
 
 
 def search(f: np.ndarray, n: int, betas=None, split="auto", coder: str = "layered", cut: int | None = None, mode: str = "exhaustive") -> Choice:
@@ -117,7 +156,7 @@ def search(f: np.ndarray, n: int, betas=None, split="auto", coder: str = "layere
         bound, beta = least[np.arange(rows), which], levels[which]
         at = np.flatnonzero((bound < total) | ((bound == total) & (beta < best.beta)))
         if len(at):
-            got = level_costs(f[at], n, beta[at], split, coder, cut)
+            got = level_costs(f[at], n, beta[at], split, coder, cut, total[at])
             _take(best, total, at, got, (got.bits < total[at]) | ((got.bits == total[at]) & (got.beta < best.beta[at])))
     return best
 
