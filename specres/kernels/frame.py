@@ -37,6 +37,7 @@ class EncodeOptions:
     resid_coder: str = "splitbit"
     search: str = "exhaustive"
     objective: str = "model"
+    idft: str = "float"
     verify: bool = True
     codec_options: tuple[tuple[str, object], ...] = ()
 
@@ -123,7 +124,8 @@ def _encode_slice(x: np.ndarray, o: EncodeOptions) -> list[Frame]:
         chosen = se.level_costs(f, n, np.asarray(betas)[totals.argmin(axis=1)], o.split)
     else:
         chosen = choose(f, n, o)
-    q_re, q_im, r = sp.decompose(x, chosen.beta)
+    version = sp.FIXED if o.idft == "fixed" else sp.FLOAT
+    q_re, q_im, r = sp.decompose(x, chosen.beta, version)
     fits = (np.abs(q_re) < _LIMIT).all(axis=1) & (np.abs(q_im) < _LIMIT).all(axis=1) & (np.abs(r) < _LIMIT).all(axis=1) & (np.abs(r) >= 0).all(axis=1) & (m < 1 << 16)
     q_re, q_im = q_re.astype(np.int64), q_im.astype(np.int64)
     cuts = _cuts(r, chosen.cut, o)
@@ -139,7 +141,7 @@ def _encode_slice(x: np.ndarray, o: EncodeOptions) -> list[Frame]:
             coder = "ranked" if sum(map(len, ranked)) < sum(map(len, parts)) else "layered"
             parts = ranked if coder == "ranked" else parts
         tail = rs.bitpack_bits(r[i]) if o.resid_coder == "bitpack" else rs.splitbit_bits(r[i], int(cuts[i]))
-        flags = fq.WIDTH_CODES.index(o.width_code) | (coder == "ranked") << 2 | (o.resid_coder == "bitpack") << 3 | sp.VERSION << 4
+        flags = fq.WIDTH_CODES.index(o.width_code) | (coder == "ranked") << 2 | (o.resid_coder == "bitpack") << 3 | version << 4
         head = HEADER.pack(FRAME_VERSION, SPECTRAL, flags, n, int(chosen.beta[i]), int(chosen.p_re[i]), int(chosen.p_im[i]), int(cuts[i]), zlib.crc32(x[i].tobytes()))
         body = np.packbits(np.concatenate((*parts, tail))).tobytes()
         if len(body) >= 8 * n:
@@ -159,6 +161,7 @@ def decode_spectral(payloads: list[bytes], n: int, check: bool = True) -> np.nda
     rows = len(payloads)
     q_re, q_im = np.zeros((rows, m)), np.zeros((rows, m))
     r, beta, sums, raw = np.zeros((rows, n), np.int64), np.zeros(rows, np.int64), [], []
+    versions = np.full(rows, sp.FLOAT)
     for i, payload in enumerate(payloads):
         if len(payload) < HEADER.size:
             raise ValueError("the frame is shorter than its header")
@@ -172,13 +175,17 @@ def decode_spectral(payloads: list[bytes], n: int, check: bool = True) -> np.nda
             r[i] = np.frombuffer(payload, "<i8", n, HEADER.size)
             raw.append(i)
             continue
+        versions[i] = flags >> 4
         source = Reader(payload[HEADER.size :])
         code, coder = fq.WIDTH_CODES[flags & 3], "ranked" if flags & 4 else "layered"
         q_re[i] = _read_component(source, m, p_re, code, coder)
         q_im[i] = _read_component(source, m, p_im, code, coder)
         r[i] = rs.read_bitpack(source, n) if flags & 8 else rs.read_splitbit(source, n, cut)
         beta[i] = level
-    out = sp.recompose(q_re, q_im, r, beta, n)
+    out = np.empty((rows, n), np.int64)
+    for version in np.unique(versions):
+        own = versions == version
+        out[own] = sp.recompose(q_re[own], q_im[own], r[own], beta[own], n, int(version))
     if raw:
         out[raw] = r[raw]
     if check:

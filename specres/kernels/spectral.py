@@ -9,7 +9,8 @@ from __future__ import annotations
 
 import numpy as np
 
-VERSION = 1
+#: Inverse transforms: 1 is the library's, 2 sums non-zero coefficients in a fixed order with tables rounded to 2**-40.
+FLOAT, FIXED = 1, 2
 
 
 def bins(n: int) -> int:
@@ -24,6 +25,23 @@ def idft(f: np.ndarray, n: int) -> np.ndarray:
     return np.fft.irfft(f, n, axis=-1)
 
 
+def idft_fixed(f: np.ndarray, n: int) -> np.ndarray:
+    """The same result on every platform: plain products and sums in the order of the bins, no library transform.
+
+    Takes time in proportion to the coefficients that aren't 0.
+    """
+    turn = 2 * np.pi * np.arange(n) / n
+    cos, sin = (np.rint(np.ldexp(t, 40)) * 2.0**-40 for t in (np.cos(turn), np.sin(turn)))
+    at, w = np.arange(n), mirror_weights(n)
+    out = np.zeros((len(f), n))
+    for i, row in enumerate(f):
+        for j in np.flatnonzero(row):
+            k = (j * at) % n
+            out[i] += row[j].real * w[j] * cos[k]
+            out[i] -= row[j].imag * w[j] * sin[k]
+    return out / n
+
+
 def mirror_weights(n: int) -> np.ndarray:
     """How often each stored bin occurs in the whole spectrum."""
     out = np.full(bins(n), 2.0)
@@ -57,21 +75,21 @@ def predicted_sigma(energy: np.ndarray, n: int) -> np.ndarray:
     return np.sqrt(energy) / n
 
 
-def approximation(q_re: np.ndarray, q_im: np.ndarray, beta, n: int) -> np.ndarray:
+def approximation(q_re: np.ndarray, q_im: np.ndarray, beta, n: int, version: int = FLOAT) -> np.ndarray:
     """The time-domain integers that the quantised spectrum stands for."""
     f = dequantize(q_re, beta) + 1j * dequantize(q_im, beta)
-    return np.rint(idft(f, n))
+    return np.rint(idft_fixed(f, n) if version == FIXED else idft(f, n))
 
 
-def decompose(x: np.ndarray, beta) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+def decompose(x: np.ndarray, beta, version: int = FLOAT) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """Quantised real and imaginary parts and the integer residual. ``beta``: a number, or one for each block."""
     n = x.shape[-1]
     beta = np.asarray(beta)[..., None] if np.ndim(beta) else beta
     re, im = split_components(dft(x))
     q_re, q_im = quantize(re, beta), quantize(im, beta)
-    return q_re, q_im, x - approximation(q_re, q_im, beta, n).astype(np.int64)
+    return q_re, q_im, x - approximation(q_re, q_im, beta, n, version).astype(np.int64)
 
 
-def recompose(q_re: np.ndarray, q_im: np.ndarray, residual: np.ndarray, beta, n: int) -> np.ndarray:
+def recompose(q_re: np.ndarray, q_im: np.ndarray, residual: np.ndarray, beta, n: int, version: int = FLOAT) -> np.ndarray:
     beta = np.asarray(beta)[..., None] if np.ndim(beta) else beta
-    return approximation(q_re, q_im, beta, n).astype(np.int64) + residual
+    return approximation(q_re, q_im, beta, n, version).astype(np.int64) + residual

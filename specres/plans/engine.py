@@ -19,13 +19,13 @@ ROW_BITS = 64 + 32 + 8 + 6 * 64
 
 FRAME_SCHEMA = (
     "series_id string, block_no long, pos0 long, codec string, n int, k tinyint, t_min long, t_max long, v_min long, v_max long, v_sum decimal(38,0), "
-    "beta int, p_re int, p_im int, cut int, bits_header int, bits_freq long, bits_resid long, bits_est long, bits_raw long, bits_total long, payload binary, crc long, kernel_s double"
+    "beta int, p_re int, p_im int, cut int, bits_header int, bits_freq long, bits_resid long, bits_est long, bits_raw long, bits_total long, nulls array<int>, payload binary, crc long, kernel_s double"
 )
 _FRAME_ARROW = pa.schema(
     [("series_id", pa.string()), ("block_no", pa.int64()), ("pos0", pa.int64()), ("codec", pa.string()), ("n", pa.int32()), ("k", pa.int8()), ("t_min", pa.int64()), ("t_max", pa.int64()), ("v_min", pa.int64()), ("v_max", pa.int64()), ("v_sum", pa.decimal128(38, 0))]
     + [(c, pa.int32()) for c in ("beta", "p_re", "p_im", "cut", "bits_header")]
     + [(c, pa.int64()) for c in ("bits_freq", "bits_resid", "bits_est", "bits_raw", "bits_total")]
-    + [("payload", pa.binary()), ("crc", pa.int64()), ("kernel_s", pa.float64())]
+    + [("nulls", pa.list_(pa.int32())), ("payload", pa.binary()), ("crc", pa.int64()), ("kernel_s", pa.float64())]
 )
 
 
@@ -62,26 +62,30 @@ def encode_blocks(blocks: DataFrame, options: EncodeOptions, codecs: tuple[Encod
                 n = x.shape[1]
                 at = pa.array(rows)
                 fixed = [batch.column(c).take(at) for c in ("series_id", "block_no", "pos0")]
+                nulls = batch.column("nulls").take(at)
+                missing = np.array([0 if x is None else len(x) for x in nulls.to_pylist()])
                 sums = pa.array([Decimal(s) for s in _sums(x)], pa.decimal128(38, 0))
                 crc = pa.array([zlib.crc32(r.tobytes()) for r in np.ascontiguousarray(x)], pa.int64())
                 for o in many:
                     began = time.perf_counter()
                     frames = encode_batch(x, o)
                     spent = (time.perf_counter() - began) / len(x)
-                    size = np.array([8 * len(f.payload) for f in frames]) + (ROW_BITS if charge_stats else 0)
+                    size = np.array([8 * len(f.payload) for f in frames]) + 32 * missing + (ROW_BITS if charge_stats else 0)
                     freq, resid = np.array([f.bits_freq for f in frames]), np.array([f.bits_resid for f in frames])
                     yield pa.RecordBatch.from_arrays(
                         [
                             *fixed, pa.array([o.codec] * len(x)), pa.array(np.full(len(x), n, np.int32)), batch.column("k").take(at).cast(pa.int8()), batch.column("t_min").take(at), batch.column("t_max").take(at),
                             pa.array(x.min(axis=1)), pa.array(x.max(axis=1)), sums,
                             *[pa.array([getattr(f, c) for f in frames], pa.int32()) for c in ("beta", "p_re", "p_im", "cut")], pa.array((size - freq - resid).astype(np.int32)),
-                            pa.array(freq), pa.array(resid), pa.array([f.bits_est for f in frames], pa.int64()), pa.array(np.full(len(x), 64 * n)), pa.array(size),
+                            pa.array(freq), pa.array(resid), pa.array([f.bits_est for f in frames], pa.int64()), pa.array(np.full(len(x), 64 * n)), pa.array(size), nulls,
                             pa.array([f.payload if with_payload else None for f in frames], pa.binary()), crc, pa.array(np.full(len(x), spent)),
                         ],
                         schema=_FRAME_ARROW,
                     )
 
-    return blocks.select("series_id", "block_no", "pos0", "k", "t_min", "t_max", "v").mapInArrow(run, FRAME_SCHEMA)
+    if "nulls" not in blocks.columns:
+        blocks = blocks.withColumn("nulls", F.array().cast("array<int>"))
+    return blocks.select("series_id", "block_no", "pos0", "k", "t_min", "t_max", "v", "nulls").mapInArrow(run, FRAME_SCHEMA)
 
 
 def decode_frames(frames: DataFrame, options: EncodeOptions | None = None) -> DataFrame:
@@ -101,10 +105,15 @@ def decode_frames(frames: DataFrame, options: EncodeOptions | None = None) -> Da
                 for values, crc in zip(x, batch.column("crc").take(at).to_pylist(), strict=True):
                     if zlib.crc32(np.ascontiguousarray(values).tobytes()) != crc:
                         raise ValueError("the decoded values don't match the frame's checksum")
-                lists = pa.ListArray.from_arrays(pa.array(np.arange(0, x.size + 1, n, dtype=np.int32)), pa.array(x.ravel()))
+                holes = np.zeros(x.shape, bool)
+                for i, gone in enumerate(batch.column("nulls").take(at).to_pylist()):
+                    holes[i, gone or []] = True
+                lists = pa.ListArray.from_arrays(pa.array(np.arange(0, x.size + 1, n, dtype=np.int32)), pa.array(x.ravel(), mask=holes.ravel()))
                 yield pa.RecordBatch.from_arrays([*[batch.column(c).take(at) for c in ("series_id", "block_no", "pos0", "codec", "k")], lists, pa.array(np.full(len(rows), spent))], names=["series_id", "block_no", "pos0", "codec", "k", "v", "kernel_s"])
 
-    return frames.select("series_id", "block_no", "pos0", "codec", "n", "k", "payload", "crc").mapInArrow(run, "series_id string, block_no long, pos0 long, codec string, k tinyint, v array<long>, kernel_s double")
+    if "nulls" not in frames.columns:
+        frames = frames.withColumn("nulls", F.array().cast("array<int>"))
+    return frames.select("series_id", "block_no", "pos0", "codec", "n", "k", "nulls", "payload", "crc").mapInArrow(run, "series_id string, block_no long, pos0 long, codec string, k tinyint, v array<long>, kernel_s double")
 
 
 def decode_blocks(frames: DataFrame, options: EncodeOptions | None = None) -> DataFrame:

@@ -336,24 +336,46 @@ def through_stream(spark: SparkSession, rows: DataFrame, n: int) -> DataFrame:
     return decode_blocks(spark.read.schema(OUT).parquet(f"{base}/out"))
 
 
-def streamed_windows(spark: SparkSession, events: DataFrame, kind: str) -> DataFrame:
-    """Events replayed as a stream through tumbling or session windows into a table of each trigger's result."""
-    from specres.streaming.blocks import stream_session, stream_tumbling
-
+def _replayed(spark: SparkSession, rows: DataFrame, make, mode: str) -> DataFrame:
+    """A table replayed as a stream through ``make``; the result table of all triggers."""
     base = f"{scratch_root(spark)}/specres/stream-{uuid.uuid4().hex}"
-    kept = events.select("event_type", "user_id", F.col("ts").cast("timestamp").alias("ts"), "v")
-    kept.write.parquet(f"{base}/in")
-    source = spark.readStream.schema(kept.schema).parquet(f"{base}/in")
+    rows.write.parquet(f"{base}/in")
     name = f"w{uuid.uuid4().hex}"
-    if kind == "tumbling":
-        windows = stream_tumbling(source, "ts", "6 hours", "1 hour", F.count("*").alias("cnt"), F.sum("v").alias("total")).select(F.date_format("w.start", "yyyy-MM-dd HH:mm:ss").alias("start"), "cnt", "total")
-    else:
-        windows = stream_session(source, "ts", "12 hours", "1 hour", F.min("ts").alias("first"), F.count("*").alias("cnt"), by=("user_id",)).select("user_id", F.unix_micros("first").alias("t0"), "cnt")
-    run = windows.writeStream.format("memory").queryName(name).outputMode("complete").option("checkpointLocation", f"{base}/state").trigger(availableNow=True).start()
+    out = make(spark.readStream.schema(rows.schema).parquet(f"{base}/in"))
+    run = out.writeStream.format("memory").queryName(name).outputMode(mode).option("checkpointLocation", f"{base}/state").trigger(availableNow=True).start()
     run.awaitTermination()
     return spark.table(name)
 
 
+def _timed(events: DataFrame) -> DataFrame:
+    return events.select("event_type", "user_id", F.col("ts").cast("timestamp").alias("ts"), "v")
+
+
+def streamed_windows(spark: SparkSession, events: DataFrame, kind: str) -> DataFrame:
+    """Events replayed through tumbling, sliding or session windows."""
+    from specres.streaming.blocks import stream_session, stream_sliding, stream_tumbling
+
+    start, count = F.date_format("w.start", "yyyy-MM-dd HH:mm:ss").alias("start"), F.count("*").alias("cnt")
+    makes = {
+        "tumbling": lambda s: stream_tumbling(s, "ts", "6 hours", "1 hour", count, F.sum("v").alias("total")).select(start, "cnt", "total"),
+        "sliding": lambda s: stream_sliding(s, "ts", "6 hours", "3 hours", "1 hour", count, by=("event_type",)).select(start, "event_type", "cnt"),
+        "session": lambda s: stream_session(s, "ts", "12 hours", "1 hour", F.min("ts").alias("first"), count, by=("user_id",)).select("user_id", F.unix_micros("first").alias("t0"), "cnt"),
+    }
+    return _replayed(spark, _timed(events), makes[kind], "complete")
+
+
+def streamed_join(spark: SparkSession, events: DataFrame, customers: DataFrame) -> DataFrame:
+    """A stream joined with a static table, then counted."""
+    make = lambda s: s.join(customers, s["user_id"] == customers["c_custkey"]).groupBy(F.col("c_mktsegment").alias("segment")).agg(F.count("*").alias("cnt"))
+    return _replayed(spark, _timed(events), make, "complete")
+
+
+def streamed_dedupe(spark: SparkSession, events: DataFrame) -> DataFrame:
+    """The first event of each user and type, as a stream keeps it; state is kept for the period of the events."""
+    make = lambda s: s.withWatermark("ts", "60 days").dropDuplicatesWithinWatermark(["user_id", "event_type"]).select("user_id", "event_type")
+    return _replayed(spark, _timed(events), make, "append").groupBy("user_id", "event_type").agg(F.count("*").alias("cnt"))
+
+
 def through_formats(df: DataFrame) -> DataFrame:
     from specres.sources.tables import load_file
 

@@ -57,11 +57,15 @@ def to_rows(df: DataFrame, spec: SeriesSpec) -> DataFrame:
 
 
 def rows_to_blocks(rows: DataFrame, n: int = BLOCK, k: int = 0) -> DataFrame:
-    """Blocks of up to ``n`` consecutive values: ``series_id, block_no, pos0, n, k, t_min, t_max, v``."""
+    """Blocks of up to ``n`` consecutive values: ``series_id, block_no, pos0, n, k, t_min, t_max, v, nulls``.
+
+    Missing values are stored as 0 and listed in ``nulls`` by their place in the block.
+    """
     if "t" not in rows.columns:
         rows = rows.withColumn("t", F.lit(None).cast("long"))
     grouped = rows.groupBy("series_id", F.floor(F.col("pos") / n).cast("long").alias("block_no")).agg(F.sort_array(F.collect_list(F.struct("pos", "v"))).alias("p"), F.min("t").alias("t_min"), F.max("t").alias("t_max"))
-    return grouped.select("series_id", "block_no", F.col("p")[0]["pos"].alias("pos0"), F.size("p").alias("n"), F.lit(k).cast("tinyint").alias("k"), "t_min", "t_max", F.col("p.v").alias("v"))
+    missing = F.filter(F.transform("p", lambda x, i: F.when(x["v"].isNull(), i)), lambda i: i.isNotNull())
+    return grouped.select("series_id", "block_no", F.col("p")[0]["pos"].alias("pos0"), F.size("p").alias("n"), F.lit(k).cast("tinyint").alias("k"), "t_min", "t_max", F.transform("p", lambda x: F.coalesce(x["v"], F.lit(0).cast("long"))).alias("v"), missing.alias("nulls"))
 
 
 def _chunks(n: int):
@@ -70,13 +74,13 @@ def _chunks(n: int):
 
         def out() -> pa.RecordBatch:
             known = [t for t in times if t is not None]
-            row = {"series_id": [series], "block_no": [part << 32 | number], "pos0": [0], "n": [len(held)], "t_min": [min(known, default=None)], "t_max": [max(known, default=None)], "v": [held]}
+            row = {"series_id": [series], "block_no": [part << 32 | number], "pos0": [0], "n": [len(held)], "t_min": [min(known, default=None)], "t_max": [max(known, default=None)], "v": [[0 if v is None else v for v in held]], "nulls": [[i for i, v in enumerate(held) if v is None]]}
             return pa.RecordBatch.from_pydict(row, schema=schema)
 
         from pyspark import TaskContext
 
         part = TaskContext.get().partitionId()
-        schema = pa.schema([("series_id", pa.string()), ("block_no", pa.int64()), ("pos0", pa.int64()), ("n", pa.int32()), ("t_min", pa.int64()), ("t_max", pa.int64()), ("v", pa.list_(pa.int64()))])
+        schema = pa.schema([("series_id", pa.string()), ("block_no", pa.int64()), ("pos0", pa.int64()), ("n", pa.int32()), ("t_min", pa.int64()), ("t_max", pa.int64()), ("v", pa.list_(pa.int64())), ("nulls", pa.list_(pa.int32()))])
         for batch in batches:
             for s, t, v in zip(batch.column("series_id").to_pylist(), batch.column("t").to_pylist(), batch.column("v").to_pylist(), strict=True):
                 if held and (s != series or len(held) == n):
@@ -99,4 +103,4 @@ def to_blocks(df: DataFrame, spec: SeriesSpec) -> DataFrame:
     base = df.select(_c(spec.series_by).cast("string").alias("series_id"), *[F.col(c).alias(f"_o{i}") for i, c in enumerate(spec.order_by)], (_c(spec.time) if spec.time is not None else F.lit(None)).cast("long").alias("t"), _c(spec.value).cast("long").alias("v"))
     keys = ["series_id", *[f"_o{i}" for i in range(len(spec.order_by))]]
     dealt = base.repartitionByRange(*keys).sortWithinPartitions(*keys).select("series_id", "t", "v")
-    return dealt.mapInArrow(_chunks(spec.n), "series_id string, block_no long, pos0 long, n int, t_min long, t_max long, v array<long>").withColumn("k", F.lit(spec.k).cast("tinyint"))
+    return dealt.mapInArrow(_chunks(spec.n), "series_id string, block_no long, pos0 long, n int, t_min long, t_max long, v array<long>, nulls array<int>").withColumn("k", F.lit(spec.k).cast("tinyint"))

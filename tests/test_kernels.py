@@ -165,7 +165,7 @@ def test_every_codec_is_lossless(name):
         assert (decode_batch([f.payload for f in frames], x.shape[1], name) == x).all()
 
 
-@pytest.mark.parametrize("change", [{"cut": "exact"}, {"width_code": "rle"}, {"width_code": "min"}, {"freq_coder": "auto"}, {"beta": 8}, {"split": 0.3}, {"cut": 6}, {"search": "local"}, {"objective": "actual"}, {"betas": (3, 9)}])
+@pytest.mark.parametrize("change", [{"cut": "exact"}, {"width_code": "rle"}, {"width_code": "min"}, {"freq_coder": "auto"}, {"beta": 8}, {"split": 0.3}, {"cut": 6}, {"search": "local"}, {"objective": "actual"}, {"betas": (3, 9)}, {"idft": "fixed"}])
 @pytest.mark.filterwarnings("ignore:invalid value")
 def test_every_option_is_lossless(change):
     for x in blocks():
