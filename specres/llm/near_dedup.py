@@ -7,10 +7,12 @@ part once. Each bucket sends star-shaped candidate edges, from its hub to its me
 candidates are confirmed on the full sets, and confirmed links are merged to components by alternating
 star contractions, all as shuffled joins and aggregates.
 
-A star tests members against the hub only. Further rounds therefore look at the buckets that still hold
-several components: large ones send stars from other hubs, and what then is left untested (small buckets of
-chance) is paired, so that no link whose documents share a bucket is missed. With the default 40 bands of 5
-bins a pair of similarity 0.8 shares no bucket with a probability of about 1e-7.
+A star tests members against the hub only. Buckets that still hold several components are looked at again.
+Exact bounds rule most of their members and pairs out: a member's links can't use shingles that no other such
+member has, and two members have no more in common than the lesser of what each shares with the hub, plus the
+lesser of what each has outside it. Large buckets send stars from further hubs; the pairs that the bounds don't
+exclude are compared, so that no link whose documents share a bucket is missed. With the default 40 bands of 5 bins a pair of similarity 0.8 shares
+no bucket with a probability of about 1e-7.
 
 Defined results: a null or blank text has no shingles, no links and is its own component; with fewer words
 than a shingle has, the whole sequence is one shingle; a null identifier is larger than any other; rows
@@ -101,21 +103,30 @@ def _sets(size: int):
     return make
 
 
-def _linked(percent: int):
-    def make():
-        def one(batch: pa.RecordBatch) -> pa.RecordBatch:
-            keep = []
-            for x, y in zip(batch.column("sa").to_pylist(), batch.column("sb").to_pylist(), strict=True):
-                u, v = np.frombuffer(x, np.uint64), np.frombuffer(y, np.uint64)
-                both = np.concatenate((u, v))
-                both.sort(kind="stable")
-                common = int((both[1:] == both[:-1]).sum())
-                keep.append(100 * common >= percent * (len(u) + len(v) - common))
-            return pa.RecordBatch.from_arrays([batch.column("a"), batch.column("b")], names=["a", "b"]).filter(pa.array(keep, pa.bool_()))
+def _common():
+    """Sizes of two sets and of what they have in common."""
 
-        return one
+    def one(batch: pa.RecordBatch) -> pa.RecordBatch:
+        na, nb, common = [], [], []
+        for x, y in zip(batch.column("sa").to_pylist(), batch.column("sb").to_pylist(), strict=True):
+            both = np.concatenate((np.frombuffer(x, np.uint64), np.frombuffer(y, np.uint64)))
+            both.sort(kind="stable")
+            na.append(len(x) // 8)
+            nb.append(len(y) // 8)
+            common.append(int((both[1:] == both[:-1]).sum()))
+        return pa.RecordBatch.from_arrays([batch.column("a"), batch.column("b"), *[pa.array(c, pa.int64()) for c in (na, nb, common)]], names=["a", "b", "na", "nb", "common"])
 
-    return make
+    return one
+
+
+def _opened():
+    def one(batch: pa.RecordBatch) -> pa.RecordBatch:
+        raw = batch.column("shingles").to_pylist()
+        sizes = np.array([len(x) // 8 for x in raw])
+        at = pa.array(np.repeat(np.arange(len(raw)), sizes))
+        return pa.RecordBatch.from_arrays([batch.column("node").take(at), pa.array(np.frombuffer(b"".join(raw), np.int64))], names=["node", "shingle"])
+
+    return one
 
 
 def components(links: DataFrame, tag: str = "components") -> DataFrame:
@@ -142,6 +153,18 @@ def components(links: DataFrame, tag: str = "components") -> DataFrame:
     return labels.unionByName(labels.select(F.col("component").alias("node"), "component").distinct())
 
 
+def _open_buckets(buckets: DataFrame, labels: DataFrame, least: int = 3) -> DataFrame:
+    """Buckets of ``least`` members or more (of two the star is all) that still hold several components."""
+    held = buckets.join(labels, "node", "left").withColumn("component", F.coalesce("component", "node"))
+    state = held.groupBy("key").agg(F.count("*").alias("members"), F.min("component").alias("c0"), F.max("component").alias("c1")).where(f"members >= {least} and c0 < c1")
+    return held.join(state.select("key", "members"), "key")
+
+
+def _untested(pairs: DataFrame, tested: DataFrame) -> DataFrame:
+    ordered_ = pairs.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
+    return ordered_.join(tested.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")), ["a", "b"], "left_anti")
+
+
 def near_components(docs: DataFrame, shingle: int = 4, percent: int = 80, rows: int = ROWS, bands: int = BANDS, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """``doc_id, n_shingles, component_id, kept`` of every document."""
     keyed = ordered(docs, id_col, text_col)
@@ -149,52 +172,66 @@ def near_components(docs: DataFrame, shingle: int = 4, percent: int = 80, rows:
     # equal sets are one class, named by its least identifier
     classes = signed.where("n_shingles > 0").groupBy("set_a", "set_b").agg(F.min("ord").alias("node"), F.max("n_shingles").alias("n"), F.first("keys").alias("keys"))
     classes = stage(classes, "classes")
-    entries = classes.select("node", "n", F.posexplode("keys").alias("band", "key")).select("node", "n", "key")
-    hubs = entries.groupBy("key").agg(F.min("node").alias("hub"), F.max("node").alias("other")).where("hub < other").select("key", "hub")
-    buckets = stage(entries.join(hubs, "key"), "buckets")
-    sizes = classes.groupBy("node").agg(F.max("n").alias("n"))
+    entries = classes.select("node", "n", F.explode("keys").alias("key"))
+    sizes = entries.groupBy("key").agg(F.count("*").alias("members")).where("members > 1")
+    met = stage(entries.join(sizes, "key"), "buckets")
+    # the hub of a bucket is the member that meets most others in all its buckets: of copies most likely the original
+    popular = met.groupBy("node").agg(F.sum("members").alias("popularity"))
+    met = met.drop("members").join(popular, "node")
+    hubs = met.groupBy("key").agg(F.max_by("node", "popularity").alias("hub"))
+    buckets = stage(met.join(hubs, "key"), "hubs")
     nodes = buckets.select("node").distinct()
     sets = stage(in_arrow(keyed.join(nodes, keyed["ord"] == nodes["node"]).select("ord", "text"), _sets(shingle), "node long, shingles binary"), "sets")
 
-    def confirm(pairs: DataFrame) -> DataFrame:
-        """Of distinct ``a, b, na, nb`` those that are linked; sizes too far apart can't be."""
-        close = pairs.where(f"100 * least(na, nb) >= {percent} * greatest(na, nb)").select("a", "b")
-        with_a = close.join(sets.select(F.col("node").alias("a"), F.col("shingles").alias("sa")), "a")
+    def compare(pairs: DataFrame) -> DataFrame:
+        """Sizes and common shingles of distinct ``a, b``."""
+        with_a = pairs.select("a", "b").join(sets.select(F.col("node").alias("a"), F.col("shingles").alias("sa")), "a")
         with_b = with_a.join(sets.select(F.col("node").alias("b"), F.col("shingles").alias("sb")), "b")
-        return in_arrow(with_b, _linked(percent), "a long, b long")
+        return in_arrow(with_b, _common, "a long, b long, na long, nb long, common long")
 
-    of_hub = sizes.select(F.col("node").alias("a"), F.col("n").alias("na"))
-    star = buckets.where("node <> hub").groupBy(F.col("hub").alias("a"), F.col("node").alias("b")).agg(F.max("n").alias("nb"))
-    tested = stage(star.join(of_hub, "a").select("a", "b", "na", "nb"), "stars")
-    links = stage(confirm(tested), "links")
+    alike = f"100 * common >= {percent} * (na + nb - common)"
+    tested = stage(compare(buckets.where("node <> hub").select(F.col("hub").alias("a"), F.col("node").alias("b")).distinct()), "stars")
+    links = tested.where(alike).select("a", "b")
     labels = stage(components(links), "labels")
-    for turn in range(STAR_ROUNDS + 1):
-        held = buckets.select("key", "node", "n").join(labels, "node", "left").withColumn("component", F.coalesce("component", "node"))
-        # a bucket of two was tested by its star; one component has nothing left to find
-        state = held.groupBy("key").agg(F.count("*").alias("members"), F.min("component").alias("c0"), F.max("component").alias("c1")).where("members > 2 and c0 < c1")
-        open_ = stage(held.join(state.select("key", "members"), "key"), "open")
-        if turn < STAR_ROUNDS:
-            large = open_.where(f"members > {PAIRED}")
+    open_ = _open_buckets(buckets, labels)
+    if not open_.isEmpty():
+        # a member's shingles that no other open member has can't be in common: what is left bounds its links
+        around = open_.select("node").distinct()
+        shingles = in_arrow(sets.join(around, "node").select("node", "shingles"), _opened, "node long, shingle long")
+        shared = shingles.groupBy("shingle").agg(F.min("node").alias("first"), F.max("node").alias("last")).where("first < last").select("shingle")
+        usable = stage(shingles.join(shared, "shingle").groupBy("node").agg(F.countDistinct("shingle").alias("usable")), "usable")
+        # the rest of the members: what they have in common with the hub is known, so is what they have outside it
+        with_hub = tested.select(F.col("a").alias("hub"), F.col("b").alias("node"), F.col("common").alias("inside"))
+        bounded = open_.where("node <> hub").join(usable, "node").where(f"100 * usable >= {percent} * n").join(with_hub, ["hub", "node"])
+        bounded = bounded.select("key", "hub", "node", "n", "popularity", "inside", (F.col("usable") - F.col("inside")).alias("outside"))
+        rest = stage(_open_buckets(bounded, labels, 2), "open")
+
+        def possible(x: str, y: str):
+            most = F.least(f"{x}.inside", f"{y}.inside") + F.least(f"{x}.outside", f"{y}.outside")
+            return (F.col(f"{x}.key") == F.col(f"{y}.key")) & (F.col(f"{x}.component") != F.col(f"{y}.component")) & (100 * most >= percent * (F.col(f"{x}.n") + F.col(f"{y}.n") - most))
+
+        for turn in range(STAR_ROUNDS):
+            large = rest.where(f"members > {PAIRED}")
             if large.isEmpty():
-                continue
-            # a pseudo-random member is the next hub: packed with its place so that the minimum is one long
-            turned = large.withColumn("order", F.xxhash64(F.lit(turn), "node"))
-            lead = turned.groupBy("key").agg(F.min("order").alias("order"))
-            chosen = turned.join(lead, ["key", "order"]).groupBy("key").agg(F.min("node").alias("h"), F.min("n").alias("nh"), F.min("component").alias("ch"))
-            fresh = large.join(chosen, "key").where("component <> ch")
-            pairs = fresh.select(F.least("node", "h").alias("a"), F.greatest("node", "h").alias("b"), F.when(F.col("node") < F.col("h"), F.col("n")).otherwise(F.col("nh")).alias("na"), F.when(F.col("node") < F.col("h"), F.col("nh")).otherwise(F.col("n")).alias("nb"))
-        else:
-            x, y = open_.alias("x"), open_.alias("y")
-            met = x.join(y, F.col("x.key") == F.col("y.key")).where(f"x.node < y.node and x.component <> y.component and 100 * least(x.n, y.n) >= {percent} * greatest(x.n, y.n)")
-            pairs = met.select(F.col("x.node").alias("a"), F.col("y.node").alias("b"), F.col("x.n").alias("na"), F.col("y.n").alias("nb"))
-        untested = pairs.distinct().join(tested, ["a", "b"], "left_anti")
-        tested_now = stage(untested.select("a", "b", "na", "nb"), "more-pairs")
-        more = stage(confirm(tested_now), "more-links")
-        tested = tested.unionByName(tested_now)
-        if more.isEmpty():
-            continue
-        links = links.unionByName(more)
-        labels = stage(components(links), "labels")
+                break
+            lead = large.groupBy("key").agg(F.max_by("node", F.col("popularity") if not turn else F.xxhash64(F.lit(turn), "node")).alias("lead"))
+            leaders = large.join(lead, "key").where("node = lead").drop("lead")
+            met_again = large.alias("x").join(leaders.alias("y"), possible("x", "y")).select(F.col("x.node").alias("a"), F.col("y.node").alias("b"))
+            more = stage(compare(_untested(met_again, tested)), "more-stars")
+            tested = tested.unionByName(more)
+            found = more.where(alike).select("a", "b")
+            if found.isEmpty():
+                break
+            links = links.unionByName(found)
+            labels = stage(components(links), "labels")
+            rest = stage(_open_buckets(rest.drop("component", "members"), labels, 2), "open")
+        # a pair is made in the first of the buckets that it shares
+        every = rest.join(rest.groupBy("node").agg(F.collect_set("key").alias("keys")), "node")
+        once = (F.col("x.node") < F.col("y.node")) & (F.array_min(F.array_intersect("x.keys", "y.keys")) == F.col("x.key"))
+        pairs = every.alias("x").join(every.alias("y"), possible("x", "y") & once).select(F.col("x.node").alias("a"), F.col("y.node").alias("b"))
+        more = stage(compare(_untested(pairs, tested)).where(alike).select("a", "b"), "more-links")
+        if not more.isEmpty():
+            labels = stage(components(links.unionByName(more)), "labels")
     named = classes.select("set_a", "set_b", "node").join(labels, "node", "left").select("set_a", "set_b", F.coalesce("component", "node").alias("component"))
     found = signed.drop("keys").where("n_shingles > 0").join(named, ["set_a", "set_b"]).select("doc_id", "ord", "n_shingles", "component")
     alone = signed.where("n_shingles = 0").select("doc_id", "ord", "n_shingles", F.col("ord").alias("component"))
@@ -205,6 +242,6 @@ def near_components(docs: DataFrame, shingle: int = 4, percent: int = 80, rows:
 
 def drop_near_copies(docs: DataFrame, shingle: int = 5, percent: int = 80) -> DataFrame:
     """The rows of ``docs`` that stand for their group: of each component the least identifier's."""
-    kept = near_components(docs, shingle, percent).where("kept").select(F.coalesce("doc_id", F.lit(LAST)).alias("_ord")).distinct()
-    keyed = docs.withColumn("_ord", F.coalesce(docs["doc_id"].cast("long"), F.lit(LAST)))
-    return keyed.join(kept, "_ord", "left_semi").select(*docs.columns)
+    kept = near_components(docs, shingle, percent).where("kept").select(F.coalesce("doc_id", F.lit(LAST)).alias("ord")).distinct()
+    keyed = docs.select(F.struct(*docs.columns).alias("record"), F.coalesce(docs["doc_id"].cast("long"), F.lit(LAST)).alias("ord"))
+    return keyed.join(kept, "ord", "left_semi").select(*[F.col("record").getField(c).alias(c) for c in docs.columns])
