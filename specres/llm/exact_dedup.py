@@ -114,11 +114,11 @@ def lowered(text):
 def drop_exact_copies(docs: DataFrame, keep: str = "smallest") -> DataFrame:
     """The rows of ``docs`` that stay, all columns as they are; of fully repeated rows one stays."""
     order = F.coalesce(F.col("doc_id").cast("long"), F.lit((1 << 63) - 1))
-    stay = exact_groups(docs, keep=keep).where("kept").select(order.alias("_ord"), F.col("text_sha256").alias("_sha"))
+    stay = exact_groups(docs, keep=keep).where("kept").select(order.alias("ord"), F.col("text_sha256").alias("sha"))
     digest = F.sha2(lowered(F.coalesce(docs["text"], F.lit(""))).cast("binary"), 256)
-    kept = docs.withColumns({"_ord": order, "_sha": digest}).join(stay, ["_ord", "_sha"], "left_semi")
-    once = Window.partitionBy("_ord", "_sha").orderBy("_ord", "_sha")  # served by the join's partitioning
-    return kept.withColumn("_copy", F.row_number().over(once)).where("_copy = 1").select(*docs.columns)
+    kept = docs.select(F.struct(*docs.columns).alias("record"), order.alias("ord"), digest.alias("sha")).join(stay, ["ord", "sha"], "left_semi")
+    once = Window.partitionBy("ord", "sha").orderBy("ord", "sha")  # served by the join's partitioning
+    return kept.withColumn("copy", F.row_number().over(once)).where("copy = 1").select(*[F.col("record").getField(c).alias(c) for c in docs.columns])
 
 
 OP7_SQL = """

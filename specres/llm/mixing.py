@@ -40,6 +40,11 @@ def _sized():
     return one
 
 
+def _row_key(seed: int, doc_id, text, source):
+    """A hash that orders a source's documents and finds a row again."""
+    return F.xxhash64(F.lit(seed), doc_id, text, source.isNull(), source)
+
+
 def water_fill(sizes: list[int], weights: list[float], max_epochs: int = MAX_EPOCHS) -> list[float]:
     """Targets that share sum(sizes) by weight, none above ``max_epochs`` times its size."""
     total, caps = float(sum(sizes)), [float(max_epochs * s) for s in sizes]
@@ -82,7 +87,7 @@ def mix_pieces(docs: DataFrame, weights=(1.0, 2.0, 3.0), max_epochs: int = MAX_E
     ``row_id, epoch, slot, from_word, n_words``, a row for each piece of a document in a slot."""
     spark = docs.sparkSession
     pair = docs.select(docs[id_col].cast("long").alias("doc_id"), docs[text_col].cast("string").alias("text"), docs[source_col].cast("string").alias("source"))
-    keyed = pair.select(F.xxhash64(F.lit(seed), "doc_id", "text").alias("row_id"), "*")
+    keyed = pair.select(_row_key(seed, F.col("doc_id"), F.col("text"), F.col("source")).alias("row_id"), "*")
     sized = stage(in_arrow(keyed, _sized, "row_id long, doc_id long, source string, size long"), "sized")
     found = {r["source"]: int(r["n"]) for r in sized.groupBy("source").agg(F.sum("size").alias("n")).collect()}  # a row for each source
     names = _in_order(list(found))
@@ -125,15 +130,16 @@ def mixed_documents(docs: DataFrame, weights=(1.0, 2.0, 3.0), max_epochs: int =
     runs = pieces.groupBy("row_id", "copy_no", "epoch").agg(F.min("from_word").alias("from_word"), F.sum("n_words").alias("n_words"))
     sizes = placed.select("row_id", "copy_no", "size")
     whole = runs.join(sizes, ["row_id", "copy_no"]).select("row_id", "copy_no", F.struct("from_word", "n_words", (F.col("n_words") == F.col("size")).alias("whole")).alias("take"))
-    takes = whole.select(F.col("row_id").alias("_row"), F.col("copy_no").alias("_copy_taken"), "take")
-    keyed = docs.withColumn("_row", F.xxhash64(F.lit(seed), docs["doc_id"].cast("long"), docs["text"].cast("string")))
-    numbered = keyed.withColumn("_copy", F.row_number().over(Window.partitionBy("_row").orderBy("_row")))
+    takes = whole.select(F.col("row_id").alias("own_row"), F.col("copy_no").alias("own_copy"), "take")
+    row = _row_key(seed, docs["doc_id"].cast("long"), docs["text"].cast("string"), docs["source"].cast("string"))
+    keyed = docs.select(F.struct(*docs.columns).alias("record"), row.alias("row"), docs["text"].cast("string").alias("text"))
+    numbered = keyed.withColumn("copy", F.row_number().over(Window.partitionBy("row").orderBy("row")))
     # as a difference the copy's number is no join key, so the window's partitioning serves the join too
-    same = (numbered["_row"] == takes["_row"]) & ((numbered["_copy"] - takes["_copy_taken"]) == 0)
-    joined = numbered.join(takes, same)
+    joined = numbered.join(takes, (F.col("row") == F.col("own_row")) & ((F.col("copy") - F.col("own_copy")) == 0))
     words = F.slice(F.split(F.trim(F.regexp_replace("text", r"[\x20\x09-\x0D]+", " ")), " "), (F.col("take.from_word") + 1).cast("int"), F.col("take.n_words").cast("int"))
     text = F.when(F.col("take.whole"), F.col("text")).otherwise(F.array_join(words, " "))
-    out = joined.withColumn("text", text)
+    out = joined.select("record", text.alias("text"))
+    made = {"text": F.col("text")}
     if "n_chars" in docs.columns:
-        out = out.withColumn("n_chars", F.length("text").cast(docs.schema["n_chars"].dataType))
-    return out.select(*docs.columns)
+        made["n_chars"] = F.length("text").cast(docs.schema["n_chars"].dataType)
+    return out.select(*[made.get(c, F.col("record").getField(c)).alias(c) for c in docs.columns])

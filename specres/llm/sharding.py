@@ -38,7 +38,7 @@ def _measured():
 
 def _shuffler(seed: int, names: list[str]):
     def one(bucket: pa.Table) -> pa.Table:
-        bucket = bucket.sort_by([(c, "ascending") for c in ("_order", *[n for n in names if n in ("doc_id", "text_crc32", "size")])])
+        bucket = bucket.sort_by([(c, "ascending") for c in ("_order", *[n for n in names if n in ("doc_id", "text_crc32", "size", "own_id", "own_crc")])])
         rng = np.random.default_rng([seed, bucket.column("_bucket")[0].as_py()])
         at = np.arange(bucket.num_rows)
         rng.shuffle(at)  # Fisher-Yates
@@ -77,8 +77,10 @@ def assign_shards(docs: DataFrame, shards: int = SHARDS, seed: int = 17, id_col:
 
 def write_shards(docs: DataFrame, path: str, shards: int = SHARDS, seed: int = 17) -> None:
     """Whole records into ``path/shard=k``, each shard in slot order; the records themselves take both passes."""
-    keyed = docs.withColumn("_crc", F.crc32(F.coalesce(docs["text"], F.lit("")).cast("binary")))
-    mean = keyed.agg(F.coalesce(F.avg(F.octet_length("text")), F.lit(0)) + RECORD_BYTES, F.count("*")).first()
-    placed = two_pass_shuffle(keyed, ["doc_id", "_crc"], int(mean[0]), int(mean[1]), seed, 128 << 20).drop("_crc")
-    out = placed.withColumn("shard", F.pmod("position", F.lit(shards)).cast("int")).withColumn("slot", F.floor(F.col("position") / shards)).drop("position")
-    out.repartitionByRange("shard", "slot").sortWithinPartitions("shard", "slot").write.partitionBy("shard").parquet(path)
+    keyed = docs.select(F.struct(*docs.columns).alias("record"), docs["doc_id"].cast("long").alias("own_id"), F.crc32(F.coalesce(docs["text"], F.lit("")).cast("binary")).alias("own_crc"))
+    mean = keyed.agg(F.coalesce(F.avg(F.octet_length("record.text")), F.lit(0)) + RECORD_BYTES, F.count("*")).first()
+    placed = two_pass_shuffle(keyed, ["own_id", "own_crc"], int(mean[0]), int(mean[1]), seed, 128 << 20)
+    out = placed.withColumn("shard", F.pmod("position", F.lit(shards)).cast("int")).withColumn("slot", F.floor(F.col("position") / shards))
+    dealt = out.repartitionByRange("shard", "slot").sortWithinPartitions("shard", "slot")
+    names = [c for c in docs.columns if c not in ("shard", "slot")]
+    dealt.select(*[F.col("record").getField(c).alias(c) for c in names], "shard", "slot").write.partitionBy("shard").parquet(path)
