@@ -110,10 +110,10 @@ def edited_fingerprints(docs: DataFrame, id_col: str = "doc_id", text_col: str =
         .select("range", "place", "borrowed", "doc_id", "n_chars", F.sha2(F.col("edited").cast("binary"), 256).alias("edited_sha256"), F.explode(F.array(F.struct(F.lit(0).alias("side"), F.col("text").alias("t")), F.struct(F.lit(1).alias("side"), F.col("edited").alias("t")))).alias("one"))
         .select("range", "place", "borrowed", "doc_id", "n_chars", "edited_sha256", "one.side", F.explode_outer(term_hashes(words_array(F.col("one.t")))).alias("term"))
     )
-    voted = both.groupBy("range", "place", "side").agg(F.first("borrowed").alias("borrowed"), F.first("doc_id").alias("doc_id"), F.first("n_chars").alias("n_chars"), F.first("edited_sha256").alias("edited_sha256"), F.count("term").alias("terms"), *vote_sums())
+    # all that a row carries is a key: text among the aggregates would have the terms sorted instead of hashed
+    voted = both.groupBy("range", "place", "side", "borrowed", "doc_id", "n_chars", "edited_sha256").agg(F.count("term").alias("terms"), *vote_sums())
     prints = voted.select("range", "place", "side", "borrowed", "doc_id", "n_chars", "edited_sha256", fingerprint_of().alias("fp"))
-    sides = prints.groupBy("range", "place").agg(
-        F.first("borrowed").alias("borrowed"), F.first("doc_id").alias("doc_id"), F.first("n_chars").alias("n_chars"), F.first("edited_sha256").alias("edited_sha256"),
+    sides = prints.groupBy("range", "place", "borrowed", "doc_id", "n_chars", "edited_sha256").agg(
         F.max(F.when(F.col("side") == 0, F.col("fp"))).alias("fp"), F.max(F.when(F.col("side") == 1, F.col("fp"))).alias("edited_fp"),
     )
     near = sides.withColumn("next_fp", F.lead("fp").over(Window.partitionBy("range").orderBy("place")))
