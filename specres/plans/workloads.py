@@ -9,6 +9,8 @@ from __future__ import annotations
 from collections.abc import Callable
 from dataclasses import dataclass
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
@@ -188,11 +190,29 @@ def rows_of(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return WORKLOADS[name].rows(spark, sf_dir)
 
 
+def byte_blocks(documents: DataFrame, n: int) -> DataFrame:
+    """Blocks of each document's UTF-8 bytes, cut in the task that reads the document."""
+
+    def run(batches):
+        for batch in batches:
+            out: list[list] = [[], [], [], []]
+            for doc, raw in zip(batch.column("doc_id").to_pylist(), batch.column("text").cast(pa.binary()).to_pylist(), strict=True):
+                for at in range(0, len(raw or b""), n):
+                    for col, x in zip(out, (str(doc), at // n, at, np.frombuffer(raw[at : at + n], np.uint8).astype(np.int64)), strict=True):
+                        col.append(x)
+            yield pa.RecordBatch.from_arrays([pa.array(out[0], pa.string()), *[pa.array(c, pa.int64()) for c in out[1:3]], pa.array(out[3], pa.list_(pa.int64()))], names=["series_id", "block_no", "pos0", "v"])
+
+    made = documents.select("doc_id", "text").mapInArrow(run, "series_id string, block_no long, pos0 long, v array<long>")
+    none = F.lit(None).cast("long")
+    return made.select("series_id", "block_no", "pos0", F.size("v").alias("n"), F.lit(0).cast("tinyint").alias("k"), none.alias("t_min"), none.alias("t_max"), "v", F.array().cast("array<int>").alias("nulls"))
+
+
 def blocks_of(spark: SparkSession, sf_dir: str, name: str, n: int = BLOCK) -> DataFrame:
     """Blocks of a workload, staged once for a session."""
     key = (spark.sparkContext.applicationId, sf_dir, name, n)
     if key not in _KEPT:
-        _KEPT[key] = stage(rows_to_blocks(rows_of(spark, sf_dir, name), n, WORKLOADS[name].k), f"blocks-{name}")
+        made = byte_blocks(load(spark, sf_dir, "documents", "doc_id", "text"), n) if name == "W13" else None
+        _KEPT[key] = stage(made if made is not None else rows_to_blocks(rows_of(spark, sf_dir, name), n, WORKLOADS[name].k), f"blocks-{name}")
     return _KEPT[key]
 
 
