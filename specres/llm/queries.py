@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from specres.llm import bpe, byte_dedup, exact_dedup, fingerprint, mixing, near_dedup, passages, secrets, sharding, toxicity
+from specres.llm import bpe, byte_dedup, exact_dedup, fingerprint, mixing, near_dedup, oracles, passages, secrets, sharding, toxicity
 from specres.llm.common import table
 
 
@@ -56,4 +56,6 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     for f in (op1_near_dedup, op2_suffix_array_dedup, op3_mix_sources, op4_secret_scan, op5_passage_dedup, op6_sharding, op7_exact_dedup, op8_byte_bpe, op9_toxicity, op10_fingerprints)
 }
 
-ORACLE_SQL: dict[str, str] = {"op7_exact_dedup": exact_dedup.OP7_SQL}
+ORACLE_SQL: dict[str, str] = {
+    "op1_near_dedup": oracles.NEAR_DEDUP, "op2_suffix_array_dedup": oracles.BYTE_DEDUP, "op5_passage_dedup": oracles.PASSAGE_DEDUP, "op7_exact_dedup": exact_dedup.OP7_SQL,
+}
