@@ -121,7 +121,7 @@ def _hashes():
     return one
 
 
-def train(docs: DataFrame, labels: DataFrame, max_positive: int = 3000, max_unlabelled: int = 9000, seed: int = 5) -> ToxicityModel:
+def train(docs: DataFrame, labels: DataFrame, max_positive: int = 2000, max_unlabelled: int = 6000, seed: int = 5) -> ToxicityModel:
     """The model of ``docs`` with ``labels(doc_id, toxic)``; labels of the held-out fold are not read."""
     spark = docs.sparkSession
     open_ = labels.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("toxic").cast("int").alias("toxic")).where(~held_out() & F.col("toxic").isNotNull() & F.col("doc_id").isNotNull())
