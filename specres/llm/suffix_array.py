@@ -40,7 +40,16 @@ def _place(sa: np.ndarray, text: np.ndarray, found: np.ndarray, at: np.ndarray,
     order = np.argsort(first, kind="stable")
     first, found = first[order], found[order]
     counts = np.bincount(first, minlength=256)
-    inside = np.arange(len(found)) - np.repeat(np.cumsum(counts) - counts, counts)
+    used = np.flatnonzero(counts)
+    if len(used) == 1:  # one bucket takes all
+        c, n = used[0], len(found)
+        if step > 0:
+            sa[at[c] : at[c] + n] = found
+        else:
+            sa[at[c] - n : at[c]] = found[::-1]
+        at[c] += step * n
+        return
+    inside = np.arange(len(found), dtype=np.int32) - np.repeat((np.cumsum(counts) - counts).astype(np.int32), counts)
     if step > 0:
         sa[at[first] + inside] = found
     else:
@@ -55,7 +64,7 @@ def induce(text: np.ndarray, is_s: np.ndarray, lms: np.ndarray) -> np.ndarray:
     end = np.cumsum(counts)
     start = end - counts
     present = np.flatnonzero(counts)
-    sa = np.full(n, -1, np.int64)
+    sa = np.full(n, -1, np.int32)
     by_bucket = lms[np.argsort(text[lms], kind="stable")]
     lms_end = np.cumsum(np.bincount(text[lms], minlength=256))
     head = start.copy()
@@ -88,12 +97,12 @@ def suffix_array(text: np.ndarray, depth: int = 1 << 62) -> np.ndarray:
     if n < 2:
         return np.arange(n)
     is_s = classify(text)
-    lms = np.flatnonzero(is_s[1:] & ~is_s[:-1]) + 1
+    lms = (np.flatnonzero(is_s[1:] & ~is_s[:-1]) + 1).astype(np.int32)
     if len(lms) < 2:
         return induce(text, is_s, lms)
     rough = induce(text, is_s, lms)
-    number = np.full(n, -1)
-    number[lms] = np.arange(len(lms))
+    number = np.full(n, -1, np.int32)
+    number[lms] = np.arange(len(lms), dtype=np.int32)
     order = number[rough]
     order = order[order >= 0]
     ends = np.append(lms[1:] + 1, n)
@@ -107,11 +116,11 @@ def suffix_array(text: np.ndarray, depth: int = 1 << 62) -> np.ndarray:
         behind = np.zeros_like(rank)
         behind[:-step] = rank[step:]
         key = rank * (len(lms) + 1) + behind
-        order = np.argsort(key, kind="stable")
+        order = np.argsort(key)
         new = np.concatenate(([False], key[order][1:] != key[order][:-1]))
         rank[order] = np.cumsum(new) + 1
         step *= 2
-    return induce(text, is_s, lms[np.argsort(rank, kind="stable")])
+    return induce(text, is_s, lms[np.argsort(rank)])
 
 
 def common_prefixes(text: np.ndarray, sa: np.ndarray, cap: int) -> np.ndarray:
@@ -126,7 +135,7 @@ def common_prefixes(text: np.ndarray, sa: np.ndarray, cap: int) -> np.ndarray:
     while len(at) and done < cap:
         differ = words[at + done] ^ words[before + done]
         whole = differ == 0
-        same = np.where(whole, 8, np.log2((differ & (~differ + np.uint64(1))).astype(np.float64) + (differ == 0)).astype(np.int64) // 8)
+        same = np.where(whole, 8, (np.frexp((differ & (~differ + np.uint64(1))).astype(np.float64))[1] - 1) // 8)
         plcp[at] = np.minimum(done + same, room)
         at, before, room = at[whole], before[whole], room[whole]
         done += 8
