@@ -21,11 +21,11 @@ import pyarrow as pa
 import regex
 from pyspark.sql import DataFrame
 
-from specres.llm.common import id_and_text, in_arrow
+from specres.llm.common import id_and_text, in_arrow, keep_between_tasks
 
 VOCABULARY = "byte_bpe_50k.tiktoken"
 #: Pieces that a worker remembers in each of two generations; token pairs are four times as many.
-REMEMBERED = 400_000
+REMEMBERED = 200_000
 
 
 class Vocabulary:
@@ -166,9 +166,15 @@ def encoder(name: str = VOCABULARY, pattern: str | None = None) -> Encoder:
     return Encoder(load_vocabulary(name if "/" in name else _tokenizer_assets.path(name)), pattern or _tokenizer_assets.PATTERN)
 
 
+def forget() -> None:
+    encoder.cache_clear()
+    load_vocabulary.cache_clear()
+
+
 def _encoded(name: str, with_ids: bool):
     def make():
         coder = encoder(name)
+        keep_between_tasks("bpe", forget)
         digits = [str(i) for i in range(len(coder.vocabulary.tokens))].__getitem__
 
         def one(batch: pa.RecordBatch) -> pa.RecordBatch:
@@ -194,4 +200,4 @@ def _encoded(name: str, with_ids: bool):
 def encode_documents(docs: DataFrame, vocabulary: str = VOCABULARY, with_ids: bool = False, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """``doc_id, n_tokens, ids_sha256, decoded_sha256`` and, if asked for, the ids themselves. No shuffle."""
     schema = "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string" + ", ids array<int>" * with_ids
-    return in_arrow(id_and_text(docs, id_col, text_col), _encoded(vocabulary, with_ids), schema)
+    return in_arrow(id_and_text(docs, id_col, text_col), _encoded(vocabulary, with_ids), schema, keeps="bpe")

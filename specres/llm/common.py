@@ -66,10 +66,23 @@ def utf8(column: pa.Array) -> list[bytes]:
     return [b"" if x is None else x for x in column.cast(pa.binary()).to_pylist()]
 
 
-def in_arrow(df: DataFrame, make: Callable[[], Callable[[pa.RecordBatch], pa.RecordBatch | None]], schema: str) -> DataFrame:
-    """``mapInArrow`` of a per-batch function; ``make`` runs once in each task."""
+#: What a worker process keeps between tasks, by the name of the work that it is kept for, and how to drop it.
+_KEPT: dict[str, Callable[[], None]] = {}
+
+
+def keep_between_tasks(name: str, drop: Callable[[], None]) -> None:
+    _KEPT[name] = drop
+
+
+def in_arrow(df: DataFrame, make: Callable[[], Callable[[pa.RecordBatch], pa.RecordBatch | None]], schema: str, keeps: str = "") -> DataFrame:
+    """``mapInArrow`` of a per-batch function; ``make`` runs once in each task.
+
+    A worker that goes on to other work drops what it kept for the work before.
+    """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for name in [x for x in _KEPT if x != keeps]:
+            _KEPT.pop(name)()
         one = make()
         for batch in batches:
             out = one(batch)
