@@ -1,8 +1,9 @@
 """Secret scan with a recursive decoding worklist.
 
-Three kinds of secrets are matched in the text itself (the base spans). Runs that look encoded - percent
-escapes, Unicode escapes, base64, and gzip or zlib data inside base64 - are decoded; what comes out is
-a layer that is scanned in the same way and may hold further layers. A worklist runs until no layer is
+Three kinds of secrets are matched in the text itself (the base spans). The whole text with its percent
+escapes decoded is a layer, so is the whole text with its Unicode escapes decoded (a secret may be escaped in
+part), and so is each run of base64 and gzip or zlib data inside base64. A layer is scanned in the same way
+and may hold further layers. A worklist runs until no layer is
 left; a layer whose content was seen in this text at the same place is not entered again, which ends
 cycles. A match in a layer is mapped back, offset by offset, to the code points of the original text
 that encode it.
@@ -21,7 +22,10 @@ import hashlib
 import re
 import zlib
 from collections import deque
+from collections.abc import Callable, Iterator
+from typing import NamedTuple
 
+import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 
@@ -35,9 +39,8 @@ ASSIGN = re.compile(r"""(password|passwd|secret|token|api_?key)["']?\x20*[:=]\x2
 ACCESS = re.compile(r"AKIA[A-Z0-9]+")
 HEX = re.compile(r"[0-9a-f]{24,}")
 
-_PERCENT = re.compile(r"[^\s%\"'<>]*(?:%[0-9A-Fa-f]{2}[^\s%\"'<>]*)+")
-_ESCAPES = re.compile(r"(?:\\u[0-9A-Fa-f]{4}|\\x[0-9A-Fa-f]{2})(?:[^\s\\]*(?:\\u[0-9A-Fa-f]{4}|\\x[0-9A-Fa-f]{2}))*")
-_ONE_ESCAPE = re.compile(r"\\u([0-9A-Fa-f]{4})|\\x([0-9A-Fa-f]{2})")
+_PERCENT = re.compile(r"%([0-9A-Fa-f]{2})")
+_ESCAPE = re.compile(r"\\+(?:u([0-9A-Fa-f]{4})|x([0-9A-Fa-f]{2}))")
 _BASE64 = re.compile(r"[A-Za-z0-9+/_-]{16,}={0,2}")
 _WORDS = ("password", "passwd", "secret", "token", "apikey", "api_key")
 
@@ -63,14 +66,32 @@ def _readable(raw: bytes) -> str | None:
     return text if text and odd * 20 <= len(text) else None
 
 
-def _spread(text: str, byte_at: list[tuple[int, int]]) -> list[tuple[int, int]]:
-    """From spans of bytes to spans of the code points that they make up."""
-    out, at = [], 0
-    for c in text:
-        n = len(c.encode())
-        out.append((byte_at[at][0], byte_at[at + n - 1][1]))
-        at += n
-    return out
+class Layer(NamedTuple):
+    """A decoded text: code point i stands for ``starts[i]`` to ``ends[i]`` of the text around it. Both never fall."""
+
+    text: str
+    starts: np.ndarray
+    ends: np.ndarray
+
+    def place(self, start: int, end: int) -> tuple[int, int]:
+        return int(self.starts[start]), int(self.ends[end - 1])
+
+    def inner(self, other: Layer) -> Layer:
+        """A layer of this layer, with its places in the text around this one."""
+        return Layer(other.text, self.starts[other.starts], self.ends[other.ends - 1])
+
+
+def _whole(text: str, escape: re.Pattern, value: Callable[[re.Match], str]) -> Layer | None:
+    """The whole ``text`` with each escape as one code point, so that what stands beside an escape stays beside it."""
+    parts, at, first = [], 0, np.ones(len(text), bool)
+    for m in escape.finditer(text):
+        parts += (text[at : m.start()], value(m))
+        first[m.start() + 1 : m.end()] = False
+        at = m.end()
+    if not at:
+        return None
+    starts = np.flatnonzero(first)
+    return Layer("".join([*parts, text[at:]]), starts, np.append(starts[1:], len(text)))
 
 
 def _inflate(raw: bytes) -> bytes | None:
@@ -83,38 +104,13 @@ def _inflate(raw: bytes) -> bytes | None:
     return None
 
 
-def layers(text: str) -> list[tuple[str, list[tuple[int, int]]]]:
-    """What runs of ``text`` decode to, each with the span in ``text`` that makes up each of its code points."""
-    out = []
-    if "%" in text:
-        for m in _PERCENT.finditer(text):
-            raw, spans, at = bytearray(), [], m.start()
-            while at < m.end():
-                if text[at] == "%" and at + 2 < m.end() + 0 and re.fullmatch("[0-9A-Fa-f]{2}", text[at + 1 : at + 3]):
-                    raw.append(int(text[at + 1 : at + 3], 16))
-                    spans.append((at, at + 3))
-                    at += 3
-                else:
-                    one = text[at].encode()
-                    raw += one
-                    spans += [(at, at + 1)] * len(one)
-                    at += 1
-            if (got := _readable(bytes(raw))) is not None:
-                out.append((got, _spread(got, spans)))
-    if "\\u" in text or "\\x" in text:
-        for m in _ESCAPES.finditer(text):
-            chars, spans, at = [], [], m.start()
-            for e in _ONE_ESCAPE.finditer(text, m.start(), m.end()):
-                chars += text[at : e.start()]
-                spans += [(i, i + 1) for i in range(at, e.start())]
-                chars.append(chr(int(e[1] or e[2], 16)))
-                spans.append(e.span())
-                at = e.end()
-            chars += text[at : m.end()]
-            spans += [(i, i + 1) for i in range(at, m.end())]
-            got = "".join(chars)
-            if not any("\ud800" <= c <= "\udfff" for c in got):
-                out.append((got, spans))
+def layers(text: str) -> Iterator[Layer]:
+    """What ``text`` decodes to: all its escapes of one sort, or one run. A byte is the code point of its value:
+    the three patterns and all encodings are ASCII, so no more of the bytes' own encoding is needed."""
+    if "%" in text and (got := _whole(text, _PERCENT, lambda m: chr(int(m[1], 16)))):
+        yield got
+    if ("\\u" in text or "\\x" in text) and (got := _whole(text, _ESCAPE, lambda m: chr(int(m[1] or m[2], 16)))) and not any("\ud800" <= c <= "\udfff" for c in got.text):
+        yield got
     for m in _BASE64.finditer(text):
         run = m[0].rstrip("=").replace("-", "+").replace("_", "/")
         run = run[: len(run) - (len(run) % 4 == 1)]
@@ -122,30 +118,29 @@ def layers(text: str) -> list[tuple[str, list[tuple[int, int]]]]:
             raw = base64.b64decode(run + "=" * (-len(run) % 4))
         except (binascii.Error, ValueError):
             continue
-        if (got := _readable(raw)) is not None:
-            quads = [(m.start() + 4 * (i // 3), min(m.start() + 4 * (i // 3) + 4, m.end())) for i in range(len(raw))]
-            out.append((got, _spread(got, quads)))
-        elif (packed := _inflate(raw)) is not None and (got := _readable(packed)) is not None:
-            out.append((got, [m.span()] * len(got)))
-    return out
+        if _readable(raw) is not None:
+            quads = m.start() + 4 * (np.arange(len(raw)) // 3)
+            yield Layer(raw.decode("latin-1"), quads, np.minimum(quads + 4, m.end()))
+        elif (packed := _inflate(raw)) is not None and _readable(packed) is not None:
+            yield Layer(packed.decode("latin-1"), *(np.broadcast_to(x, len(packed)) for x in m.span()))
 
 
 def scan(text: str) -> tuple[list[tuple[str, int, int]], list[tuple[str, int, int]]]:
     """The base spans, and all spans: those of every decoded layer are added at their place in ``text``."""
     base = matches(text)
     found = set(base)
-    todo = deque((got, spans) for got, spans in layers(text))
-    seen: set[tuple[bytes, int, int]] = set()
+    todo = deque(layers(text))
+    seen: set[bytes] = set()
     while todo:
-        layer, at = todo.popleft()
-        key = (hashlib.blake2b(layer.encode(), digest_size=16).digest(), at[0][0], max(e for _, e in at))
-        if key in seen:
+        layer = todo.popleft()
+        key = hashlib.blake2b(layer.text.encode("utf-8", "surrogatepass"), digest_size=16)
+        key.update(layer.starts.tobytes() + layer.ends.tobytes())
+        if key.digest() in seen:
             continue
-        seen.add(key)
-        for kind, start, end in matches(layer):
-            found.add((kind, at[start][0], max(e for _, e in at[start:end])))
-        for inner, spans in layers(layer):
-            todo.append((inner, [(at[s][0], max(x for _, x in at[s:e])) for s, e in spans]))
+        seen.add(key.digest())
+        for kind, start, end in matches(layer.text):
+            found.add((kind, *layer.place(start, end)))
+        todo.extend(layer.inner(x) for x in layers(layer.text))
     return base, sorted(found, key=lambda x: (x[1], KINDS.index(x[0]), x[2]))
 
 

@@ -317,6 +317,12 @@ def test_worklist_ends_and_adds_nothing_to_plain_text():
     assert secrets.scan("%25" * 500 + "41")[1] == [] and secrets.scan("")[0] == []
 
 
+@pytest.mark.parametrize("coded", ["token\\u003dabcdef123456", "\\u0070assword=hunter22x", "pass\\u0077ord=hunter22x", "passw%6Frd = hunter22x", "token = abc%64ef", "token%3Dabc\\x64ef", "token\\\\u003dabcdef123456"])
+def test_partly_escaped_secrets(coded):
+    base, every = secrets.scan(f"ä, {coded}, after")
+    assert ("assign", 3, 3 + len(coded)) in every and ("assign", 3, 3 + len(coded)) not in base
+
+
 # --- sharding
 
 
