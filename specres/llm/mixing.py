@@ -1,13 +1,15 @@
 """Mixing sources to target weights by a low-discrepancy schedule.
 
-Slot t of the mix falls at the golden-ratio point frac(t * phi); the cumulative weights of the targets
-say which source owns that point, so every prefix of the mix is near its weights. A slot's rank among
-its source's slots says which block it takes: each source's documents, in a seeded shuffled order and
-repeated as often as needed, form one stream of words that is cut into blocks of equal length. Slots
-and blocks meet in an equi-join on (source, rank).
+Each source's documents, in a seeded shuffled order and repeated as often as needed, form one stream of words
+that ends at the source's target and is cut into blocks of equal length, the last one shorter. Slot t of the
+mix falls at the golden-ratio point frac(t * phi). The points in order of size are shared out by the sources'
+numbers of blocks, so that every source gets a slot for each of its blocks, however small its target, and every
+prefix of the mix is near its weights. A slot's rank among its source's slots says which block it takes:
+slots and blocks meet in an equi-join on (source, rank).
 
 Targets: all words are shared out by weight; a source's target stops at ``max_epochs`` times its words
-and the excess is shared again by weight until none is above.
+and the excess is shared again by weight until none is above. The mix takes the whole number of words that
+is nearest to the target.
 
 Defined results: a null text has no words and none of it is taken; a null source is a source of its own,
 last in the order; repeated rows are mixed as rows of their own; sources without words get target 0; an
@@ -24,7 +26,7 @@ from pyspark.sql import functions as F
 from specres.llm.common import in_arrow, stage, utf8
 
 MAX_EPOCHS = 3
-#: The mix is cut into about so many slots, whatever its size: the schedule's relative error is set by it.
+#: The mix is cut into about so many slots, and at most one more for each source, whatever its size.
 SLOTS = 1 << 20
 GOLDEN = 0.6180339887498949
 #: Documents of a source are summed up by so many hash ranges before their offsets are taken.
@@ -68,18 +70,24 @@ def _in_order(sources: list[str | None]) -> list[str | None]:
     return sorted((s for s in sources if s is not None)) + [None] * (None in sources)
 
 
-def mix_schedule(spark, targets: list[float], sizes: list[int], block: int, max_epochs: int = MAX_EPOCHS) -> DataFrame:
+def _points(ids: np.ndarray) -> np.ndarray:
+    return (ids * GOLDEN) % 1.0
+
+
+def mix_schedule(spark, blocks: list[int]) -> DataFrame:
     """``source_no, rank, slot``: slot t of the mix takes block ``rank`` of that source's stream."""
-    total = sum(targets)
-    slots = int(-(-total // block)) if total else 0
-    edges = np.cumsum(targets) / total if total else []
-    point = F.col("id") * F.lit(GOLDEN) - F.floor(F.col("id") * F.lit(GOLDEN))
-    owners = [i for i in range(len(targets)) if targets[i] > 0]
-    pick = F.lit(owners[-1] if owners else 0)
-    for i in reversed(owners[:-1]):
-        pick = F.when(point < F.lit(float(edges[i])), i).otherwise(pick)
-    own = Window.partitionBy("source_no").orderBy("slot")  # SLOTS rows at most, whatever the data
-    return spark.range(slots).select(F.col("id").alias("slot"), pick.cast("int").alias("source_no")).withColumn("rank", F.row_number().over(own).cast("long") - 1)
+    slots = sum(blocks)
+    edges = np.append(np.sort(_points(np.arange(slots))), np.inf)[np.cumsum(blocks, dtype=np.int64)]
+
+    def owned():
+        def one(batch: pa.RecordBatch) -> pa.RecordBatch:
+            owner = np.searchsorted(edges, _points(batch.column("slot").to_numpy()), side="right")
+            return pa.RecordBatch.from_arrays([batch.column("slot"), pa.array(owner.astype(np.int32))], names=["slot", "source_no"])
+
+        return one
+
+    own = Window.partitionBy("source_no").orderBy("slot")  # a row for each slot at most, whatever the data
+    return in_arrow(spark.range(slots).withColumnRenamed("id", "slot"), owned, "slot long, source_no int").withColumn("rank", F.row_number().over(own).cast("long") - 1)
 
 
 def mix_pieces(docs: DataFrame, weights=(1.0, 2.0, 3.0), max_epochs: int = MAX_EPOCHS, seed: int = 29, slots: int = SLOTS, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source") -> tuple[DataFrame, DataFrame]:
@@ -93,24 +101,26 @@ def mix_pieces(docs: DataFrame, weights=(1.0, 2.0, 3.0), max_epochs: int = MAX_E
     names = _in_order(list(found))
     sizes = [found[s] for s in names]
     targets = water_fill(sizes, [float(weights[i % len(weights)]) for i in range(len(names))], max_epochs)
-    facts = spark.createDataFrame([(s, i, sizes[i], targets[i]) for i, s in enumerate(names)], "src string, source_no int, source_size long, target double")
+    words = [round(t) for t in targets]
+    facts = spark.createDataFrame([(s, i, sizes[i], targets[i], words[i]) for i, s in enumerate(names)], "src string, source_no int, source_size long, target double, words long")
     known = sized.join(F.broadcast(facts), sized["source"].eqNullSafe(facts["src"])).drop("src")
     block = max(1, -(-sum(sizes) // slots))
     # where each document begins in its source's shuffled order: sums of hash ranges, then within a range
     ranged = known.withColumn("range", F.shiftrightunsigned("row_id", 52).cast("int"))
-    sums = ranged.groupBy("source_no", "range").agg(F.sum("size").alias("words"))
+    sums = ranged.groupBy("source_no", "range").agg(F.sum("size").alias("sum"))
     before = Window.partitionBy("source_no").orderBy("range").rowsBetween(Window.unboundedPreceding, -1)  # _RANGES rows at most
-    starts = sums.select("source_no", "range", F.coalesce(F.sum("words").over(before), F.lit(0)).alias("base"))
+    starts = sums.select("source_no", "range", F.coalesce(F.sum("sum").over(before), F.lit(0)).alias("base"))
     inside = Window.partitionBy("source_no", "range").orderBy("row_id", "doc_id", "size").rowsBetween(Window.unboundedPreceding, -1)
     placed = ranged.withColumn("own", F.coalesce(F.sum("size").over(inside), F.lit(0))).withColumn("copy_no", F.row_number().over(Window.partitionBy("source_no", "range", "row_id").orderBy("doc_id", "size")))
     placed = placed.join(starts, ["source_no", "range"]).withColumn("offset", F.col("base") + F.col("own")).drop("base", "own")
-    # the stream of a source: max_epochs rounds of its order; blocks that a piece of a document falls in
+    # the stream of a source: rounds of its order up to the words it is to give; blocks that a piece of a document falls in
     rounds = placed.where(F.col("size") > 0).withColumn("epoch", F.explode(F.sequence(F.lit(0), F.lit(max_epochs - 1))))
-    rounds = rounds.withColumn("begin", F.col("epoch") * F.col("source_size") + F.col("offset")).where(F.col("begin") < F.col("target") + 2 * block + F.col("target") / 64)
-    cut = rounds.withColumn("rank", F.explode(F.sequence(F.floor(F.col("begin") / block), F.floor((F.col("begin") + F.col("size") - 1) / block))))
-    schedule = mix_schedule(spark, targets, sizes, block, max_epochs)
+    rounds = rounds.withColumn("begin", F.col("epoch") * F.col("source_size") + F.col("offset")).where(F.col("begin") < F.col("words"))
+    rounds = rounds.withColumn("stop", F.least(F.col("begin") + F.col("size"), F.col("words")))
+    cut = rounds.withColumn("rank", F.explode(F.sequence(F.floor(F.col("begin") / block), F.floor((F.col("stop") - 1) / block))))
+    schedule = mix_schedule(spark, [-(-w // block) for w in words])
     lo = F.greatest(F.col("begin"), F.col("rank") * block)
-    hi = F.least(F.col("begin") + F.col("size"), (F.col("rank") + 1) * block)
+    hi = F.least(F.col("stop"), (F.col("rank") + 1) * block)
     pieces = cut.join(schedule, ["source_no", "rank"]).select("row_id", "doc_id", "source_no", "copy_no", "epoch", "slot", (lo - F.col("begin")).alias("from_word"), (hi - lo).alias("n_words"))
     return placed, pieces
 

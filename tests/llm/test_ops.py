@@ -273,6 +273,17 @@ def test_mixed_documents_hold_what_is_taken(spark, docs, odd, empty):
     assert mixing.mix(odd).count() == odd.count() and mixing.mix(empty).count() == 0 and mixing.mixed_documents(empty).count() == 0
 
 
+def test_sources_smaller_than_a_block_get_their_targets(spark):
+    cases = [(i, "a b c d e f g", f"s{i:03d}") for i in range(60)] + [(100 + i, "x " * 500, "z") for i in range(20)]
+    df = spark.createDataFrame(cases, "doc_id long, text string, source string")
+    got = mixing.mix(df, slots=64).toPandas()  # blocks of 163 words
+    per = got.groupby("source_no").agg(target=("target", "first"), taken=("taken", "sum"))
+    assert len(per) == 61 and (abs(per["taken"] - per["target"]) <= 0.5).all() and (got["taken"] <= 3 * got["size"]).all()
+    slots = mixing.mix_schedule(spark, [0, 300, 0, 1, 99, 0]).toPandas()
+    assert slots.groupby("source_no").size().to_dict() == {1: 300, 3: 1, 4: 99} and (slots.groupby("source_no")["rank"].max() == slots.groupby("source_no").size() - 1).all()
+    assert abs((slots.sort_values("slot")["source_no"].head(100) == 1).sum() - 75) <= 3
+
+
 # --- secrets
 
 
