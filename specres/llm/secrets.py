@@ -3,7 +3,8 @@
 Three kinds of secrets are matched in the text itself (the base spans). The whole text with its percent
 escapes decoded is a layer, so is the whole text with its Unicode escapes decoded (a secret may be escaped in
 part), and so is each run of base64 and gzip or zlib data inside base64. A layer is scanned in the same way
-and may hold further layers. A worklist runs until no layer is
+and may hold further layers. Bytes that are no text spoil nothing around them: a byte is one code point of a layer,
+and so is a pair of surrogate escapes. A worklist runs until no layer is
 left; a layer whose content was seen in this text at the same place is not entered again, which ends
 cycles. A match in a layer is mapped back, offset by offset, to the code points of the original text
 that encode it.
@@ -40,7 +41,7 @@ ACCESS = re.compile(r"AKIA[A-Z0-9]+")
 HEX = re.compile(r"[0-9a-f]{24,}")
 
 _PERCENT = re.compile(r"%([0-9A-Fa-f]{2})")
-_ESCAPE = re.compile(r"\\+(?:u([0-9A-Fa-f]{4})|x([0-9A-Fa-f]{2}))")
+_ESCAPE = re.compile(r"\\+(?:u([Dd][89ABab][0-9A-Fa-f]{2})\\+u([Dd][C-Fc-f][0-9A-Fa-f]{2})|u([0-9A-Fa-f]{4})|x([0-9A-Fa-f]{2}))")
 _BASE64 = re.compile(r"[A-Za-z0-9+/_-]{16,}={0,2}")
 _WORDS = ("password", "passwd", "secret", "token", "apikey", "api_key")
 
@@ -57,13 +58,12 @@ def matches(text: str) -> list[tuple[str, int, int]]:
     return found
 
 
-def _readable(raw: bytes) -> str | None:
-    try:
-        text = raw.decode()
-    except UnicodeDecodeError:
-        return None
-    odd = sum(not (c.isprintable() or c in "\t\r\n") for c in text)
-    return text if text and odd * 20 <= len(text) else None
+def _escaped(m: re.Match) -> str:
+    """The code point of a Unicode escape; half of a surrogate pair by itself is a replacement character."""
+    if m[1]:
+        return chr(0x10000 + ((int(m[1], 16) & 0x3FF) << 10) + (int(m[2], 16) & 0x3FF))
+    code = int(m[3] or m[4], 16)
+    return "\ufffd" if 0xD800 <= code <= 0xDFFF else chr(code)
 
 
 class Layer(NamedTuple):
@@ -109,7 +109,7 @@ def layers(text: str) -> Iterator[Layer]:
     the three patterns and all encodings are ASCII, so no more of the bytes' own encoding is needed."""
     if "%" in text and (got := _whole(text, _PERCENT, lambda m: chr(int(m[1], 16)))):
         yield got
-    if ("\\u" in text or "\\x" in text) and (got := _whole(text, _ESCAPE, lambda m: chr(int(m[1] or m[2], 16)))) and not any("\ud800" <= c <= "\udfff" for c in got.text):
+    if ("\\u" in text or "\\x" in text) and (got := _whole(text, _ESCAPE, _escaped)):
         yield got
     for m in _BASE64.finditer(text):
         run = m[0].rstrip("=").replace("-", "+").replace("_", "/")
@@ -118,10 +118,11 @@ def layers(text: str) -> Iterator[Layer]:
             raw = base64.b64decode(run + "=" * (-len(run) % 4))
         except (binascii.Error, ValueError):
             continue
-        if _readable(raw) is not None:
-            quads = m.start() + 4 * (np.arange(len(raw)) // 3)
-            yield Layer(raw.decode("latin-1"), quads, np.minimum(quads + 4, m.end()))
-        elif (packed := _inflate(raw)) is not None and _readable(packed) is not None:
+        if not raw:
+            continue
+        quads = m.start() + 4 * (np.arange(len(raw)) // 3)
+        yield Layer(raw.decode("latin-1"), quads, np.minimum(quads + 4, m.end()))
+        if packed := _inflate(raw):
             yield Layer(packed.decode("latin-1"), *(np.broadcast_to(x, len(packed)) for x in m.span()))
 
 
@@ -133,7 +134,7 @@ def scan(text: str) -> tuple[list[tuple[str, int, int]], list[tuple[str, int, in
     seen: set[bytes] = set()
     while todo:
         layer = todo.popleft()
-        key = hashlib.blake2b(layer.text.encode("utf-8", "surrogatepass"), digest_size=16)
+        key = hashlib.blake2b(layer.text.encode(), digest_size=16)
         key.update(layer.starts.tobytes() + layer.ends.tobytes())
         if key.digest() in seen:
             continue

@@ -334,6 +334,12 @@ def test_partly_escaped_secrets(coded):
     assert ("assign", 3, 3 + len(coded)) in every and ("assign", 3, 3 + len(coded)) not in base
 
 
+@pytest.mark.parametrize("coded", ["\\ud83d\\ude00 token\\u003dabcdef123", "\\ud83d token\\u003dabcdef123", "caf%E9&token%3Dabcdef123", "%00%01%02%03token%3Dabcdef123", base64.b64encode(b"caf\xe9 token=abcdef123").decode(), base64.b64encode(b"\0\1\2\3 token=abcdef123").decode(), base64.b64encode(gzip.compress(b"\xff token=abcdef123")).decode()])
+def test_odd_characters_cost_no_layer(coded):
+    _, every = secrets.scan(f"see {coded} .")
+    assert [(k, e) for k, _, e in every] == [("assign", 4 + len(coded))]
+
+
 # --- sharding
 
 
