@@ -18,7 +18,6 @@ bounded by its input); text itself is never cut.
 from __future__ import annotations
 
 import base64
-import binascii
 import hashlib
 import re
 import zlib
@@ -42,7 +41,13 @@ HEX = re.compile(r"[0-9a-f]{24,}")
 
 _PERCENT = re.compile(r"%([0-9A-Fa-f]{2})")
 _ESCAPE = re.compile(r"\\+(?:u([Dd][89ABab][0-9A-Fa-f]{2})\\+u([Dd][C-Fc-f][0-9A-Fa-f]{2})|u([0-9A-Fa-f]{4})|x([0-9A-Fa-f]{2}))")
-_BASE64 = re.compile(r"[A-Za-z0-9+/_-]{16,}={0,2}")
+# base64, also wrapped: a run goes on behind a line break, written out or as the escape \n
+_B, _WRAP = r"[A-Za-z0-9+/_-]", r"(?:[\x20\t]*(?:\r\n?|\n)[\x20\t]*|(?:\\r)?\\n)"
+_BASE64 = re.compile(rf"(?<!{_B})(?:{_B}{{16,}}+|{_B}++(?={_WRAP}{_B}))(?:{_WRAP}{_B}++)*={{0,2}}")
+_LINE = re.compile(rf"{_B}{{16,}}={{0,2}}")
+_CELL = re.compile(r"[A-Za-z0-9+/_=-]++")
+#: So many characters of base64 are needed for the shortest secret.
+_LEAST = 16
 _WORDS = ("password", "passwd", "secret", "token", "apikey", "api_key")
 
 
@@ -112,18 +117,30 @@ def layers(text: str) -> Iterator[Layer]:
     if ("\\u" in text or "\\x" in text) and (got := _whole(text, _ESCAPE, _escaped)):
         yield got
     for m in _BASE64.finditer(text):
-        run = m[0].rstrip("=").replace("-", "+").replace("_", "/")
-        run = run[: len(run) - (len(run) % 4 == 1)]
-        try:
-            raw = base64.b64decode(run + "=" * (-len(run) % 4))
-        except (binascii.Error, ValueError):
-            continue
-        if not raw:
-            continue
-        quads = m.start() + 4 * (np.arange(len(raw)) // 3)
-        yield Layer(raw.decode("latin-1"), quads, np.minimum(quads + 4, m.end()))
+        lines = [x.span() for x in _CELL.finditer(text, *m.span())]
+        if len(lines) > 1:
+            # behind the escape of a line break its letter is no part of the data
+            lines = [(a + (a > m.start() and text[a - 1] == "\\"), b) for a, b in lines]
+            for line in _LINE.finditer(text, *m.span()):
+                yield from _unpacked(line[0], np.arange(*line.span()))
+            lines = [x for x in lines if x[0] < x[1]]
+        yield from _unpacked("".join(text[a:b] for a, b in lines), np.concatenate([np.arange(a, b) for a, b in lines]))
+
+
+def _unpacked(run: str, cells: np.ndarray) -> Iterator[Layer]:
+    """What base64 holds whose characters stand at ``cells``. Its beginning may be glued to other characters, so that
+    it is decoded from each of the first four; what is out of phase or no base64 is rubbish beside what is."""
+    body = run.rstrip("=").replace("-", "+").replace("_", "/")
+    for phase in range(4):
+        part = body[phase:]
+        part = part[: len(part) - (len(part) % 4 == 1)]
+        if len(part) < _LEAST:
+            break
+        raw = base64.b64decode(part + "=" * (-len(part) % 4))
+        quads = phase + 4 * (np.arange(len(raw)) // 3)
+        yield Layer(raw.decode("latin-1"), cells[quads], cells[np.minimum(quads + 3, len(cells) - 1)] + 1)
         if packed := _inflate(raw):
-            yield Layer(packed.decode("latin-1"), *(np.broadcast_to(x, len(packed)) for x in m.span()))
+            yield Layer(packed.decode("latin-1"), *(np.broadcast_to(x, len(packed)) for x in (cells[phase], cells[-1] + 1)))
 
 
 def scan(text: str) -> tuple[list[tuple[str, int, int]], list[tuple[str, int, int]]]:

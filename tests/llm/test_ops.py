@@ -340,6 +340,25 @@ def test_odd_characters_cost_no_layer(coded):
     assert [(k, e) for k, _, e in every] == [("assign", 4 + len(coded))]
 
 
+@pytest.mark.parametrize("before", ["/files/", "key_", "Basic-", "a", "ab", "abc", "x/y_z-", ""])
+@pytest.mark.parametrize("after", ["", "_x", "/abc", " ."])
+def test_base64_glued_to_other_characters(before, after):
+    coded = base64.b64encode(b"say token=abcdef123, ok").decode().rstrip("=")
+    _, every = secrets.scan(f"see {before}{coded}{after}")
+    start = 4 + len(before) + 4  # the quad of the first letter
+    assert ("assign", start, start + 24) in every
+
+
+@pytest.mark.parametrize("end", ["\n", "\r\n", "\n    ", "\\n", "\\r\\n"])
+@pytest.mark.parametrize("width", [4, 12, 64, 76])
+@pytest.mark.parametrize("pack", [lambda x: x, zlib.compress, gzip.compress])
+def test_wrapped_base64(end, width, pack):
+    coded = base64.b64encode(pack((" ".join(f"w{i * i}" for i in range(30)) + " token=abcdef123, ").encode() + b"AKIA" + b"Q" * 60 + b"!")).decode()
+    wrapped = end.join(coded[i : i + width] for i in range(0, len(coded), width))
+    _, every = secrets.scan(f"see: {wrapped} .")
+    assert {"assign", "access"} <= {k for k, s, e in every if 5 <= s < e <= 5 + len(wrapped)}
+
+
 # --- sharding
 
 
