@@ -11,17 +11,20 @@ that encode it.
 
 Defined results: a null text counts as empty; an empty text has no spans and the digest of the empty
 string; repeated rows give repeated results; an empty table gives no rows; other columns are ignored.
-A compressed layer is inflated to at most ``MAX_LAYER`` bytes (the output of a hostile archive is not
-bounded by its input); text itself is never cut.
+Compressed data is inflated wherever a header stands in a layer: every member, streams within streams, and of a
+damaged stream what comes before the damage. Output of more than ``PIECE`` bytes is scanned in pieces that overlap by
+``OVERLAP``, as all of it stands at one place in the text and only whether there is a secret matters; a stream
+that goes on behind its piece is opened again. Nothing is cut.
 """
 
 from __future__ import annotations
 
 import base64
+import functools
 import hashlib
+import itertools
 import re
 import zlib
-from collections import deque
 from collections.abc import Callable, Iterator
 from typing import NamedTuple
 
@@ -32,7 +35,9 @@ from pyspark.sql import DataFrame
 from specres.llm.common import id_and_text, in_arrow
 
 KINDS = ("assign", "access", "hex")
-MAX_LAYER = 64 << 20
+#: Inflated data is scanned in pieces of so many bytes; they overlap by so many, within which a secret with its encodings must lie.
+PIECE, OVERLAP = 4 << 20, 1 << 20
+_STEP = 1 << 16
 
 # fixed values: the three patterns
 ASSIGN = re.compile(r"""(password|passwd|secret|token|api_?key)["']?\x20*[:=]\x20*["']?([A-Za-z0-9+/_.=-]+)""", re.I | re.A)
@@ -44,10 +49,12 @@ _ESCAPE = re.compile(r"\\+(?:u([Dd][89ABab][0-9A-Fa-f]{2})\\+u([Dd][C-Fc-f][0-9A
 # base64, also wrapped: a run goes on behind a line break, written out or as the escape \n
 _B, _WRAP = r"[A-Za-z0-9+/_-]", r"(?:[\x20\t]*(?:\r\n?|\n)[\x20\t]*|(?:\\r)?\\n)"
 _BASE64 = re.compile(rf"(?<!{_B})(?:{_B}{{16,}}+|{_B}++(?={_WRAP}{_B}))(?:{_WRAP}{_B}++)*={{0,2}}")
+# gzip, and the two bytes of every zlib header without a preset dictionary
+_HEADER = re.compile(b"|".join([re.escape(b"\x1f\x8b\x08"), *(re.escape(bytes((a, b))) for a in range(0x08, 0x80, 0x10) for b in range(256) if not (a << 8 | b) % 31 and not b & 0x20)]), re.S)
 _LINE = re.compile(rf"{_B}{{16,}}={{0,2}}")
 _CELL = re.compile(r"[A-Za-z0-9+/_=-]++")
-#: So many characters of base64 are needed for the shortest secret.
-_LEAST = 16
+#: The shortest secret, and its base64.
+_SHORTEST, _LEAST = 12, 16
 _WORDS = ("password", "passwd", "secret", "token", "apikey", "api_key")
 
 
@@ -71,19 +78,26 @@ def _escaped(m: re.Match) -> str:
     return "\ufffd" if 0xD800 <= code <= 0xDFFF else chr(code)
 
 
+Rest = Callable[[], Iterator[bytes]] | None
+
+
 class Layer(NamedTuple):
     """A decoded text: code point i stands for ``starts[i]`` to ``ends[i]`` of the text around it. Both never fall."""
 
     text: str
     starts: np.ndarray
     ends: np.ndarray
+    rest: Rest = None  # of a piece of a long stream: what opens the stream behind the piece
 
     def place(self, start: int, end: int) -> tuple[int, int]:
         return int(self.starts[start]), int(self.ends[end - 1])
 
     def inner(self, other: Layer) -> Layer:
         """A layer of this layer, with its places in the text around this one."""
-        return Layer(other.text, self.starts[other.starts], self.ends[other.ends - 1])
+        if not any(self.starts.strides) or not any(other.starts.strides):  # all at one place
+            start, end = self.place(int(other.starts[0]), int(other.ends[0]))
+            return Layer(other.text, *(np.broadcast_to(x, len(other.text)) for x in (start, end)), other.rest)
+        return Layer(other.text, self.starts[other.starts], self.ends[other.ends - 1], other.rest)
 
 
 def _whole(text: str, escape: re.Pattern, value: Callable[[re.Match], str]) -> Layer | None:
@@ -99,14 +113,76 @@ def _whole(text: str, escape: re.Pattern, value: Callable[[re.Match], str]) -> L
     return Layer("".join([*parts, text[at:]]), starts, np.append(starts[1:], len(text)))
 
 
-def _inflate(raw: bytes) -> bytes | None:
-    for bits in (31, 15):
-        if raw[:2] == b"\x1f\x8b" if bits == 31 else raw[:1] == b"\x78":
+def _inflated(source: Iterator[bytes], state: dict[str, int]) -> Iterator[bytes]:
+    """What the gzip member or zlib stream at the head of ``source`` inflates to, up to its end or damage.
+    ``state`` gets the number of bytes it takes and whether it ended."""
+    d, fed = zlib.decompressobj(47), 0
+    state |= {"used": 0, "ended": 0}
+    for data in source:
+        fed += len(data)
+        full = False
+        while (data or full) and not d.eof:
+            before = d.copy()
             try:
-                return zlib.decompressobj(bits).decompress(raw, MAX_LAYER)
-            except zlib.error:
-                return None
-    return None
+                out = d.decompress(data, _STEP)
+            except zlib.error:  # what came out before, byte by byte
+                state["used"] = fed - len(data)
+                for i in range(len(data)):
+                    try:
+                        out = before.decompress(data[i : i + 1])
+                    except zlib.error:
+                        return
+                    state["used"] += 1
+                    if out:
+                        yield out
+                return
+            data, full = d.unconsumed_tail, len(out) == _STEP
+            state |= {"used": fed - len(data) - len(d.unused_data), "ended": int(d.eof)}
+            if out:
+                yield out
+        if d.eof:
+            return
+
+
+def _behind(open_: Callable[[], Iterator[bytes]], skip: int) -> Iterator[bytes]:
+    for data in open_():
+        if skip < len(data):
+            yield data[skip:]
+        skip = max(0, skip - len(data))
+
+
+def _pieces(open_: Callable[[], Iterator[bytes]]) -> Iterator[tuple[bytes, Rest]]:
+    """A stream in overlapping pieces, each with what opens the stream behind it (None with the last)."""
+    held, end = bytearray(), 0
+    for data in open_():
+        if len(held) >= PIECE:
+            yield bytes(held), functools.partial(_behind, open_, end)
+            del held[: len(held) - OVERLAP]
+        held += data
+        end += len(data)
+    yield bytes(held), None
+
+
+def _streams(layer: Layer) -> Iterator[Layer]:
+    """The compressed streams that stand in a decoded layer."""
+    raw, at = layer.text.encode("latin-1", "replace"), 0
+    while m := _HEADER.search(raw, at):
+        at = m.start()
+        if layer.rest and at > 0 and at >= len(raw) - OVERLAP:
+            return  # the next piece has it
+        state: dict[str, int] = {}
+
+        def open_(start=at, state=state):
+            here = (raw[i : i + _STEP] for i in range(start, len(raw), _STEP))
+            return _inflated(itertools.chain(here, layer.rest() if layer.rest else ()), state)
+
+        if sum(map(len, open_())) >= _SHORTEST:
+            place = at, max(at + 1, min(at + state["used"], len(raw)))
+            for piece, rest in _pieces(open_):
+                yield Layer(piece.decode("latin-1"), *(np.broadcast_to(x, len(piece)) for x in place), rest)
+            at = at + state["used"] if state["ended"] else at + 1
+        else:
+            at += 1
 
 
 def layers(text: str) -> Iterator[Layer]:
@@ -139,26 +215,31 @@ def _unpacked(run: str, cells: np.ndarray) -> Iterator[Layer]:
         raw = base64.b64decode(part + "=" * (-len(part) % 4))
         quads = phase + 4 * (np.arange(len(raw)) // 3)
         yield Layer(raw.decode("latin-1"), cells[quads], cells[np.minimum(quads + 3, len(cells) - 1)] + 1)
-        if packed := _inflate(raw):
-            yield Layer(packed.decode("latin-1"), *(np.broadcast_to(x, len(packed)) for x in (cells[phase], cells[-1] + 1)))
 
 
 def scan(text: str) -> tuple[list[tuple[str, int, int]], list[tuple[str, int, int]]]:
     """The base spans, and all spans: those of every decoded layer are added at their place in ``text``."""
     base = matches(text)
     found = set(base)
-    todo = deque(layers(text))
     seen: set[bytes] = set()
+    todo = [layers(text)]  # depth first, so that one piece of a long stream is held at a time
     while todo:
-        layer = todo.popleft()
+        layer = next(todo[-1], None)
+        if layer is None:
+            todo.pop()
+            continue
         key = hashlib.blake2b(layer.text.encode(), digest_size=16)
-        key.update(layer.starts.tobytes() + layer.ends.tobytes())
+        if any(layer.starts.strides):
+            key.update(layer.starts.tobytes() + layer.ends.tobytes())
+        else:
+            key.update(b"%d %d" % layer.place(0, 1))
+        key.update(b"rest" if layer.rest else b"")
         if key.digest() in seen:
             continue
         seen.add(key.digest())
         for kind, start, end in matches(layer.text):
             found.add((kind, *layer.place(start, end)))
-        todo.extend(layer.inner(x) for x in layers(layer.text))
+        todo.append(layer.inner(x) for layer in (layer,) for x in itertools.chain(layers(layer.text), _streams(layer)))
     return base, sorted(found, key=lambda x: (x[1], KINDS.index(x[0]), x[2]))
 
 

@@ -359,6 +359,37 @@ def test_wrapped_base64(end, width, pack):
     assert {"assign", "access"} <= {k for k, s, e in every if 5 <= s < e <= 5 + len(wrapped)}
 
 
+@pytest.mark.parametrize("form", ["gzip twice", "zlib in gzip in zlib", "percent gzip", "percent zlib", "second member", "behind text", "cut short"])
+def test_compressed_layers_of_every_form(form):
+    inner = b"say token=abcdef123, " + hashlib.sha256(b"x").digest()
+    code = lambda x: base64.b64encode(x).decode()
+    coded = {
+        "gzip twice": code(gzip.compress(gzip.compress(inner))), "zlib in gzip in zlib": code(zlib.compress(gzip.compress(zlib.compress(inner)))),
+        "percent gzip": quote(gzip.compress(inner), safe=""), "percent zlib": quote(zlib.compress(inner), safe=""),
+        "second member": code(gzip.compress(b"first") + gzip.compress(inner)), "behind text": code(b"data: " + zlib.compress(inner)), "cut short": code(gzip.compress(inner)[:-9]),
+    }[form]
+    _, every = secrets.scan(f"see {coded} .")
+    assert any(k == "assign" and 4 <= s < e <= 4 + len(coded) for k, s, e in every)
+
+
+@pytest.mark.parametrize("at", [0, 1 << 14, 1 << 16, (1 << 16) - 6, 7 * (1 << 14) + 5])
+@pytest.mark.parametrize("twice", [False, True])
+def test_long_output_of_compressed_layers(monkeypatch, at, twice):
+    monkeypatch.setattr(secrets, "PIECE", 1 << 16)
+    monkeypatch.setattr(secrets, "OVERLAP", 1 << 14)
+    body = b"token=abcdef123, "
+    if twice:  # a stream that begins in one piece and ends in another
+        body = zlib.compress(np.random.default_rng(1).bytes(3 << 16) + b" token=abcdef123 ", 1)
+    coded = base64.b64encode(gzip.compress(b"\0" * at + body + b"\0" * (1 << 18), 1)).decode()
+    _, every = secrets.scan(f"see {coded} .")
+    assert any(k == "assign" and 4 <= s < e <= 4 + len(coded) for k, s, e in every)
+
+
+def test_nothing_is_cut_from_compressed_layers():
+    coded = base64.b64encode(gzip.compress(b"\0" * ((64 << 20) + 100) + b"token=abcdef123", 1)).decode()
+    assert [x for x in secrets.scan(f"see {coded} .")[1] if x[0] == "assign"]
+
+
 # --- sharding
 
 
