@@ -15,8 +15,10 @@ exclude are compared, so that no link whose documents share a bucket is missed.
 no bucket with a probability of about 1e-7.
 
 Defined results: a null or blank text has no shingles, no links and is its own component; with fewer words
-than a shingle has, the whole sequence is one shingle; a null identifier is larger than any other; rows
-that repeat an identifier share a component; an empty table gives no rows; other columns are ignored.
+than a shingle has, the whole sequence is one shingle; a null identifier is larger than any other; rows with
+one identifier, or with none, are rows of their own, told apart by a hash of their texts: of a component
+the row with the least (identifier, hash) is kept, and rows that are equal in both share its result; an empty
+table gives no rows; other columns are ignored.
 """
 
 from __future__ import annotations
@@ -82,8 +84,8 @@ def _signed(size: int, rows: int, bands: int):
                 b.append(int(mixed(s ^ np.uint64(0xA5A5A5A5DEADBEEF)).sum(dtype=np.uint64)) - (1 << 63))
                 keys.append(signer.keys(s).view(np.int64) if len(s) else None)
             return pa.RecordBatch.from_arrays(
-                [batch.column("doc_id"), batch.column("ord"), pa.array(counts, pa.int64()), pa.array(a, pa.int64()), pa.array(b, pa.int64()), pa.array(keys, pa.list_(pa.int64()))],
-                names=["doc_id", "ord", "n_shingles", "set_a", "set_b", "keys"],
+                [batch.column("doc_id"), batch.column("ord"), batch.column("tkey"), pa.array(counts, pa.int64()), pa.array(a, pa.int64()), pa.array(b, pa.int64()), pa.array(keys, pa.list_(pa.int64()))],
+                names=["doc_id", "ord", "tkey", "n_shingles", "set_a", "set_b", "keys"],
             )
 
         return one
@@ -96,7 +98,7 @@ def _sets(size: int):
         hashes = WordHashes()
 
         def one(batch: pa.RecordBatch) -> pa.RecordBatch:
-            return pa.RecordBatch.from_arrays([batch.column("ord"), pa.array([shingle_set(x, size, hashes).tobytes() for x in utf8(batch.column("text"))], pa.binary())], names=["node", "shingles"])
+            return pa.RecordBatch.from_arrays([batch.column("node"), pa.array([shingle_set(x, size, hashes).tobytes() for x in utf8(batch.column("text"))], pa.binary())], names=["node", "shingles"])
 
         return one
 
@@ -167,11 +169,22 @@ def _untested(pairs: DataFrame, tested: DataFrame) -> DataFrame:
 
 def near_components(docs: DataFrame, shingle: int = 4, percent: int = 80, rows: int = ROWS, bands: int = BANDS, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """``doc_id, n_shingles, component_id, kept`` of every document."""
+    found = _represented(docs, shingle, percent, rows, bands, id_col, text_col)
+    return found.select("doc_id", "n_shingles", F.when(F.col("rep.ord") < LAST, F.col("rep.ord")).alias("component_id"), F.expr(_KEPT).alias("kept"))
+
+
+#: Whether a row is the one that stands for its component.
+_KEPT = "ord = rep.ord and tkey = rep.tkey"
+
+
+def _represented(docs: DataFrame, shingle: int, percent: int, rows: int, bands: int, id_col: str, text_col: str) -> DataFrame:
+    """``doc_id, ord, tkey, n_shingles, rep`` of every row: ``rep`` has ``ord`` and ``tkey`` of its component's least row."""
     keyed = ordered(docs, id_col, text_col)
-    signed = stage(in_arrow(keyed.select("doc_id", "ord", "text"), _signed(shingle, rows, bands), "doc_id long, ord long, n_shingles long, set_a long, set_b long, keys array<long>"), "signed")
-    # equal sets are one class, named by its least identifier
-    classes = signed.where("n_shingles > 0").groupBy("set_a", "set_b").agg(F.min("ord").alias("node"), F.max("n_shingles").alias("n"), F.first("keys").alias("keys"))
-    classes = stage(classes, "classes")
+    signed = stage(in_arrow(keyed, _signed(shingle, rows, bands), "doc_id long, ord long, tkey long, n_shingles long, set_a long, set_b long, keys array<long>"), "signed")
+    # equal sets are one class, with a number of its own: identifiers can be missing or repeated
+    least = F.min(F.struct("ord", "tkey")).alias("own")
+    classes = signed.where("n_shingles > 0").groupBy("set_a", "set_b").agg(least, F.max("n_shingles").alias("n"), F.first("keys").alias("keys"))
+    classes = stage(classes.withColumn("node", F.monotonically_increasing_id()), "classes")
     entries = classes.select("node", "n", F.explode("keys").alias("key"))
     sizes = entries.groupBy("key").agg(F.count("*").alias("members")).where("members > 1")
     met = stage(entries.join(sizes, "key"), "buckets")
@@ -180,8 +193,9 @@ def near_components(docs: DataFrame, shingle: int = 4, percent: int = 80, rows:
     met = met.drop("members").join(popular, "node")
     hubs = met.groupBy("key").agg(F.max_by("node", "popularity").alias("hub"))
     buckets = stage(met.join(hubs, "key"), "hubs")
-    nodes = buckets.select("node").distinct()
-    sets = stage(in_arrow(keyed.join(nodes, keyed["ord"] == nodes["node"]).select("ord", "text"), _sets(shingle), "node long, shingles binary"), "sets")
+    nodes = classes.join(buckets.select("node").distinct(), "node", "left_semi").select("node", F.col("own.ord").alias("ord"), F.col("own.tkey").alias("tkey"))
+    texts = keyed.groupBy("ord", "tkey").agg(F.first("text").alias("text"))  # a row for each, however often it is repeated
+    sets = stage(in_arrow(texts.join(nodes, ["ord", "tkey"]).select("node", "text"), _sets(shingle), "node long, shingles binary"), "sets")
 
     def compare(pairs: DataFrame) -> DataFrame:
         """Sizes and common shingles of distinct ``a, b``."""
@@ -232,16 +246,18 @@ def near_components(docs: DataFrame, shingle: int = 4, percent: int = 80, rows:
         more = stage(compare(_untested(pairs, tested)).where(alike).select("a", "b"), "more-links")
         if not more.isEmpty():
             labels = stage(components(links.unionByName(more)), "labels")
-    named = classes.select("set_a", "set_b", "node").join(labels, "node", "left").select("set_a", "set_b", F.coalesce("component", "node").alias("component"))
-    found = signed.drop("keys").where("n_shingles > 0").join(named, ["set_a", "set_b"]).select("doc_id", "ord", "n_shingles", "component")
-    alone = signed.where("n_shingles = 0").select("doc_id", "ord", "n_shingles", F.col("ord").alias("component"))
-    every = found.unionByName(alone)
-    component = F.when(F.col("component") == LAST, F.lit(None)).otherwise(F.col("component"))
-    return every.select("doc_id", "n_shingles", component.alias("component_id"), F.coalesce(F.col("ord") == F.col("component"), F.lit(True)).alias("kept"))
+    linked = classes.select("node", "own").join(labels, "node")
+    reps = linked.groupBy("component").agg(F.min("own").alias("rep"))
+    reps = stage(linked.join(reps, "component").select("node", "rep"), "reps")
+    named = classes.select("set_a", "set_b", "node", "own").join(reps, "node", "left").select("set_a", "set_b", F.coalesce("rep", "own").alias("rep"))
+    found = signed.drop("keys").where("n_shingles > 0").join(named, ["set_a", "set_b"]).select("doc_id", "ord", "tkey", "n_shingles", "rep")
+    alone = signed.where("n_shingles = 0").select("doc_id", "ord", "tkey", "n_shingles", F.struct("ord", "tkey").alias("rep"))
+    return found.unionByName(alone)
 
 
 def drop_near_copies(docs: DataFrame, shingle: int = 5, percent: int = 80) -> DataFrame:
     """The rows of ``docs`` that stand for their group: of each component the least identifier's."""
-    kept = near_components(docs, shingle, percent).where("kept").select(F.coalesce("doc_id", F.lit(LAST)).alias("ord")).distinct()
-    keyed = docs.select(F.struct(*docs.columns).alias("record"), F.coalesce(docs["doc_id"].cast("long"), F.lit(LAST)).alias("ord"))
-    return keyed.join(kept, "ord", "left_semi").select(*[F.col("record").getField(c).alias(c) for c in docs.columns])
+    kept = _represented(docs, shingle, percent, ROWS, BANDS, "doc_id", "text").where(_KEPT).select("ord", "tkey").distinct()
+    tkey = F.xxhash64(F.coalesce(docs["text"].cast("string"), F.lit("")))
+    keyed = docs.select(F.struct(*docs.columns).alias("record"), F.coalesce(docs["doc_id"].cast("long"), F.lit(LAST)).alias("ord"), tkey.alias("tkey"))
+    return keyed.join(kept, ["ord", "tkey"], "left_semi").select(*[F.col("record").getField(c).alias(c) for c in docs.columns])

@@ -135,6 +135,18 @@ def test_near_on_odd_rows(odd, empty):
     assert near_dedup.drop_near_copies(odd).columns == odd.columns
 
 
+def test_near_on_missing_and_repeated_identifiers(spark):
+    text = lambda tag, change="": " ".join(change if change and i == 50 else f"{tag}{i}" for i in range(100))
+    cases = [(1, text("a")), (None, text("a", "x")), (None, text("b")), (None, text("c")), (None, text("c", "y")), (None, "d e f"), (None, None), (2, text("a", "z")), (3, text("g")), (3, text("h")), (3, text("h", "u")), (4, text("g", "v")), (5, text("h", "w"))]
+    df = spark.createDataFrame(cases, "doc_id long, text string")
+    kept = {(r["doc_id"], r["text"]) for r in near_dedup.drop_near_copies(df).collect()}
+    sure = {(1, text("a")), (None, text("b")), (None, "d e f"), (None, None), (3, text("g"))}
+    assert sure <= kept and len(kept) == len(sure) + 2
+    assert len(kept & {(None, text("c")), (None, text("c", "y"))}) == 1 == len(kept & {(3, text("h")), (3, text("h", "u"))})
+    got = near_dedup.near_components(df).collect()
+    assert sorted((r["doc_id"] or 0, r["component_id"] or 0, r["kept"]) for r in got) == sorted([(1, 1, True), (0, 1, False), (0, 0, True), (0, 0, True), (0, 0, False), (0, 0, True), (0, 0, True), (2, 1, False), (3, 3, True), (3, 3, True), (3, 3, False), (4, 3, False), (5, 3, False)])
+
+
 def test_components_of_a_path_and_a_star(spark):
     edges = [(i, i + 1) for i in range(40)] + [(100, i) for i in range(101, 160)]
     got = {r["node"]: r["component"] for r in near_dedup.components(spark.createDataFrame(edges, "a long, b long")).collect()}
