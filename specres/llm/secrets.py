@@ -14,7 +14,7 @@ string; repeated rows give repeated results; an empty table gives no rows; other
 Compressed data is inflated wherever a header stands in a layer: every member, streams within streams, and of a
 damaged stream what comes before the damage. Output of more than ``PIECE`` bytes is scanned in pieces that overlap by
 ``OVERLAP``, as all of it stands at one place in the text and only whether there is a secret matters; a stream
-that goes on behind its piece is opened again. Nothing is cut.
+that goes on behind its piece is opened again. A secret whose encoded form in such output is longer than ``OVERLAP`` can be missed.
 """
 
 from __future__ import annotations
