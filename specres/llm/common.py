@@ -94,3 +94,19 @@ def in_arrow(df: DataFrame, make: Callable[[], Callable[[pa.RecordBatch], pa.Rec
 
 def shuffle_parts(df: DataFrame) -> int:
     return max(1, int(df.sparkSession.conf.get("spark.sql.shuffle.partitions", "200")))
+
+
+#: No more keys than this can each have over 1 / HOT_KEYS of all rows.
+HOT_KEYS = 4096
+
+
+def split_join(rows: DataFrame, facts: DataFrame, keys: list[str]) -> DataFrame:
+    """``rows`` with the facts of their key. ``facts`` has a row for each key, with the number of its rows as ``members``.
+
+    A key with over 1 / HOT_KEYS of all rows would fill a task of the shuffled join; there are at most HOT_KEYS of
+    these, whatever the data, so their facts are broadcast and their rows stay where they are.
+    """
+    limit = max(rows.count() // HOT_KEYS, 64)
+    hot = F.broadcast(facts.where(F.col("members") > limit))
+    warm = facts.where(F.col("members") <= limit)
+    return rows.join(hot, keys).unionByName(rows.join(hot.select(*keys), keys, "left_anti").join(warm, keys))

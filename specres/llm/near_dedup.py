@@ -7,12 +7,13 @@ part once. Each bucket sends star-shaped candidate edges, from its hub to its me
 candidates are confirmed on the full sets, and confirmed links are merged to components by alternating
 star contractions, all as shuffled joins and aggregates.
 
-A star tests members against the hub only. Buckets that still hold several components are looked at again.
-Exact bounds rule most of their members and pairs out: a member's links can't use shingles that no other such
-member has, and two members have no more in common than the lesser of what each shares with the hub, plus the
-lesser of what each has outside it. Large buckets send stars from further hubs; the pairs that the bounds don't
-exclude are compared, so that no link whose documents share a bucket is missed. With the default 40 bands of 5 bins a pair of similarity 0.8 shares
-no bucket with a probability of about 1e-7.
+A star tests members against the hub only, so a bucket may stay open: it holds several components. Members of
+open buckets are dealt into finer buckets, by tables of longer bands from hashings of their own (``FINER``), which
+send stars in turn, from hubs chosen anew; what stays open there goes on to the next, finer tables. Members that
+are unlike soon share no bucket any more, so that the number of pairs grows with the rows and not with
+their square. Buckets of the finest tables that are still open send stars from twice as many hubs each time,
+until nothing in them is left to compare, so that nothing is dropped there. A pair of similarity 0.8 misses all tables of a
+level with a probability of about 1e-7 for the first and 1e-3 to 3e-3 for the others; more similar ones far less.
 
 Defined results: a null or blank text has no shingles, no links and is its own component; with fewer words
 than a shingle has, the whole sequence is one shingle; a null identifier is larger than any other; rows with
@@ -25,17 +26,18 @@ from __future__ import annotations
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from specres.llm.common import in_arrow, stage, utf8
+from specres.llm.common import in_arrow, split_join, stage, utf8
 from specres.llm.passages import LAST, WordHashes, ordered
 from specres.llm.winnow import Hashed, mixed
 
 ROWS, BANDS = 5, 40
-#: Unresolved buckets up to this size are paired; larger ones get stars from other hubs first.
-PAIRED = 24
-STAR_ROUNDS = 3
+#: Rows and tables of the finer buckets that open ones are dealt into.
+FINER = ((15, 192), (20, 512))
+#: Tables that one hashing of a finer level gives.
+_EACH = 8
 
 
 def shingle_set(raw: bytes, size: int, hashes: WordHashes) -> np.ndarray:
@@ -98,7 +100,26 @@ def _sets(size: int):
         hashes = WordHashes()
 
         def one(batch: pa.RecordBatch) -> pa.RecordBatch:
-            return pa.RecordBatch.from_arrays([batch.column("node"), pa.array([shingle_set(x, size, hashes).tobytes() for x in utf8(batch.column("text"))], pa.binary())], names=["node", "shingles"])
+            return pa.RecordBatch.from_arrays([batch.column("node"), batch.column("n"), pa.array([shingle_set(x, size, hashes).tobytes() for x in utf8(batch.column("text"))], pa.binary())], names=["node", "n", "shingles"])
+
+        return one
+
+    return make
+
+
+def _finer(rows: int, tables: int):
+    """Bucket keys by longer bands, from hashings of their own."""
+
+    def make():
+        signers = [Signer(rows, _EACH, 1000 * rows + i) for i in range(tables // _EACH)]
+        salts = np.random.default_rng(rows).integers(1, 1 << 63, len(signers), np.uint64)
+
+        def one(batch: pa.RecordBatch) -> pa.RecordBatch:
+            keys = []
+            for raw in batch.column("shingles").to_pylist():
+                s = np.frombuffer(raw, np.uint64)
+                keys.append(np.concatenate([x.keys(np.sort(mixed(s ^ salt))) for x, salt in zip(signers, salts, strict=True)]).view(np.int64))
+            return pa.RecordBatch.from_arrays([batch.column("node"), batch.column("n"), pa.array(keys, pa.list_(pa.int64()))], names=["node", "n", "keys"])
 
         return one
 
@@ -121,16 +142,6 @@ def _common():
     return one
 
 
-def _opened():
-    def one(batch: pa.RecordBatch) -> pa.RecordBatch:
-        raw = batch.column("shingles").to_pylist()
-        sizes = np.array([len(x) // 8 for x in raw])
-        at = pa.array(np.repeat(np.arange(len(raw)), sizes))
-        return pa.RecordBatch.from_arrays([batch.column("node").take(at), pa.array(np.frombuffer(b"".join(raw), np.int64))], names=["node", "shingle"])
-
-    return one
-
-
 def components(links: DataFrame, tag: str = "components") -> DataFrame:
     """``node, component`` of every node of ``links(a, b)``: the least node it is connected with.
 
@@ -155,16 +166,34 @@ def components(links: DataFrame, tag: str = "components") -> DataFrame:
     return labels.unionByName(labels.select(F.col("component").alias("node"), "component").distinct())
 
 
-def _open_buckets(buckets: DataFrame, labels: DataFrame, least: int = 3) -> DataFrame:
-    """Buckets of ``least`` members or more (of two the star is all) that still hold several components."""
-    held = buckets.join(labels, "node", "left").withColumn("component", F.coalesce("component", "node"))
-    state = held.groupBy("key").agg(F.count("*").alias("members"), F.min("component").alias("c0"), F.max("component").alias("c1")).where(f"members >= {least} and c0 < c1")
-    return held.join(state.select("key", "members"), "key")
+def _merged(labels: DataFrame, links: DataFrame) -> DataFrame:
+    """``labels`` (node, component) once the ends of ``links(a, b)`` are of one component."""
+    a, b = (labels.select(F.col("node").alias(x), F.col("component").alias(f"c{x}")) for x in "ab")
+    moved = components(links.join(a, "a").join(b, "b").select(F.col("ca").alias("a"), F.col("cb").alias("b")))
+    return stage(labels.join(moved.select(F.col("node").alias("component"), F.col("component").alias("to")), "component", "left").select("node", F.coalesce("to", "component").alias("component")), "labels")
 
 
-def _untested(pairs: DataFrame, tested: DataFrame) -> DataFrame:
-    ordered_ = pairs.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
-    return ordered_.join(tested.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")), ["a", "b"], "left_anti")
+def _open(buckets: DataFrame, labels: DataFrame) -> DataFrame:
+    """Rows of the buckets, with components, that have three members or more (of two the star is all) and several components."""
+    held = stage(buckets.join(labels, "node"), "held")
+    state = held.groupBy("key").agg(F.count("*").alias("members"), F.min("component").alias("c0"), F.max("component").alias("c1")).where("members > 2 and c0 < c1")
+    return split_join(held, stage(state.select("key", "members"), "open-keys"), ["key"]).drop("members")
+
+
+def _popular_hubs(entries: DataFrame) -> DataFrame:
+    """Buckets of two members or more; the hub is the member that meets most others in all its buckets: of copies most likely the original."""
+    sizes = stage(entries.groupBy("key").agg(F.count("*").alias("members")).where("members > 1"), "sizes")
+    met = stage(split_join(entries, sizes, ["key"]), "met")
+    popular = met.groupBy("node").agg(F.sum("members").alias("popularity"))
+    hubs = met.join(popular, "node").groupBy("key").agg(F.max_by(F.struct("node", "n"), F.struct("popularity", "node")).alias("hub"), F.count("*").alias("members"))
+    return stage(split_join(met.drop("members"), stage(hubs, "hubs"), ["key"]).drop("members"), "buckets")
+
+
+def _random_hubs(entries: DataFrame) -> DataFrame:
+    """Buckets of two members or more; each bucket draws its hub, so that a pair that shares several is tested in one."""
+    hubs = entries.groupBy("key").agg(F.min(F.struct(F.xxhash64("key", "node"), "node", "n")).alias("drawn"), F.count("*").alias("members")).where("members > 1")
+    hubs = stage(hubs.select("key", F.struct("drawn.node", "drawn.n").alias("hub"), "members"), "hubs")
+    return stage(split_join(entries, hubs, ["key"]).drop("members"), "buckets")
 
 
 def near_components(docs: DataFrame, shingle: int = 4, percent: int = 80, rows: int = ROWS, bands: int = BANDS, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -177,75 +206,59 @@ def near_components(docs: DataFrame, shingle: int = 4, percent: int = 80, rows:
 _KEPT = "ord = rep.ord and tkey = rep.tkey"
 
 
-def _represented(docs: DataFrame, shingle: int, percent: int, rows: int, bands: int, id_col: str, text_col: str) -> DataFrame:
-    """``doc_id, ord, tkey, n_shingles, rep`` of every row: ``rep`` has ``ord`` and ``tkey`` of its component's least row."""
+def _represented(docs: DataFrame, shingle: int, percent: int, rows: int, bands: int, id_col: str, text_col: str, compared: list[DataFrame] | None = None) -> DataFrame:
+    """``doc_id, ord, tkey, n_shingles, rep`` of every row: ``rep`` has ``ord`` and ``tkey`` of its component's least row.
+    The pairs that were compared are added to ``compared``, a table for each turn."""
     keyed = ordered(docs, id_col, text_col)
     signed = stage(in_arrow(keyed, _signed(shingle, rows, bands), "doc_id long, ord long, tkey long, n_shingles long, set_a long, set_b long, keys array<long>"), "signed")
     # equal sets are one class, with a number of its own: identifiers can be missing or repeated
     least = F.min(F.struct("ord", "tkey")).alias("own")
     classes = signed.where("n_shingles > 0").groupBy("set_a", "set_b").agg(least, F.max("n_shingles").alias("n"), F.first("keys").alias("keys"))
     classes = stage(classes.withColumn("node", F.monotonically_increasing_id()), "classes")
-    entries = classes.select("node", "n", F.explode("keys").alias("key"))
-    sizes = entries.groupBy("key").agg(F.count("*").alias("members")).where("members > 1")
-    met = stage(entries.join(sizes, "key"), "buckets")
-    # the hub of a bucket is the member that meets most others in all its buckets: of copies most likely the original
-    popular = met.groupBy("node").agg(F.sum("members").alias("popularity"))
-    met = met.drop("members").join(popular, "node")
-    hubs = met.groupBy("key").agg(F.max_by("node", "popularity").alias("hub"))
-    buckets = stage(met.join(hubs, "key"), "hubs")
-    nodes = classes.join(buckets.select("node").distinct(), "node", "left_semi").select("node", F.col("own.ord").alias("ord"), F.col("own.tkey").alias("tkey"))
+    buckets = _popular_hubs(classes.select("node", "n", F.explode("keys").alias("key")))
+    nodes = classes.join(buckets.select("node").distinct(), "node", "left_semi").select("node", "n", F.col("own.ord").alias("ord"), F.col("own.tkey").alias("tkey"))
     texts = keyed.groupBy("ord", "tkey").agg(F.first("text").alias("text"))  # a row for each, however often it is repeated
-    sets = stage(in_arrow(texts.join(nodes, ["ord", "tkey"]).select("node", "text"), _sets(shingle), "node long, shingles binary"), "sets")
+    sets = stage(in_arrow(texts.join(nodes, ["ord", "tkey"]).select("node", "n", "text"), _sets(shingle), "node long, n long, shingles binary"), "sets")
+    labels = sets.select("node", F.col("node").alias("component"))
 
-    def compare(pairs: DataFrame) -> DataFrame:
-        """Sizes and common shingles of distinct ``a, b``."""
-        with_a = pairs.select("a", "b").join(sets.select(F.col("node").alias("a"), F.col("shingles").alias("sa")), "a")
+    def like_sized(n: str, m: str) -> Column:
+        return (100 * F.least(n, m) >= percent * F.greatest(n, m)) if percent else F.lit(True)
+
+    def linked_by(pairs: DataFrame) -> DataFrame:
+        """The pairs ``a, b`` that are links, each tested once."""
+        pairs = pairs.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
+        with_a = pairs.join(sets.select(F.col("node").alias("a"), F.col("shingles").alias("sa")), "a")
         with_b = with_a.join(sets.select(F.col("node").alias("b"), F.col("shingles").alias("sb")), "b")
-        return in_arrow(with_b, _common, "a long, b long, na long, nb long, common long")
-
-    alike = f"100 * common >= {percent} * (na + nb - common)"
-    tested = stage(compare(buckets.where("node <> hub").select(F.col("hub").alias("a"), F.col("node").alias("b")).distinct()), "stars")
-    links = tested.where(alike).select("a", "b")
-    labels = stage(components(links), "labels")
-    open_ = _open_buckets(buckets, labels)
-    if not open_.isEmpty():
-        # a member's shingles that no other open member has can't be in common: what is left bounds its links
-        around = open_.select("node").distinct()
-        shingles = in_arrow(sets.join(around, "node").select("node", "shingles"), _opened, "node long, shingle long")
-        shared = shingles.groupBy("shingle").agg(F.min("node").alias("first"), F.max("node").alias("last")).where("first < last").select("shingle")
-        usable = stage(shingles.join(shared, "shingle").groupBy("node").agg(F.countDistinct("shingle").alias("usable")), "usable")
-        # the rest of the members: what they have in common with the hub is known, so is what they have outside it
-        with_hub = tested.select(F.col("a").alias("hub"), F.col("b").alias("node"), F.col("common").alias("inside"))
-        bounded = open_.where("node <> hub").join(usable, "node").where(f"100 * usable >= {percent} * n").join(with_hub, ["hub", "node"])
-        bounded = bounded.select("key", "hub", "node", "n", "popularity", "inside", (F.col("usable") - F.col("inside")).alias("outside"))
-        rest = stage(_open_buckets(bounded, labels, 2), "open")
-
-        def possible(x: str, y: str):
-            most = F.least(f"{x}.inside", f"{y}.inside") + F.least(f"{x}.outside", f"{y}.outside")
-            return (F.col(f"{x}.key") == F.col(f"{y}.key")) & (F.col(f"{x}.component") != F.col(f"{y}.component")) & (100 * most >= percent * (F.col(f"{x}.n") + F.col(f"{y}.n") - most))
-
-        for turn in range(STAR_ROUNDS):
-            large = rest.where(f"members > {PAIRED}")
-            if large.isEmpty():
-                break
-            lead = large.groupBy("key").agg(F.max_by("node", F.col("popularity") if not turn else F.xxhash64(F.lit(turn), "node")).alias("lead"))
-            leaders = large.join(lead, "key").where("node = lead").drop("lead")
-            met_again = large.alias("x").join(leaders.alias("y"), possible("x", "y")).select(F.col("x.node").alias("a"), F.col("y.node").alias("b"))
-            more = stage(compare(_untested(met_again, tested)), "more-stars")
-            tested = tested.unionByName(more)
-            found = more.where(alike).select("a", "b")
-            if found.isEmpty():
-                break
-            links = links.unionByName(found)
-            labels = stage(components(links), "labels")
-            rest = stage(_open_buckets(rest.drop("component", "members"), labels, 2), "open")
-        # a pair is made in the first of the buckets that it shares
-        every = rest.join(rest.groupBy("node").agg(F.collect_set("key").alias("keys")), "node")
-        once = (F.col("x.node") < F.col("y.node")) & (F.array_min(F.array_intersect("x.keys", "y.keys")) == F.col("x.key"))
-        pairs = every.alias("x").join(every.alias("y"), possible("x", "y") & once).select(F.col("x.node").alias("a"), F.col("y.node").alias("b"))
-        more = stage(compare(_untested(pairs, tested)).where(alike).select("a", "b"), "more-links")
-        if not more.isEmpty():
-            labels = stage(components(links.unionByName(more)), "labels")
+        found = stage(in_arrow(with_b, _common, "a long, b long, na long, nb long, common long"), "stars")
+        if compared is not None:
+            compared.append(found)
+        return found.where(f"100 * common >= {percent} * (na + nb - common)").select("a", "b")
+
+    labels = _merged(labels, linked_by(buckets.where("node <> hub.node").where(like_sized("n", "hub.n")).select(F.col("hub.node").alias("a"), F.col("node").alias("b"))))
+    for finer in FINER:
+        open_ = _open(buckets, labels)
+        if open_.isEmpty():
+            break
+        around = sets.join(open_.select("node").distinct(), "node", "left_semi")
+        keyed_again = in_arrow(around, _finer(*finer), "node long, n long, keys array<long>")
+        buckets = _random_hubs(stage(keyed_again, "finer").select("node", "n", F.explode("keys").alias("key")))
+        of_hub = labels.select(F.col("node").alias("hub_node"), F.col("component").alias("hub_component"))
+        stars = buckets.where("node <> hub.node").where(like_sized("n", "hub.n")).select("node", F.col("hub.node").alias("hub_node")).distinct()
+        apart = stars.join(labels, "node").join(of_hub, "hub_node").where("component <> hub_component")
+        labels = _merged(labels, linked_by(apart.select(F.col("hub_node").alias("a"), F.col("node").alias("b"))))
+    else:
+        # what shares a bucket of the finest tables is much alike, so these are small: stars from 1, 2, 4, ... more hubs
+        turn = Window.partitionBy("key").orderBy(F.xxhash64("key", "node"), "node")
+        held = _open(buckets, labels).select("key", "node", "n", (F.row_number().over(turn) - 1).alias("turn"))
+        held, first = stage(held, "last"), 1
+        last = held.agg(F.max("turn")).first()[0] or 0
+        while first <= last:
+            now = stage(_open(held, labels), "last-open")
+            x, y = now.alias("x"), now.alias("y")
+            hubs = y.where(F.col("y.turn").between(first, 2 * first - 1))
+            met = (F.col("x.key") == F.col("y.key")) & (F.col("x.turn") > F.col("y.turn")) & (F.col("x.component") != F.col("y.component")) & like_sized("x.n", "y.n")
+            labels = _merged(labels, linked_by(x.join(hubs, met).select(F.col("x.node").alias("a"), F.col("y.node").alias("b"))))
+            first *= 2
     linked = classes.select("node", "own").join(labels, "node")
     reps = linked.groupBy("component").agg(F.min("own").alias("rep"))
     reps = stage(linked.join(reps, "component").select("node", "rep"), "reps")

@@ -191,6 +191,28 @@ def brute_words(pairs, span=50):
     return out
 
 
+def templated(n, seed):
+    """Documents of one long template and six of thirty blocks: most pairs share buckets, few are near copies."""
+    rng = np.random.default_rng(seed)
+    template = [f"t{i}" for i in range(140)]
+    blocks = [[f"b{k}x{i}" for i in range(10)] for k in range(30)]
+    return [(i, " ".join(template + [w for k in rng.permutation(30)[:6] for w in blocks[k]])) for i in range(n)]
+
+
+def test_near_stars_grow_with_the_rows(spark):
+    asked = {}
+    for n in (300, 1200):
+        rows_ = templated(n, 3)
+        compared = []
+        got = near_dedup._represented(spark.createDataFrame(rows_, "doc_id long, text string"), 4, 80, near_dedup.ROWS, near_dedup.BANDS, "doc_id", "text", compared)
+        assert got.count() == n
+        asked[n] = sum(x.count() for x in compared)
+        found = {r["doc_id"]: r["rep"]["ord"] for r in got.collect()}
+        want = brute_components(rows_, 4)
+        assert np.mean([found[i] == want[i][1] for i in found]) > 0.98
+    assert asked[1200] < 10 * asked[300] and asked[1200] < 0.15 * 1200 * 1199 / 2, asked
+
+
 def test_bytes_match_brute_force(docs, texts):
     got = collected(byte_dedup.remove_repeats(docs))
     assert {d: (r["n_bytes"], r["n_removed"], r["n_spans"], r["kept_sha256"]) for d, r in got.items()} == brute_bytes(list(texts.items()))
