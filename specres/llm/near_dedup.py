@@ -7,8 +7,8 @@ part once. Each bucket sends star-shaped candidate edges, from its hub to its me
 candidates are confirmed on the full sets, and confirmed links are merged to components by alternating
 star contractions, all as shuffled joins and aggregates.
 
-A star tests members against the hub only, so a bucket may stay open: it holds several components. Members of
-open buckets are dealt into finer buckets, by tables of longer bands from hashings of their own (``FINER``), which
+A star tests members against the hub only, so a bucket may stay open: it holds several components. A member of
+open buckets can't have a link there if too many of its shingles are its own; the others are dealt into finer buckets, by tables of longer bands from hashings of their own (``FINER``), which
 send stars in turn, from hubs chosen anew; what stays open there goes on to the next, finer tables. Members that
 are unlike soon share no bucket any more, so that the number of pairs grows with the rows and not with
 their square. Buckets of the finest tables that are still open send stars from twice as many hubs each time,
@@ -142,6 +142,15 @@ def _common():
     return one
 
 
+def _opened():
+    def one(batch: pa.RecordBatch) -> pa.RecordBatch:
+        raw = batch.column("shingles").to_pylist()
+        at = pa.array(np.repeat(np.arange(len(raw)), [len(x) // 8 for x in raw]))
+        return pa.RecordBatch.from_arrays([batch.column("node").take(at), pa.array(np.frombuffer(b"".join(raw), np.int64))], names=["node", "shingle"])
+
+    return one
+
+
 def components(links: DataFrame, tag: str = "components") -> DataFrame:
     """``node, component`` of every node of ``links(a, b)``: the least node it is connected with.
 
@@ -180,6 +189,14 @@ def _open(buckets: DataFrame, labels: DataFrame) -> DataFrame:
     return split_join(held, stage(state.select("key", "members"), "open-keys"), ["key"]).drop("members")
 
 
+def _hopeful(members: DataFrame, percent: int) -> DataFrame:
+    """``members`` (node, n, shingles) less those that can't have a link among them: shingles that no other member has are in
+    no intersection, and what is left is too little."""
+    held = in_arrow(members.select("node", "shingles"), _opened, "node long, shingle long").groupBy("shingle").agg(F.min("node").alias("node"), F.max("node").alias("other"))
+    lonely = held.where("node = other").groupBy("node").agg(F.count("*").alias("lonely"))
+    return stage(members.join(lonely, "node", "left").where(100 * (F.col("n") - F.coalesce("lonely", F.lit(0))) >= percent * F.col("n")).drop("lonely"), "hopeful")
+
+
 def _popular_hubs(entries: DataFrame) -> DataFrame:
     """Buckets of two members or more; the hub is the member that meets most others in all its buckets: of copies most likely the original."""
     sizes = stage(entries.groupBy("key").agg(F.count("*").alias("members")).where("members > 1"), "sizes")
@@ -239,7 +256,9 @@ def _represented(docs: DataFrame, shingle: int, percent: int, rows: int, bands:
         open_ = _open(buckets, labels)
         if open_.isEmpty():
             break
-        around = sets.join(open_.select("node").distinct(), "node", "left_semi")
+        around = _hopeful(sets.join(open_.select("node").distinct(), "node", "left_semi"), percent)
+        if around.isEmpty():
+            break
         keyed_again = in_arrow(around, _finer(*finer), "node long, n long, keys array<long>")
         buckets = _random_hubs(stage(keyed_again, "finer").select("node", "n", F.explode("keys").alias("key")))
         of_hub = labels.select(F.col("node").alias("hub_node"), F.col("component").alias("hub_component"))
