@@ -6,8 +6,10 @@ over all windows that the seed owns: where the whole extent is the same text as
 smaller identifier, one comparison of extents settles all its windows; where documents share a seed but not
 the extent, the extents are compared window by window. Runs of covered windows merge to maximal repeats.
 
-Words and windows are compared by 64-bit hashes. Seeds, extents and windows are aggregated before they
-are shuffled, and joined by keys that Spark can split, so a passage that many documents share is no hot task.
+Extents and windows are compared by 64-bit hashes among those of one seed, itself a hash of 20 of their words: texts that
+differ would have to agree in both. Seeds, extents and windows are aggregated before they are shuffled. The rows
+of a key that very many share (a passage of a large part of all documents) meet its facts by a broadcast, of
+which there is a bounded number, so such a passage is no hot task.
 
 Defined results: a null text counts as empty; a document with fewer than ``span`` words keeps all of
 them; a null identifier is larger than any other; rows that repeat an identifier are not compared with each
@@ -24,7 +26,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from specres.llm.common import id_and_text, in_arrow, stage, utf8
+from specres.llm.common import id_and_text, in_arrow, split_join, stage, utf8
 from specres.llm.winnow import Hashed, merge_ranges, runs, sliding_min
 
 SPAN = 50
@@ -87,12 +89,13 @@ def _windows(span: int):
             for i, (raw, need) in enumerate(zip(utf8(batch.column("text")), batch.column("need").to_pylist(), strict=True)):
                 got = Hashed(hashes.array(raw.split())).grams(span)
                 at = np.concatenate([np.arange(x["lo"], x["hi"] + 1) for x in need])
-                parts.append((np.full(len(at), i), got[at], at))
+                seed = np.repeat([x["seed"] for x in need], [x["hi"] - x["lo"] + 1 for x in need])
+                parts.append((np.full(len(at), i), seed, got[at], at))
             if not parts:
                 return None
-            row, window, at = (np.concatenate(x) for x in zip(*parts, strict=True))
+            row, seed, window, at = (np.concatenate(x) for x in zip(*parts, strict=True))
             rows = pa.array(row)
-            return pa.RecordBatch.from_arrays([pa.array(window.view(np.int64)), batch.column("ord").take(rows), batch.column("tkey").take(rows), pa.array(at.astype(np.int32))], names=["window", "ord", "tkey", "lo"])
+            return pa.RecordBatch.from_arrays([pa.array(seed), pa.array(window.view(np.int64)), batch.column("ord").take(rows), batch.column("tkey").take(rows), pa.array(at.astype(np.int32))], names=["seed", "window", "ord", "tkey", "lo"])
 
         return one
 
@@ -102,18 +105,18 @@ def _windows(span: int):
 def covered_windows(keyed: DataFrame, span: int = SPAN, gram: int = GRAM) -> DataFrame:
     """``ord, tkey, lo, hi``: runs of windows that also start in a document with a smaller identifier."""
     extents = stage(in_arrow(keyed.select("ord", "tkey", "text"), _extents(span, gram), "seed long, extent long, ord long, tkey long, lo int, hi int"), "extents")
-    shared = extents.groupBy("seed").agg(F.min("ord").alias("first"), F.max("ord").alias("last"), F.min("extent").alias("e0"), F.max("extent").alias("e1")).where("first < last")
-    met = extents.join(shared.select("seed", "first", (F.col("e0") != F.col("e1")).alias("mixed")), "seed")
-    met = stage(met, "met-seeds")
+    facts = extents.groupBy("seed").agg(F.min("ord").alias("first"), F.max("ord").alias("last"), F.min("extent").alias("e0"), F.max("extent").alias("e1"), F.count("*").alias("members"))
+    shared = stage(facts.where("first < last").select("seed", "first", (F.col("e0") != F.col("e1")).alias("mixed"), "members"), "shared-seeds")
+    met = stage(split_join(extents, shared, ["seed"]).drop("members"), "met-seeds")
     alike = met.where("not mixed and ord > first").select("ord", "tkey", "lo", "hi")
     unlike = met.where("mixed").select("seed", "extent", "ord", "tkey", "lo", "hi")
-    owner = unlike.groupBy("seed", "extent").agg(F.min("ord").alias("owner"))
-    owned = unlike.join(owner, ["seed", "extent"])
+    owner = stage(unlike.groupBy("seed", "extent").agg(F.min("ord").alias("owner"), F.count("*").alias("members")), "owners")
+    owned = split_join(unlike, owner, ["seed", "extent"])
     copied = owned.where("ord > owner").select("ord", "tkey", "lo", "hi")
-    need = owned.where("ord = owner").groupBy("ord", "tkey").agg(F.collect_list(F.struct("lo", "hi")).alias("need"))  # no more than the document has
-    windows = stage(in_arrow(keyed.select("ord", "tkey", "text").join(need, ["ord", "tkey"]), _windows(span), "window long, ord long, tkey long, lo int"), "windows")
-    least = windows.groupBy("window").agg(F.min("ord").alias("least"), F.max("ord").alias("most")).where("least < most").select("window", "least")
-    single = windows.join(least, "window").where("ord > least").select("ord", "tkey", "lo", F.col("lo").alias("hi"))
+    need = owned.where("ord = owner").groupBy("ord", "tkey").agg(F.collect_list(F.struct("lo", "hi", "seed")).alias("need"))  # no more than the document has
+    windows = stage(in_arrow(keyed.select("ord", "tkey", "text").join(need, ["ord", "tkey"]), _windows(span), "seed long, window long, ord long, tkey long, lo int"), "windows")
+    least = windows.groupBy("seed", "window").agg(F.min("ord").alias("least"), F.max("ord").alias("most"), F.count("*").alias("members")).where("least < most").select("seed", "window", "least", "members")
+    single = split_join(windows, stage(least, "least"), ["seed", "window"]).where("ord > least").select("ord", "tkey", "lo", F.col("lo").alias("hi"))
     return alike.unionByName(copied).unionByName(single)
 
 
