@@ -9,9 +9,12 @@ The next document in descending order of the identifiers comes from one window o
 identifier: splitters at its approximate quantiles, and a copy of the first document of the next range as
 the last row of each range. No range outgrows a task, and no row is shuffled twice.
 
-``within_radius`` finds all pairs of fingerprints within a Hamming radius: the 64 bits are cut into
-radius + 1 blocks, two fingerprints within the radius agree in one block at least, and a table for each
-block rotates it to the front as the join key. Equal fingerprints are one class; classes are joined, not copies.
+``within_radius`` finds all fingerprints within a Hamming radius of those asked for: the 64 bits are cut into
+blocks, two fingerprints within the radius differ in ``radius`` of them at most, and for each choice of the other blocks a
+permuted table has these in front, as the join key. Six blocks and radius 3 make 20 tables with keys of 31 to 33
+bits, so that chance meetings stay few beside billions of fingerprints. Equal fingerprints are one class;
+classes are joined, not copies. The rows whose identifier is divisible by ``every`` are the stated queries of
+``edited_fingerprints``: ``within`` is the number of other rows within the radius of theirs, null for the rest.
 
 Defined results: a null text counts as empty; a text without words has fingerprint 0; likeness is
 1 - distance / 64; a document that is alone is its own next; null identifiers come last; repeated rows keep
@@ -20,10 +23,13 @@ an order by text; an empty table gives no rows; other columns are ignored.
 
 from __future__ import annotations
 
+import itertools
+import math
+
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from specres.llm.common import id_and_text, shuffle_parts
+from specres.llm.common import id_and_text, shuffle_parts, split_join, stage
 
 BITS = 64
 _HALVES = 0x0000000100000001
@@ -81,14 +87,20 @@ def _ranges(ids: DataFrame, parts: int) -> tuple[list[int], list[tuple[int, int]
 
 
 def _range_of(splits: list[int]) -> Column:
-    """How many splitters lie above the identifier; null counts as the least."""
+    """How many of the falling ``splits`` lie above the identifier; null counts as the least.
+
+    Every so many splitters are looked at first, and then those between two of them: twice the root of their number.
+    """
     if not splits:
         return F.lit(0)
-    return F.size(F.filter(F.array(*[F.lit(s).cast("long") for s in splits]), lambda s: F.col("doc_id").isNull() | (s > F.col("doc_id"))))
+    step = math.isqrt(len(splits)) + 1
+    above = lambda s: F.col("doc_id").isNull() | (s > F.col("doc_id"))
+    coarse = F.size(F.filter(F.lit(splits[step - 1 :: step]).cast("array<bigint>"), above)) * step
+    return (coarse + F.size(F.filter(F.slice(F.lit(splits).cast("array<bigint>"), coarse + 1, F.lit(step)), above))).cast("int")
 
 
-def edited_fingerprints(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", ranges: int | None = None) -> DataFrame:
-    """``doc_id, n_chars, edited_sha256, fingerprint, edited_fingerprint, near_edited, near_next`` of every row."""
+def edited_fingerprints(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", ranges: int | None = None, radius: int = 3, every: int = 50) -> DataFrame:
+    """``doc_id, n_chars, edited_sha256, fingerprint, edited_fingerprint, near_edited, near_next, within`` of every row."""
     spark = docs.sparkSession
     base = id_and_text(docs, id_col, text_col)
     splits, firsts = _ranges(base.select("doc_id"), ranges or 4 * shuffle_parts(docs))
@@ -117,24 +129,50 @@ def edited_fingerprints(docs: DataFrame, id_col: str = "doc_id", text_col: str =
         F.max(F.when(F.col("side") == 0, F.col("fp"))).alias("fp"), F.max(F.when(F.col("side") == 1, F.col("fp"))).alias("edited_fp"),
     )
     near = sides.withColumn("next_fp", F.lead("fp").over(Window.partitionBy("range").orderBy("place")))
-    return near.where(~F.col("borrowed")).select(
+    done = near.where(~F.col("borrowed")).select("doc_id", "n_chars", "edited_sha256", "fp", "edited_fp", "next_fp")
+    return _with_hits(stage(done, "prints"), radius, every).select(
         "doc_id", F.col("n_chars").cast("long").alias("n_chars"), "edited_sha256", _hex("fp").alias("fingerprint"), _hex("edited_fp").alias("edited_fingerprint"),
         likeness(F.col("fp"), F.col("edited_fp")).alias("near_edited"), likeness(F.col("fp"), F.col("next_fp")).alias("near_next"),
+        "within",
     )
 
 
-def within_radius(prints: DataFrame, queries: DataFrame, radius: int = 3) -> DataFrame:
+def _block_masks(radius: int, blocks: int) -> list[int]:
+    """For each choice of blocks - radius blocks the bits of these."""
+    edges = [BITS * i // blocks for i in range(blocks + 1)]
+    of_block = [(1 << b) - (1 << a) for a, b in itertools.pairwise(edges)]
+    masks = [sum(of_block[i] for i in chosen) for chosen in itertools.combinations(range(blocks), blocks - radius)]
+    return [m - (1 << BITS) if m >> (BITS - 1) else m for m in masks]
+
+
+def within_radius(prints: DataFrame, queries: DataFrame, radius: int = 3, blocks: int | None = None) -> DataFrame:
     """``query_simhash, simhash, distance`` of all classes of fingerprints within ``radius`` of a class of queries.
 
-    Both inputs have a column ``simhash``. Block tables are joined on (block number, block value).
+    Both inputs have a column ``simhash``. Block tables are joined on (table, its front blocks); a pair is given by the
+    first of the tables in which it meets.
     """
-    width = -(-BITS // (radius + 1))
+    blocks = radius + 3 if blocks is None else blocks
+    if not 0 <= radius < blocks <= BITS:
+        raise ValueError("the radius has to be less than the number of blocks")
+    masks = [F.lit(m).cast("long") for m in _block_masks(radius, blocks)]
 
     def tables(df: DataFrame, name: str) -> DataFrame:
-        fp = F.col("simhash")
-        blocks = F.array(*[F.struct(F.lit(i).alias("block"), F.shiftrightunsigned(F.shiftleft(fp, max(0, BITS - (i + 1) * width)), BITS - min(width, BITS - i * width)).alias("value")) for i in range(radius + 1) if i * width < BITS])
-        return df.select("simhash").distinct().select(F.col("simhash").alias(name), F.explode(blocks).alias("b")).select(name, "b.block", "b.value")
-
-    met = tables(prints, "simhash").join(tables(queries, "query_simhash"), ["block", "value"])
-    distance = F.bit_count(F.col("simhash").bitwiseXOR(F.col("query_simhash")))
-    return met.withColumn("distance", distance).where(F.col("distance") <= radius).select("query_simhash", "simhash", "distance").distinct()
+        fronts = F.array(*[F.struct(F.lit(i).alias("table"), F.col("simhash").bitwiseAND(m).alias("front")) for i, m in enumerate(masks)])
+        return df.select("simhash").distinct().select(F.col("simhash").alias(name), F.explode(fronts).alias("b")).select(name, "b.table", "b.front")
+
+    met = tables(prints, "simhash").join(tables(queries, "query_simhash"), ["table", "front"])
+    differ = F.col("simhash").bitwiseXOR(F.col("query_simhash"))
+    near = met.withColumn("distance", F.bit_count(differ)).where(F.col("distance") <= radius)
+    first = F.coalesce(*[F.when(differ.bitwiseAND(m) == 0, i) for i, m in enumerate(masks)])
+    return near.where(F.col("table") == first).select("query_simhash", "simhash", "distance")
+
+
+def _with_hits(prints: DataFrame, radius: int, every: int) -> DataFrame:
+    """``within`` of the rows whose identifier is divisible by ``every``."""
+    asked = F.coalesce(F.col("doc_id") % every == 0, F.lit(False))
+    queries = prints.where(asked)
+    classes = prints.groupBy(F.col("fp").alias("simhash")).agg(F.count("*").alias("rows"))
+    wanted = queries.groupBy(F.col("fp").alias("simhash")).agg(F.count("*").alias("members"))
+    found = within_radius(classes, wanted, radius).join(classes, "simhash").groupBy("query_simhash").agg((F.sum("rows") - 1).alias("within"))
+    hits = stage(found.join(wanted, found["query_simhash"] == wanted["simhash"]).select(F.col("simhash").alias("fp"), "within", "members"), "hits")
+    return split_join(queries, hits, ["fp"]).drop("members").unionByName(prints.where(~asked).withColumn("within", F.lit(None).cast("long")))
