@@ -7,9 +7,11 @@ from urllib.parse import quote
 
 import numpy as np
 import pytest
+import xxhash
 from conftest import DATA, rows
 from hypothesis import given, settings
 from hypothesis import strategies as st
+from pyspark.sql import functions as F
 
 from specres.llm import bpe, byte_dedup, exact_dedup, fingerprint, mixing, near_dedup, passages, queries, secrets, sharding, suffix_array, toxicity
 
@@ -191,6 +193,17 @@ def brute_words(pairs, span=50):
     return out
 
 
+def test_split_join_of_hot_and_other_keys(spark, monkeypatch):
+    from specres.llm import common
+
+    monkeypatch.setattr(common, "HOT_KEYS", 10)
+    rows_ = spark.createDataFrame([(k % 7 if k % 2 else 100, k) for k in range(2000)], "key long, v long")
+    facts = rows_.groupBy("key").agg(F.count("*").alias("members"), F.min("v").alias("least")).where("key <> 3")
+    got = common.split_join(rows_, facts, ["key"])
+    want = rows_.join(facts, "key")
+    assert got.count() == want.count() > 1500 and got.select(*want.columns).exceptAll(want).count() == 0
+
+
 def templated(n, seed):
     """Documents of one long template and six of thirty blocks: most pairs share buckets, few are near copies."""
     rng = np.random.default_rng(seed)
@@ -442,6 +455,16 @@ def test_shards(docs, texts, odd, empty):
     assert again.exceptAll(sharding.assign_shards(docs).select("doc_id", "shard", "slot")).count() == 0
 
 
+def test_many_equal_records_are_spread(spark):
+    df = spark.createDataFrame([(None, "the same")] * 9000 + [(i, f"text {i}") for i in range(3000)], "doc_id long, text string").repartition(3)
+    order = F.xxhash64(F.lit(1), "doc_id", "text")
+    sizes = [r["count"] for r in sharding.two_pass_shuffle(df, order, 100, 12000, bucket_bytes=100_000).groupBy("_bucket").count().collect()]
+    assert sum(sizes) == 12000 and max(sizes) < 2 * 12000 / len(sizes)
+    got = sharding.assign_shards(df, 7).toPandas()
+    assert len(got) == 12000 and set(got.groupby("shard")["slot"].agg(lambda x: tuple(sorted(x)) == tuple(range(len(x))))) == {True}
+    assert got["shard"].value_counts().max() - got["shard"].value_counts().min() <= 1
+
+
 def test_written_shards_hold_every_record(spark, docs, tmp_path):
     sharding.write_shards(docs, str(tmp_path / "out"), 5)
     back = spark.read.parquet(str(tmp_path / "out"))
@@ -540,6 +563,29 @@ def test_fingerprints(docs, texts, ranges):
     assert all(len(v) == 1 for v in same.values())
 
 
+def independent_simhash(text):
+    words = [w for w in re.split(r"[\x20\x09-\x0D]+", text or "") if w]
+    votes, terms = np.zeros(64, int), 0
+    for a, b in zip(words, [*words[1:], None], strict=True):
+        h = xxhash.xxh64_intdigest(a.encode(), 42)
+        h = h if b is None else xxhash.xxh64_intdigest(b.encode(), h)
+        votes += [h >> j & 1 for j in range(64)]
+        terms += 1
+    return sum(1 << j for j in range(64) if 2 * votes[j] > terms)
+
+
+def test_fingerprints_equal_an_independent_simhash(docs, texts):
+    got = collected(fingerprint.edited_fingerprints(docs, every=7))
+    nxt = brute_next(texts.items())
+    prints = {d: independent_simhash(t) for d, t in texts.items()}
+    for d, t in texts.items():
+        half = len(t) // 2
+        assert int(got[d]["fingerprint"], 16) == prints[d] and int(got[d]["edited_fingerprint"], 16) == independent_simhash(t[: len(t) - half] + nxt[d][:half])
+        near = sum((prints[d] ^ p).bit_count() <= 3 for p in prints.values()) - 1
+        assert got[d]["within"] == (None if d % 7 else near)
+    assert max(r["within"] or 0 for r in got.values()) > 0
+
+
 def test_fingerprints_on_odd_rows(odd, empty, spark):
     got = fingerprint.edited_fingerprints(odd, ranges=4).collect()
     assert len(got) == odd.count() and fingerprint.edited_fingerprints(empty).count() == 0
