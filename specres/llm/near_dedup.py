@@ -7,13 +7,15 @@ part once. Each bucket sends star-shaped candidate edges, from its hub to its me
 candidates are confirmed on the full sets, and confirmed links are merged to components by alternating
 star contractions, all as shuffled joins and aggregates.
 
-A star tests members against the hub only, so a bucket may stay open: it holds several components. A member of
-open buckets can't have a link there if too many of its shingles are its own; the others are dealt into finer buckets, by tables of longer bands from hashings of their own (``FINER``), which
+A star tests members against the hub only, so a bucket may stay open: it holds several components. Exact bounds rule
+out most of its members: shingles that no other such member has are in no intersection, and what two have in common is known in
+part from what each has in common with the hub. The others are dealt into finer buckets, by tables of longer bands from hashings of their own (``FINER``), which
 send stars in turn, from hubs chosen anew; what stays open there goes on to the next, finer tables. Members that
 are unlike soon share no bucket any more, so that the number of pairs grows with the rows and not with
 their square. Buckets of the finest tables that are still open send stars from twice as many hubs each time,
-until nothing in them is left to compare, so that nothing is dropped there. A pair of similarity 0.8 misses all tables of a
-level with a probability of about 1e-7 for the first and 1e-3 to 3e-3 for the others; more similar ones far less.
+until nothing in them is left to compare, so that nothing is dropped there. A pair of similarity 0.8
+shares no bucket of the first tables with a probability of 1e-7. Only pairs whose buckets stay open need the finer ones too, whose
+tables a pair of similarity 0.8 misses with probabilities of 0.03 and 0.23, one of 0.85 with 2e-4 and 6e-3.
 
 Defined results: a null or blank text has no shingles, no links and is its own component; with fewer words
 than a shingle has, the whole sequence is one shingle; a null identifier is larger than any other; rows with
@@ -24,6 +26,8 @@ table gives no rows; other columns are ignored.
 
 from __future__ import annotations
 
+import functools
+
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
@@ -35,7 +39,7 @@ from specres.llm.winnow import Hashed, mixed
 
 ROWS, BANDS = 5, 40
 #: Rows and tables of the finer buckets that open ones are dealt into.
-FINER = ((15, 192), (20, 512))
+FINER = ((15, 96), (20, 128))
 #: Tables that one hashing of a finer level gives.
 _EACH = 8
 
@@ -182,19 +186,40 @@ def _merged(labels: DataFrame, links: DataFrame) -> DataFrame:
     return stage(labels.join(moved.select(F.col("node").alias("component"), F.col("component").alias("to")), "component", "left").select("node", F.coalesce("to", "component").alias("component")), "labels")
 
 
-def _open(buckets: DataFrame, labels: DataFrame) -> DataFrame:
-    """Rows of the buckets, with components, that have three members or more (of two the star is all) and several components."""
+def _open(buckets: DataFrame, labels: DataFrame, least: int = 3) -> DataFrame:
+    """Rows of the buckets, with components, that have ``least`` members (of two the star is all) and several components."""
     held = stage(buckets.join(labels, "node"), "held")
-    state = held.groupBy("key").agg(F.count("*").alias("members"), F.min("component").alias("c0"), F.max("component").alias("c1")).where("members > 2 and c0 < c1")
+    state = held.groupBy("key").agg(F.count("*").alias("members"), F.min("component").alias("c0"), F.max("component").alias("c1")).where(f"members >= {least} and c0 < c1")
     return split_join(held, stage(state.select("key", "members"), "open-keys"), ["key"]).drop("members")
 
 
-def _hopeful(members: DataFrame, percent: int) -> DataFrame:
-    """``members`` (node, n, shingles) less those that can't have a link among them: shingles that no other member has are in
-    no intersection, and what is left is too little."""
+def _usable(members: DataFrame) -> DataFrame:
+    """``node, usable``: how many shingles of a member (node, n, shingles) others have too; its own are in no intersection."""
     held = in_arrow(members.select("node", "shingles"), _opened, "node long, shingle long").groupBy("shingle").agg(F.min("node").alias("node"), F.max("node").alias("other"))
     lonely = held.where("node = other").groupBy("node").agg(F.count("*").alias("lonely"))
-    return stage(members.join(lonely, "node", "left").where(100 * (F.col("n") - F.coalesce("lonely", F.lit(0))) >= percent * F.col("n")).drop("lonely"), "hopeful")
+    return members.join(lonely, "node", "left").select("node", (F.col("n") - F.coalesce("lonely", F.lit(0))).alias("usable"))
+
+
+def _hopeful(open_: DataFrame, labels: DataFrame, sets: DataFrame, tested: DataFrame, percent: int) -> DataFrame:
+    """The nodes of open buckets that can still have a link there, by exact bounds.
+
+    The hub was compared with all others. Of two others the intersection is at most what either shares with the hub, plus
+    the lesser of what they have beside it, without shingles that are theirs alone; whether that is enough depends on
+    the sizes that the others have.
+    """
+    usable = _usable(sets.join(open_.select("node").distinct(), "node", "left_semi"))
+    with_hub = tested.select("a", "b", "common")
+    ends = F.least("node", "hub.node"), F.greatest("node", "hub.node")
+    others = open_.where("node <> hub.node").join(usable, "node").where(100 * F.col("usable") >= percent * F.col("n")).select("key", "node", "n", "usable", ends[0].alias("a"), ends[1].alias("b"))
+    inside = F.coalesce("common", "usable")  # not compared: its size is unlike the hub's, or it is linked with it
+    beside = F.when(F.col("common").isNull(), F.col("usable")).otherwise(F.col("usable") - F.col("common"))
+    known = stage(others.join(with_hub, ["a", "b"], "left").select("key", "node", "n", "usable", inside.alias("inside"), beside.alias("beside")), "bounds")
+    of_bucket = known.groupBy("key").agg(F.count("*").alias("members"), F.collect_set("n").alias("sizes"), F.max("beside").alias("most_beside")).where("members > 1")
+    met = split_join(known, stage(of_bucket, "bucket-bounds"), ["key"])
+    most = F.least(F.col("usable"), F.col("inside") + F.least("beside", "most_beside"))
+    # sizes differ by a quarter at most, so there are no more of them than that, however many members
+    able = met.withColumn("most", most).where(F.exists("sizes", lambda m: 100 * F.least("most", m) >= percent * (F.col("n") + m - F.least("most", m))))
+    return stage(_open(able.select("key", "node"), labels, 2).select("node").distinct(), "hopeful")
 
 
 def _popular_hubs(entries: DataFrame) -> DataFrame:
@@ -237,6 +262,7 @@ def _represented(docs: DataFrame, shingle: int, percent: int, rows: int, bands:
     texts = keyed.groupBy("ord", "tkey").agg(F.first("text").alias("text"))  # a row for each, however often it is repeated
     sets = stage(in_arrow(texts.join(nodes, ["ord", "tkey"]).select("node", "n", "text"), _sets(shingle), "node long, n long, shingles binary"), "sets")
     labels = sets.select("node", F.col("node").alias("component"))
+    tested = [] if compared is None else compared
 
     def like_sized(n: str, m: str) -> Column:
         return (100 * F.least(n, m) >= percent * F.greatest(n, m)) if percent else F.lit(True)
@@ -247,8 +273,7 @@ def _represented(docs: DataFrame, shingle: int, percent: int, rows: int, bands:
         with_a = pairs.join(sets.select(F.col("node").alias("a"), F.col("shingles").alias("sa")), "a")
         with_b = with_a.join(sets.select(F.col("node").alias("b"), F.col("shingles").alias("sb")), "b")
         found = stage(in_arrow(with_b, _common, "a long, b long, na long, nb long, common long"), "stars")
-        if compared is not None:
-            compared.append(found)
+        tested.append(found)
         return found.where(f"100 * common >= {percent} * (na + nb - common)").select("a", "b")
 
     labels = _merged(labels, linked_by(buckets.where("node <> hub.node").where(like_sized("n", "hub.n")).select(F.col("hub.node").alias("a"), F.col("node").alias("b"))))
@@ -256,9 +281,10 @@ def _represented(docs: DataFrame, shingle: int, percent: int, rows: int, bands:
         open_ = _open(buckets, labels)
         if open_.isEmpty():
             break
-        around = _hopeful(sets.join(open_.select("node").distinct(), "node", "left_semi"), percent)
+        around = _hopeful(open_, labels, sets, functools.reduce(DataFrame.unionByName, tested), percent)
         if around.isEmpty():
             break
+        around = sets.join(around, "node", "left_semi")
         keyed_again = in_arrow(around, _finer(*finer), "node long, n long, keys array<long>")
         buckets = _random_hubs(stage(keyed_again, "finer").select("node", "n", F.explode("keys").alias("key")))
         of_hub = labels.select(F.col("node").alias("hub_node"), F.col("component").alias("hub_component"))

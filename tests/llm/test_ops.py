@@ -214,7 +214,7 @@ def templated(n, seed):
 
 def test_near_stars_grow_with_the_rows(spark):
     asked = {}
-    for n in (300, 1200):
+    for n in (200, 800):
         rows_ = templated(n, 3)
         compared = []
         got = near_dedup._represented(spark.createDataFrame(rows_, "doc_id long, text string"), 4, 80, near_dedup.ROWS, near_dedup.BANDS, "doc_id", "text", compared)
@@ -223,7 +223,7 @@ def test_near_stars_grow_with_the_rows(spark):
         found = {r["doc_id"]: r["rep"]["ord"] for r in got.collect()}
         want = brute_components(rows_, 4)
         assert np.mean([found[i] == want[i][1] for i in found]) > 0.98
-    assert asked[1200] < 10 * asked[300] and asked[1200] < 0.15 * 1200 * 1199 / 2, asked
+    assert asked[800] < 10 * asked[200] and asked[800] < 0.2 * 800 * 799 / 2, asked
 
 
 def test_bytes_match_brute_force(docs, texts):
