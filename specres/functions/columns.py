@@ -34,11 +34,12 @@ def zigzag(a: Column | str) -> Column:
 
 
 def low_part(r: Column | str, cut: Column) -> Column:
-    return F.abs(_c(r)).bitwiseAND(F.expr("0L") + F.pow(F.lit(2.0), cut).cast("long") - 1)
+    return F.abs(_c(r)).bitwiseAND(F.call_function("shiftleft", F.lit(1).cast("long"), cut.cast("int")) - 1)
 
 
 def high_part(r: Column | str, cut: Column) -> Column:
-    return F.floor(F.abs(_c(r)) / F.pow(F.lit(2.0), cut)).cast("long")
+    """Exact over the whole range, as no division is."""
+    return F.call_function("shiftrightunsigned", F.abs(_c(r)), cut.cast("int"))
 
 
 def cut_from_sigma(sigma: Column | str) -> Column:

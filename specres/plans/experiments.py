@@ -6,6 +6,7 @@ Sweeps evaluate all presets of a knob in one pass over the blocks.
 
 from __future__ import annotations
 
+import time
 import uuid
 from collections.abc import Iterator
 
@@ -20,7 +21,7 @@ from specres.kernels.frame import EncodeOptions
 from specres.plans import measures as ms
 from specres.plans.engine import decode_frames, encode_blocks
 from specres.plans.series import rows_to_blocks
-from specres.plans.workloads import TEN, all_blocks, blocks_of, labelled
+from specres.plans.workloads import TEN, WORKLOADS, all_blocks, blocks_of, labelled
 from specres.sources.tables import scratch_root, stage
 
 COMPARED = ("specres", "sprintz", "window_ref", "buff", "incumbent_delta", "hire", "lz4", "zstd")
@@ -62,6 +63,11 @@ def e1_wins(spark: SparkSession, sf_dir: str) -> DataFrame:
     return ms.win_count(e1_ratio_matrix(spark, sf_dir))
 
 
+def e1_average_gains(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Gain over the runner-up on the averages over periodic, aperiodic and all workloads."""
+    return ms.average_gains(e1_geo_means(spark, sf_dir))
+
+
 def e1_pivot(spark: SparkSession, sf_dir: str) -> DataFrame:
     return e1_ratio_matrix(spark, sf_dir).groupBy("codec").pivot("workload", list(TEN)).agg(F.first("ratio"))
 
@@ -149,6 +155,23 @@ def e6_ablation(spark: SparkSession, sf_dir: str) -> DataFrame:
     return ratio.join(whole, "workload").select("workload", "codec", "ratio", (F.col("ratio") / F.col("whole") - 1).alias("change"))
 
 
+def e6_average_drop(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The ablations' geometric means over all workloads and their drop against the whole codec."""
+    mean = e6_ablation(spark, sf_dir).groupBy("codec").agg(F.exp(F.avg(F.ln("ratio"))).alias("mean_ratio"), F.exp(F.avg(F.ln(F.col("change") + 1))).alias("kept"))
+    return mean.select("codec", "mean_ratio", (F.col("kept") - 1).alias("drop"))
+
+
+def preset_gap(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Of the cut and the level: the preset of the best mean ratio, the automatic choice's, and its gain over that preset."""
+    out = None
+    for knob, swept, auto in (("cut", e4_cut_presets, "model"), ("beta", e5_level_presets, "auto")):
+        t = swept(spark, sf_dir)
+        g = t.agg(F.max(F.when(~F.col("setting").isin("auto", "model", "exact"), F.struct("geo_ratio", "setting"))).alias("best"), F.max(F.when(F.col("setting") == auto, F.col("geo_ratio"))).alias("auto_ratio"))
+        one = g.select(F.lit(knob).alias("knob"), F.col("best.setting").alias("best_preset"), F.col("best.geo_ratio").alias("preset_ratio"), "auto_ratio", (F.col("auto_ratio") / F.col("best.geo_ratio") - 1).alias("gap"))
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
 def stress_blocks(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Blocks of a tone that drifts in wavelength, amplitude or phase, in eleven strengths, on the events' values as noise."""
     noise = blocks_of(spark, sf_dir, "W7").select("block_no", "series_id", F.posexplode("v").alias("i", "noise"))
@@ -165,7 +188,7 @@ def stress_blocks(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def e7_stress(spark: SparkSession, sf_dir: str) -> DataFrame:
-    frames = compare(stress_blocks(spark, sf_dir), ("specres", "sprintz", "zstd"))
+    frames = compare(stress_blocks(spark, sf_dir), COMPARED)
     named = frames.withColumn("kind", F.substring_index("series_id", "|", 1)).withColumn("drift", F.substring_index(F.substring_index("series_id", "|", 2), "|", -1).cast("double"))
     return ms.compression_ratio(named, "kind", "drift", "codec").select("kind", "drift", "codec", "ratio")
 
@@ -186,7 +209,9 @@ def _diagnosed(spark: SparkSession, sf_dir: str) -> DataFrame:
 def e9_assumptions(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Mean and lag-1 correlation of the quantisation error with the 95 % band of white noise, predicted over true deviation, coverage of the cut."""
     g = labelled(_diagnosed(spark, sf_dir)).where("n >= 64").groupBy("workload")
+    student = lambda c: F.avg(c) / (F.stddev_samp(c) / F.sqrt(F.count(c)))  # noqa: E731  of the blocks' values against a mean of 0
     return g.agg(
+        F.count("*").alias("blocks"), student("error_mean_norm").alias("t_error_mean"), student("error_acf1").alias("t_error_acf1"),
         F.avg("error_mean_norm").alias("error_mean"), F.avg("error_acf1").alias("error_acf1"), F.avg(1.96 / F.sqrt(F.col("n") / 2)).alias("band"),
         (F.sqrt(F.avg(F.col("sigma_predicted") ** 2)) / F.sqrt(F.avg(F.col("sigma_true") ** 2))).alias("sigma_ratio"), F.avg("coverage").alias("coverage"),
     )
@@ -241,15 +266,60 @@ def choose_codec(blocks: DataFrame, codecs: tuple[str, ...], share: float = 0.02
 
 def e15_picker(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Bits with the codec picked on a sample, with the best codec of each series, and with ours alone."""
-    blocks = all_blocks(spark, sf_dir, TEN)
-    picked = choose_codec(blocks, COMPARED)
-    every = compared(spark, sf_dir).groupBy("workload", "series_id", "codec").agg(F.sum("bits_total").alias("bits"), F.sum("bits_raw").alias("raw"))
+    rest = tuple(w for w in WORKLOADS if w not in TEN)
+    picked = choose_codec(all_blocks(spark, sf_dir, (*TEN, *rest)), COMPARED)
+    more = _once(spark, sf_dir, "compared-rest", lambda: labelled(compare(all_blocks(spark, sf_dir, rest), COMPARED)).drop("payload"))
+    every = compared(spark, sf_dir).unionByName(more).groupBy("workload", "series_id", "codec").agg(F.sum("bits_total").alias("bits"), F.sum("bits_raw").alias("raw"))
     best = every.groupBy("workload", "series_id").agg(F.min("bits").alias("best_bits"), F.max(F.when(F.col("codec") == "specres", F.col("bits"))).alias("own_bits"), F.max("raw").alias("raw"))
     chosen = every.join(picked, ["series_id", "codec"]).select("series_id", F.col("bits").alias("picked_bits"))
     g = best.join(chosen, "series_id").groupBy("workload").agg(*[F.sum(c).alias(c) for c in ("raw", "picked_bits", "best_bits", "own_bits")])
     return g.select("workload", *[(F.col("raw") / F.col(f"{c}_bits")).alias(f"{c}_ratio") for c in ("picked", "best", "own")])
 
 
+#: Parquet's own codecs and encodings, as options of the writer: values as columns of rows.
+PARQUET = {
+    "parquet_zstd": {"compression": "zstd"}, "parquet_lz4_raw": {"compression": "lz4_raw"}, "parquet_snappy": {"compression": "snappy"}, "parquet_dictionary": {"compression": "uncompressed"},
+    "parquet_plain": {"compression": "uncompressed", "parquet.enable.dictionary": "false"}, "parquet_delta": {"compression": "uncompressed", "parquet.enable.dictionary": "false", "parquet.writer.version": "PARQUET_2_0"},
+}
+FILE_FORMATS = (*COMPARED, *PARQUET)
+
+
+def _file_bytes(spark: SparkSession, path: str) -> int:
+    where = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+    return where.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).getContentSummary(where).getLength()
+
+
+def _file_trip(spark: SparkSession, blocks: DataFrame, name: str, mib: float) -> tuple:
+    """One format's bytes, speeds of writing and reading with all cores, and what was read back."""
+    from specres.plans.engine import decode_blocks
+    from specres.sources.frames import read_frames, write_frames
+
+    path = f"{scratch_root(spark)}/specres/files-{uuid.uuid4().hex}"
+    began = time.perf_counter()
+    if name in PARQUET:
+        blocks.select("series_id", F.posexplode("v").alias("i", "v"), "pos0").select("series_id", (F.col("pos0") + F.col("i")).alias("pos"), "v").write.options(**PARQUET[name]).parquet(path)
+    else:
+        write_frames(encode_blocks(blocks, options_for(name, verify=False)), path)
+    wrote = time.perf_counter() - began
+    began = time.perf_counter()
+    back = spark.read.parquet(path) if name in PARQUET else decode_blocks(read_frames(spark, path))
+    got = back.agg(F.count("*"), F.sum("v"), F.sum(F.col("v") * (F.col("pos") % 1009))).first()
+    read = time.perf_counter() - began
+    size = _file_bytes(spark, path)
+    return name, mib, size, mib * 2**20 / size, mib / wrote, mib / read, *got
+
+
+def e13_files(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """W1-W10 written to files and read back by every codec and by Parquet's own codecs and encodings."""
+    key = (spark.sparkContext.applicationId, sf_dir, "files")
+    if key not in _KEPT:
+        blocks = _once(spark, sf_dir, "file-blocks", lambda: all_blocks(spark, sf_dir).repartition(spark.sparkContext.defaultParallelism))
+        mib = 8 * blocks.agg(F.sum("n")).first()[0] / 2**20
+        rows = [_file_trip(spark, blocks, name, mib) for name in FILE_FORMATS]
+        _KEPT[key] = spark.createDataFrame(rows, "format string, mib double, file_bytes long, ratio double, write_mib_s double, read_mib_s double, cnt long, total long, placed long")
+    return _KEPT[key]
+
+
 def e16_block_length(spark: SparkSession, sf_dir: str) -> DataFrame:
     out = None
     for n in (256, 512, 1024, 2048, 4096):
@@ -287,7 +357,7 @@ def k28_spike(spark: SparkSession, sf_dir: str) -> DataFrame:
 EXPERIMENTS = {
     f.__name__: f
     for f in (
-        e1_ratio_matrix, e1_geo_means, e1_wins, e1_pivot, e1_rollup, e2_throughput, e3_split_presets, e4_cut_curve, e4_cut_presets, e5_level_curve, e5_level_presets, e5_search_variants, e6_ablation, e7_stress,
+        e1_ratio_matrix, e1_geo_means, e1_average_gains, e1_wins, e1_pivot, e1_rollup, e2_throughput, e3_split_presets, e4_cut_curve, e4_cut_presets, e5_level_curve, e5_level_presets, e5_search_variants, e6_ablation, e6_average_drop, preset_gap, e7_stress,
         e8_waste, e8_crossover, e9_assumptions, e10_kept_coefficients, e11_residual_histogram, e11_spectrum_profile, e12_break_even, e14_decomposition, e15_picker, e16_block_length, b13_truncation, k8_model_error, k28_spike,
     )
 }
@@ -328,9 +398,9 @@ def through_stream(spark: SparkSession, rows: DataFrame, n: int) -> DataFrame:
 
     base = f"{scratch_root(spark)}/specres/stream-{uuid.uuid4().hex}"
     timed = rows.select("series_id", F.timestamp_seconds(F.col("pos") + 86400).alias("ts"), F.col("pos").alias("t"), "v")
-    ends = rows.groupBy("series_id").agg((F.max("pos") + 1).alias("t")).select("series_id", F.timestamp_seconds(F.col("t") + 86400).alias("ts"), "t", F.lit(None).cast("long").alias("v"))
-    timed.unionByName(ends).write.parquet(f"{base}/in")
-    source = spark.readStream.schema("series_id string, ts timestamp, t long, v long").parquet(f"{base}/in")
+    ends = rows.groupBy("series_id").agg((F.max("pos") + 1).alias("t")).select("series_id", F.timestamp_seconds(F.col("t") + 86400).alias("ts"), "t", F.lit(None).cast("long").alias("v"), F.lit(True).alias("ends"))
+    timed.withColumn("ends", F.lit(False)).unionByName(ends).write.parquet(f"{base}/in")
+    source = spark.readStream.schema("series_id string, ts timestamp, t long, v long, ends boolean").parquet(f"{base}/in")
     run = encode_stream(source, n).writeStream.format("parquet").option("path", f"{base}/out").option("checkpointLocation", f"{base}/state").trigger(availableNow=True).start()
     run.awaitTermination()
     return decode_blocks(spark.read.schema(OUT).parquet(f"{base}/out"))
@@ -370,6 +440,22 @@ def streamed_join(spark: SparkSession, events: DataFrame, customers: DataFrame)
     return _replayed(spark, _timed(events), make, "complete")
 
 
+def streamed_pairs(spark: SparkSession, events: DataFrame) -> DataFrame:
+    """Two streams joined: events of even and of odd number of one user within an hour of each other."""
+    base = f"{scratch_root(spark)}/specres/stream-{uuid.uuid4().hex}"
+    sides = []
+    for side, odd in (("a", 0), ("b", 1)):
+        own = events.where(F.col("event_id") % 2 == odd).select(F.col("event_id").alias(f"{side}_id"), F.col("user_id").alias(f"{side}_user"), F.col("ts").cast("timestamp").alias(f"{side}_ts"))
+        own.write.parquet(f"{base}/{side}")
+        sides.append(spark.readStream.schema(own.schema).parquet(f"{base}/{side}").withWatermark(f"{side}_ts", "2 hours"))
+    hour = F.expr("INTERVAL 1 HOUR")
+    met = sides[0].join(sides[1], (F.col("a_user") == F.col("b_user")) & (F.col("b_ts") >= F.col("a_ts") - hour) & (F.col("b_ts") <= F.col("a_ts") + hour))
+    name = f"w{uuid.uuid4().hex}"
+    run = met.select("a_id", "b_id").writeStream.format("memory").queryName(name).outputMode("append").option("checkpointLocation", f"{base}/state").trigger(availableNow=True).start()
+    run.awaitTermination()
+    return spark.table(name)
+
+
 def streamed_dedupe(spark: SparkSession, events: DataFrame) -> DataFrame:
     """The first event of each user and type, as a stream keeps it; state is kept for the period of the events."""
     make = lambda s: s.withWatermark("ts", "60 days").dropDuplicatesWithinWatermark(["user_id", "event_type"]).select("user_id", "event_type")

@@ -46,6 +46,15 @@ def geo_means(ratios: DataFrame) -> DataFrame:
     return ratios.groupBy("codec").pivot("category", ["periodic", "aperiodic"]).agg(geo_mean("ratio")).join(ratios.groupBy("codec").agg(geo_mean("ratio").alias("overall")), "codec")
 
 
+def average_gains(means: DataFrame, own: str = "specres") -> DataFrame:
+    """Of each average of ``geo_means``: our codec's, the best other codec's, and the gain over it."""
+    names = ("periodic", "aperiodic", "overall")
+    long = means.select("codec", F.explode(F.array(*[F.struct(F.lit(c).alias("average"), F.col(c).alias("ratio")) for c in names])).alias("x")).select("codec", "x.*")
+    best = F.max(F.when(F.col("codec") != own, F.struct("ratio", "codec")))
+    got = long.groupBy("average").agg(F.max(F.when(F.col("codec") == own, F.col("ratio"))).alias("own"), best.alias("next"))
+    return got.select("average", "own", F.col("next.codec").alias("runner_up"), F.col("next.ratio").alias("next"), (F.col("own") / F.col("next.ratio") - 1).alias("gain"))
+
+
 def cost_model_error(frames: DataFrame, *by: str) -> DataFrame:
     """Actual over estimated bits, less 1: what the estimate's neglect of outliers costs."""
     return frames.groupBy(*by).agg((F.sum(F.col("bits_freq") + F.col("bits_resid")) / F.sum("bits_est") - 1).alias("estimate_error"))

@@ -19,7 +19,6 @@ from specres.sources.tables import load, stage
 
 LINE_MEASURES = (("l_quantity", 0), ("l_extendedprice", 2), ("l_discount", 2), ("l_tax", 2))
 LINE_ORDER = ("l_orderkey", "l_partkey", "l_suppkey", "l_linenumber", "l_quantity", "l_extendedprice", "l_discount", "l_tax", "l_linestatus", "l_shipdate")
-HOURS = 720
 
 
 @dataclass(frozen=True)
@@ -67,10 +66,12 @@ def _w3(spark, d):
 
 def _w4(spark, d):
     e = load(spark, d, "events", "ts", "event_type")
-    first = e.agg(F.min(F.date_trunc("day", "ts")).alias("day0"))
-    hour = F.floor((F.unix_micros(F.col("ts").cast("timestamp")) - F.unix_micros(F.col("day0").cast("timestamp"))) / F.lit(3600000000)).cast("long")
-    counts = e.crossJoin(F.broadcast(first)).select("event_type", hour.alias("pos")).groupBy("event_type", "pos").agg(F.count("*").alias("n"))  # the one row of the first day
-    grid = e.select("event_type").distinct().select("event_type", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(HOURS - 1).cast("long"))).alias("pos"))
+    micros = lambda c: F.unix_micros(F.col(c).cast("timestamp"))
+    days = e.agg(F.min(F.date_trunc("day", "ts")).alias("day0"), F.max(F.date_trunc("day", "ts")).alias("day1"))  # one row: the calendar's first and last day
+    hour = F.floor((micros("ts") - micros("day0")) / F.lit(3600000000)).cast("long")
+    counts = e.crossJoin(F.broadcast(days)).select("event_type", hour.alias("pos")).groupBy("event_type", "pos").agg(F.count("*").alias("n"))
+    last = F.floor((micros("day1") - micros("day0")) / F.lit(3600000000)).cast("long") + 23
+    grid = e.select("event_type").distinct().crossJoin(F.broadcast(days)).select("event_type", F.explode(F.sequence(F.lit(0).cast("long"), last)).alias("pos"))
     filled = grid.join(counts, ["event_type", "pos"], "left")
     v = F.coalesce("n", F.lit(0)) + F.when(F.floor(F.col("pos") / 24) % 7 < 5, 5).otherwise(0)
     return _out(filled.select(F.col("event_type").alias("series_id"), "pos", v.alias("v")))
@@ -121,8 +122,9 @@ def _w11(spark, d):
 
 
 def _w12(spark, d):
-    c = load(spark, d, "customer", "c_custkey", "c_nationkey", "c_acctbal").select(F.col("c_nationkey").cast("string").alias("series_id"), "c_custkey", _cents("c_acctbal").alias("v"))
-    return _out(_ranked(c, "c_custkey"))
+    c = load(spark, d, "customer", "c_custkey", "c_nationkey", "c_acctbal").select(F.concat(F.lit("c"), "c_nationkey").alias("series_id"), F.col("c_custkey").alias("no"), _cents("c_acctbal").alias("v"))
+    s = load(spark, d, "supplier", "s_suppkey", "s_nationkey", "s_acctbal").select(F.concat(F.lit("s"), "s_nationkey").alias("series_id"), F.col("s_suppkey").alias("no"), _cents("s_acctbal").alias("v"))
+    return _out(_ranked(c.unionByName(s), "no"))
 
 
 def _w13(spark, d):
@@ -154,10 +156,10 @@ WORKLOADS: dict[str, Workload] = {
         Workload("W3", "Grid", "periodic", _w3, _sql("part", "'part'", "p_partkey", "round_even(p_retailprice*100, 0)")),
         Workload(
             "W4", "Safe", "periodic", _w4,
-            f"""WITH h AS (SELECT event_type, CAST(floor((epoch_us(ts) - epoch_us((SELECT date_trunc('day', min(ts)) FROM events)))/3600000000) AS BIGINT) AS pos FROM events),
+            """WITH h AS (SELECT event_type, CAST(floor((epoch_us(ts) - epoch_us((SELECT date_trunc('day', min(ts)) FROM events)))/3600000000) AS BIGINT) AS pos FROM events),
             c AS (SELECT event_type, pos, count(*) AS n FROM h GROUP BY 1, 2)
             SELECT g.event_type AS series_id, g.pos, CAST(coalesce(n, 0) + CASE WHEN (g.pos // 24) % 7 < 5 THEN 5 ELSE 0 END AS BIGINT) AS v
-            FROM (SELECT DISTINCT event_type, p AS pos FROM events, range({HOURS}) r(p)) g LEFT JOIN c ON c.event_type = g.event_type AND c.pos = g.pos""",
+            FROM (SELECT * FROM (SELECT DISTINCT event_type FROM events), (SELECT unnest(range((SELECT max(pos)//24*24 + 24 FROM h))) AS pos)) g LEFT JOIN c ON c.event_type = g.event_type AND c.pos = g.pos""",
             0,
         ),
         Workload("W5", "Mobile", "periodic", _w5, _sql("conversations", "'turns'", "conv_id, turn", "turn"), 0),
@@ -175,7 +177,7 @@ WORKLOADS: dict[str, Workload] = {
             "SELECT series_id, row_number() OVER (PARTITION BY series_id ORDER BY " + ", ".join(LINE_ORDER) + ") - 1 AS pos, v FROM ("
             + " UNION ALL ".join(f"SELECT l_returnflag || ':{c}' AS series_id, {', '.join(LINE_ORDER)}, CAST(round_even({c}*{10**k}, 0) AS BIGINT) AS v FROM lineitem" for c, k in LINE_MEASURES) + ")",
         ),
-        Workload("W12", "-", "aperiodic", _w12, _sql("customer", "CAST(c_nationkey AS VARCHAR)", "c_custkey", "round_even(c_acctbal*100, 0)")),
+        Workload("W12", "-", "aperiodic", _w12, " UNION ALL ".join(_sql(t, f"'{a}' || {a}_nationkey", f"{a}_{key}", f"round_even({a}_acctbal*100, 0)") for t, a, key in (("customer", "c", "custkey"), ("supplier", "s", "suppkey")))),
         Workload("W13", "-", "control", _w13, "SELECT CAST(doc_id AS VARCHAR) AS series_id, p AS pos, CAST(('0x' || substr(h, CAST(2*p + 1 AS INTEGER), 2))::INTEGER AS BIGINT) AS v FROM (SELECT doc_id, hex(encode(text)) AS h, unnest(range(strlen(text))) AS p FROM documents)", 0),
         Workload("W14", "-", "control", _w14, _sql("events", "'ts'", "event_id", "epoch_us(ts)"), 0),
     )

@@ -6,7 +6,8 @@ from specres import queries as own
 FEW = [
     "scale_int_events", "auto_scale_digits", "dft_small", "parseval_check", "quantize_grid", "layered_cost_small", "split_best_small", "beta_best_small", "beta_best_kernel", "cut_exact_best", "roundtrip_specres_w1", "roundtrip_specres_w4",
     "roundtrip_specres_w11", "roundtrip_sprintz_w7", "scan_value_range", "scan_time_range", "meta_aggregate_events", "q_join_asof", "q_fill_gaps_zero", "q_datasource_filter", "stream_frames_batch_equivalence", "stream_session_windows",
-    "q_sql_functions", "q_unpack_table_function", "paper_table_averages", "paper_breakeven",
+    "q_sql_functions", "q_unpack_table_function", "paper_table_averages", "paper_breakeven", "paper_average_gains", "paper_ablation_drop", "suffix_cost_curve", "roundtrip_specres_w12", "roundtrip_rows_mode", "stream_missing_values", "q_datasource_missing_values", "e13_files_exact",
+    "q_join_right", "q_join_cross", "q_approximate", "q_maps", "q_sort_limit", "q_ratio_aggregate", "q_spectrum_function", "stream_stream_join",
 ]
 
 
@@ -71,3 +72,40 @@ def test_break_even_with_reported_numbers(spark):
 
     b = spark.range(1).select(*[x.alias(k) for k, x in break_even(F.lit(6.15), F.lit(5.64), F.lit(144.0), F.lit(547.0)).items()]).first()
     assert abs(b["saved_gb"] - 14.7) < 0.1 and abs(b["saved_usd_month"] - 0.44) < 0.01 and b["days"] < 2
+
+
+def test_high_and_low_parts_of_large_values(spark):
+    from pyspark.sql import functions as F
+
+    from specres.functions.columns import high_part, low_part
+
+    values = [2**60 + 12345, -(2**62) + 7, 2**53 + 1, -1, 0]
+    df = spark.createDataFrame([(v,) for v in values], "r long").select("r", high_part("r", F.lit(3)).alias("high"), low_part("r", F.lit(3)).alias("low"))
+    assert {r["r"]: (r["high"], r["low"]) for r in df.collect()} == {v: (abs(v) >> 3, abs(v) & 7) for v in values}
+
+
+def test_rows_mode_keeps_places_over_partitions(spark):
+    from pyspark.sql import functions as F
+
+    from specres.plans.engine import decode_blocks, encode_blocks
+    from specres.codecs import options_for
+    from specres.plans.series import SeriesSpec, to_blocks
+
+    rows_ = [(f"s{i % 3}" if i % 3 else None, i, None if i % 11 == 5 else i * i) for i in range(5000)]
+    df = spark.createDataFrame(rows_, "s string, at long, v long").repartition(7)
+    got = decode_blocks(encode_blocks(to_blocks(df, SeriesSpec("s", ("at",), "v", n=64, mode="rows")), options_for("specres")))
+    want, place = set(), {}
+    for s, _, v in rows_:
+        want.add((s, place.setdefault(s, 0), v))
+        place[s] += 1
+    assert {(r["series_id"], r["pos"], r["v"]) for r in got.collect()} == want and got.count() == 5000
+
+
+def test_no_local_folder_on_a_cluster():
+    from types import SimpleNamespace
+
+    from specres.sources.tables import scratch_root
+
+    conf = SimpleNamespace(get=lambda key, default: default)
+    with pytest.raises(ValueError):
+        scratch_root(SimpleNamespace(conf=conf, sparkContext=SimpleNamespace(master="spark://far:7077")))
