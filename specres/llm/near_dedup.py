@@ -214,12 +214,15 @@ def _hopeful(open_: DataFrame, labels: DataFrame, sets: DataFrame, tested: DataF
     inside = F.coalesce("common", "usable")  # not compared: its size is unlike the hub's, or it is linked with it
     beside = F.when(F.col("common").isNull(), F.col("usable")).otherwise(F.col("usable") - F.col("common"))
     known = stage(others.join(with_hub, ["a", "b"], "left").select("key", "node", "n", "usable", inside.alias("inside"), beside.alias("beside")), "bounds")
-    of_bucket = known.groupBy("key").agg(F.count("*").alias("members"), F.collect_set("n").alias("sizes"), F.max("beside").alias("most_beside")).where("members > 1")
-    met = split_join(known, stage(of_bucket, "bucket-bounds"), ["key"])
-    most = F.least(F.col("usable"), F.col("inside") + F.least("beside", "most_beside"))
-    # sizes differ by a quarter at most, so there are no more of them than that, however many members
-    able = met.withColumn("most", most).where(F.exists("sizes", lambda m: 100 * F.least("most", m) >= percent * (F.col("n") + m - F.least("most", m))))
-    return stage(_open(able.select("key", "node"), labels, 2).select("node").distinct(), "hopeful")
+    # members of one size that share as much with the hub and have as much beside it are alike to the bound: of these profiles
+    # a bucket has no more than its sizes allow, however many its members
+    profile = ["key", "n", "inside", "beside"]
+    profiles = stage(known.join(labels, "node").groupBy(*profile).agg(F.min("component").alias("c0"), F.max("component").alias("c1")), "profiles")
+    x, y = profiles.alias("x"), profiles.alias("y")
+    both = F.least(F.least("x.inside", "y.inside") + F.least("x.beside", "y.beside"), "x.n", "y.n")
+    alone = (F.col("x.c0") == F.col("x.c1")) & (F.col("y.c0") == F.col("y.c1")) & (F.col("x.c0") == F.col("y.c0"))
+    able = x.join(y, (F.col("x.key") == F.col("y.key")) & ~alone & (100 * both >= percent * (F.col("x.n") + F.col("y.n") - both)), "left_semi")
+    return stage(known.join(able.select(*profile), profile, "left_semi").select("node").distinct(), "hopeful")
 
 
 def _popular_hubs(entries: DataFrame) -> DataFrame:
