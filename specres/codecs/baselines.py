@@ -77,18 +77,41 @@ def sprintz_encode(x: np.ndarray, forecast: str = "delta", group: int = GROUP, z
     return out
 
 
+def _sprintz_headers(raw: bytes, groups: int, group: int, zero_runs: bool) -> tuple[list[int], list[int], list[int]]:
+    """Which groups have values, their widths, and at which bit their values begin: only headers are looked at one by one."""
+    at, g = 0, 0
+    size = 8 * len(raw)
+    own, widths, begins = [], [], []
+    held = raw + bytes(8)
+    while g < groups:
+        byte, shift = at >> 3, at & 7
+        head = int.from_bytes(held[byte : byte + 3], "big")  # a width, and the number of a run behind it
+        w = head >> (24 - shift - _WIDTH) & ((1 << _WIDTH) - 1)
+        at += _WIDTH
+        if w:
+            own.append(g)
+            widths.append(w)
+            begins.append(at)
+            at, g = at + group * w, g + 1
+        elif zero_runs:
+            g += head >> (24 - shift - _WIDTH - 8) & 255
+            at += 8
+        else:
+            g += 1
+        if at > size:
+            raise ValueError("the frame ends inside a field")
+    return own, widths, begins
+
+
 def sprintz_decode(payloads: list[bytes], n: int, forecast: str = "delta", group: int = GROUP, zero_runs: bool = True, entropy: str | None = None) -> np.ndarray:
     groups = -(-n // group)
     z = np.zeros((len(payloads), groups, group), _U)
     for i, raw in enumerate(payloads):
-        source, g = Reader(zstandard.decompress(raw) if entropy == "zstd" else raw), 0
-        while g < groups:
-            w = source.number(_WIDTH)
-            if w:
-                z[i, g] = source.fixed(group, w)
-                g += 1
-            else:
-                g += source.number(8) if zero_runs else 1
+        raw = zstandard.decompress(raw) if entropy == "zstd" else raw
+        own, widths, begins = _sprintz_headers(raw, groups, group, zero_runs)
+        if own:
+            w = np.array(widths)[:, None]
+            z[i, own] = Reader(raw).at_places(np.array(begins)[:, None] + np.arange(group) * w, np.broadcast_to(w, (len(own), group)))
     return _undelta(unzigzag(z.reshape(len(payloads), -1)[:, :n]), FORECASTS[forecast])
 
 

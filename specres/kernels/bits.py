@@ -74,8 +74,10 @@ class Reader:
         widths = widths.astype(np.int64)
         ends = np.cumsum(widths)
         at = self._advance(int(ends[-1]) if len(ends) else 0) + ends - widths
-        if not len(widths):
-            return np.empty(0, np.uint64)
+        return self.at_places(at, widths) if len(widths) else np.empty(0, np.uint64)
+
+    def at_places(self, at: np.ndarray, widths: np.ndarray) -> np.ndarray:
+        """Fields that begin at the bits ``at``."""
         byte, shift = at >> 3, (at & 7).astype(np.uint64)
         head = self.words[byte].astype(np.uint64) << shift
         tail = self.raw[byte + 8].astype(np.uint64) >> (np.uint64(8) - shift)

@@ -135,14 +135,14 @@ def suffix_costs(b: np.ndarray, bound: int | None = None) -> np.ndarray:
     """Sparse bits of the values from p on for p = 0 .. m."""
     rows, m = b.shape
     index = width_for(bound or m)
-    filled = b > 0
-    width = np.maximum.accumulate(b[:, ::-1], axis=1)[:, ::-1].astype(np.int64)
-    each = np.where(filled, width + 1 + index, 0)
-    count = np.cumsum(filled[:, ::-1], axis=1)[:, ::-1]
-    last = b[np.arange(rows), m - 1 - filled[:, ::-1].argmax(axis=1)].astype(np.int64)[:, None]
-    total = np.cumsum(each[:, ::-1], axis=1)[:, ::-1]
-    out = np.zeros((rows, m + 1), np.int64)
-    out[:, :-1] = np.where(count > 0, FIRST_WIDTH + width - last + count - 1 + total, 0)
+    up = np.ascontiguousarray(b.T[::-1])  # from the last value back: running sums and maxima work on whole rows at once
+    filled = up > 0
+    width = np.maximum.accumulate(up, axis=0).astype(np.int32)
+    count = np.cumsum(filled, axis=0, dtype=np.int32)
+    total = np.cumsum(np.where(filled, width + (1 + index), 0), axis=0, dtype=np.int32)
+    last = up[filled.argmax(axis=0), np.arange(rows)].astype(np.int32)
+    out = np.zeros((rows, m + 1), np.int32)
+    out[:, :-1] = np.where(count > 0, (FIRST_WIDTH - 1 - last) + width + count + total, 0)[::-1].T
     return out
 
 

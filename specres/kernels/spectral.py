@@ -53,11 +53,11 @@ def mirror_weights(n: int) -> np.ndarray:
 
 def quantize(x: np.ndarray, beta) -> np.ndarray:
     """Integers (as floats) that count steps of 2**beta; ``beta`` may be an array over the blocks."""
-    return np.rint(np.ldexp(x, -np.asarray(beta)))
+    return np.rint(x * np.ldexp(1.0, -np.asarray(beta)))  # products with powers of two are exact
 
 
 def dequantize(q: np.ndarray, beta) -> np.ndarray:
-    return np.ldexp(q, np.asarray(beta))
+    return q * np.ldexp(1.0, np.asarray(beta))
 
 
 def split_components(f: np.ndarray) -> tuple[np.ndarray, np.ndarray]:

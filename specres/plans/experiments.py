@@ -80,7 +80,9 @@ def e1_rollup(spark: SparkSession, sf_dir: str) -> DataFrame:
 def e2_throughput(spark: SparkSession, sf_dir: str) -> DataFrame:
     """MiB/s of one core, encoding and decoding."""
     many = tuple(options_for(c, verify=False) for c in COMPARED)
-    frames = stage(encode_blocks(all_blocks(spark, sf_dir), many[0], many), "e2")
+    # batches of many blocks of one length, as large tables have them: rows of one length next to each other
+    blocks = stage(all_blocks(spark, sf_dir).repartitionByRange(max(1, spark.sparkContext.defaultParallelism // 2), "n").sortWithinPartitions("n"), "e2-blocks")
+    frames = stage(encode_blocks(blocks, many[0], many), "e2")
     enc = ms.throughput(frames, "codec").withColumnRenamed("mib_per_s", "encode_mib_s")
     back = decode_frames(frames).withColumn("bits_raw", F.size("v").cast("long") * 64)
     dec = ms.throughput(back, "codec").withColumnRenamed("mib_per_s", "decode_mib_s")
