@@ -12,7 +12,7 @@ out most of its members: shingles that no other such member has are in no inters
 part from what each has in common with the hub. The others are dealt into finer buckets, by tables of longer bands from hashings of their own (``FINER``), which
 send stars in turn, from hubs chosen anew; what stays open there goes on to the next, finer tables. Members that
 are unlike soon share no bucket any more, so that the number of pairs grows with the rows and not with
-their square. Buckets of the finest tables that are still open send stars from twice as many hubs each time,
+their square. Buckets of the finest tables that are still open send stars from four times as many hubs each time,
 until nothing in them is left to compare, so that nothing is dropped there. A pair of similarity 0.8
 shares no bucket of the first tables with a probability of 1e-7. Only pairs whose buckets stay open need the finer ones too, whose
 tables a pair of similarity 0.8 misses with probabilities of 0.03 and 0.23, one of 0.85 with 2e-4 and 6e-3.
@@ -181,6 +181,8 @@ def components(links: DataFrame, tag: str = "components") -> DataFrame:
 
 def _merged(labels: DataFrame, links: DataFrame) -> DataFrame:
     """``labels`` (node, component) once the ends of ``links(a, b)`` are of one component."""
+    if links.isEmpty():
+        return labels
     a, b = (labels.select(F.col("node").alias(x), F.col("component").alias(f"c{x}")) for x in "ab")
     moved = components(links.join(a, "a").join(b, "b").select(F.col("ca").alias("a"), F.col("cb").alias("b")))
     return stage(labels.join(moved.select(F.col("node").alias("component"), F.col("component").alias("to")), "component", "left").select("node", F.coalesce("to", "component").alias("component")), "labels")
@@ -295,18 +297,20 @@ def _represented(docs: DataFrame, shingle: int, percent: int, rows: int, bands:
         apart = stars.join(labels, "node").join(of_hub, "hub_node").where("component <> hub_component")
         labels = _merged(labels, linked_by(apart.select(F.col("hub_node").alias("a"), F.col("node").alias("b"))))
     else:
-        # what shares a bucket of the finest tables is much alike, so these are small: stars from 1, 2, 4, ... more hubs
+        # what shares a bucket of the finest tables is much alike, so these are small: stars from 3, 12, 48, ... more hubs
         turn = Window.partitionBy("key").orderBy(F.xxhash64("key", "node"), "node")
-        held = _open(buckets, labels).select("key", "node", "n", (F.row_number().over(turn) - 1).alias("turn"))
-        held, first = stage(held, "last"), 1
-        last = held.agg(F.max("turn")).first()[0] or 0
+        held = stage(_open(buckets, labels).select("key", "node", "n", (F.row_number().over(turn) - 1).alias("turn")), "last")
+        last, first, now = held.agg(F.max("turn")).first()[0] or 0, 1, None
         while first <= last:
-            now = stage(_open(held, labels), "last-open")
+            now = now or stage(_open(held, labels), "last-open")
             x, y = now.alias("x"), now.alias("y")
-            hubs = y.where(F.col("y.turn").between(first, 2 * first - 1))
+            hubs = y.where(F.col("y.turn").between(first, 4 * first - 1))
             met = (F.col("x.key") == F.col("y.key")) & (F.col("x.turn") > F.col("y.turn")) & (F.col("x.component") != F.col("y.component")) & like_sized("x.n", "y.n")
-            labels = _merged(labels, linked_by(x.join(hubs, met).select(F.col("x.node").alias("a"), F.col("y.node").alias("b"))))
-            first *= 2
+            links = linked_by(x.join(hubs, met).select(F.col("x.node").alias("a"), F.col("y.node").alias("b")))
+            merged = _merged(labels, links)
+            if merged is not labels:
+                labels, now = merged, None
+            first *= 4
     linked = classes.select("node", "own").join(labels, "node")
     reps = linked.groupBy("component").agg(F.min("own").alias("rep"))
     reps = stage(linked.join(reps, "component").select("node", "rep"), "reps")
