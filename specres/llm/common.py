@@ -20,15 +20,14 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def scratch_root(spark: SparkSession) -> str:
-    """The shared folder that the cluster names; a local one only where none is named."""
-    named = spark.conf.get("spark.checkpoint.dir", None)
-    if named:
-        return named
-    own = spark.conf.get("specres.scratch.dir", None)
-    if not own:
-        own = tempfile.mkdtemp(prefix="specres-scratch-")
-        spark.conf.set("specres.scratch.dir", own)
-    return own
+    """The shared folder that the cluster names. Only where Spark runs in one process may it be a local one of our own."""
+    named = spark.conf.get("spark.checkpoint.dir", None) or spark.conf.get("specres.scratch.dir", None)
+    if not named and not (spark.sparkContext.master == "local" or spark.sparkContext.master.startswith("local[")):
+        raise ValueError("spark.checkpoint.dir has to name a folder that all machines share")
+    if not named:
+        named = tempfile.mkdtemp(prefix="specres-scratch-")
+        spark.conf.set("specres.scratch.dir", named)
+    return named
 
 
 def stage(df: DataFrame, tag: str, compression: str = "zstd") -> DataFrame:
