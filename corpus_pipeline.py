@@ -10,12 +10,18 @@ from specres.llm import bpe, exact_dedup, mixing, near_dedup, toxicity
 from specres.llm.common import stage, table
 
 
+BATCH = "spark.sql.execution.arrow.maxRecordsPerBatch"
+
+
 def small_batches(step):
-    """A stage whose Python workers get a thousand texts at a time, so that executors of many stages stay small."""
+    """A stage whose Python workers get a thousand texts at a time, so that executors of many stages stay small.
+
+    Spark reads the setting when the result is written, so it outlives the call; ``run`` puts back what was set before.
+    """
 
     @functools.wraps(step)
     def run_step(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-        spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", "1000")
+        spark.conf.set(BATCH, "1000")
         return step(spark, docs, sf_dir)
 
     return run_step
@@ -58,7 +64,11 @@ ORACLE_SQL = None
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+    before = spark.conf.get(BATCH)
     docs = table(spark, sf_dir, "documents")
-    for name, step in STAGES[:-1]:
-        docs = stage(step(spark, docs, sf_dir), name)
-    return STAGES[-1][1](spark, docs, sf_dir)
+    try:
+        for name, step in STAGES:
+            docs = stage(step(spark, docs, sf_dir), name)
+    finally:
+        spark.conf.set(BATCH, before)
+    return docs
