@@ -291,7 +291,7 @@ def _represented(docs: DataFrame, shingle: int, percent: int, rows: int, bands:
             break
         around = sets.join(around, "node", "left_semi")
         keyed_again = in_arrow(around, _finer(*finer), "node long, n long, keys array<long>")
-        buckets = _random_hubs(stage(keyed_again, "finer").select("node", "n", F.explode("keys").alias("key")))
+        buckets = _random_hubs(stage(keyed_again.select("node", "n", F.explode("keys").alias("key")), "finer"))
         of_hub = labels.select(F.col("node").alias("hub_node"), F.col("component").alias("hub_component"))
         stars = buckets.where("node <> hub.node").where(like_sized("n", "hub.n")).select("node", F.col("hub.node").alias("hub_node")).distinct()
         apart = stars.join(labels, "node").join(of_hub, "hub_node").where("component <> hub_component")
