@@ -59,7 +59,7 @@ def encode(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 STAGES = [("toxicity", drop_toxic), ("exact_dedup", drop_copies), ("near_dedup", drop_near_copies), ("mixing", mix_sources), ("bpe", encode)]
 
-#: Training and the mix's schedule can't be said in SQL; tests hold run() against brute force.
+#: Training and the mix's schedule can't be said in SQL; tests hold both dedup stages against brute force and run() against its stages.
 ORACLE_SQL = None
 
 
