@@ -15,7 +15,7 @@ are unlike soon share no bucket any more, so that the number of pairs grows with
 their square. Buckets of the finest tables that are still open send stars from four times as many hubs each time,
 until nothing in them is left to compare, so that nothing is dropped there. A pair of similarity 0.8
 shares no bucket of the first tables with a probability of 1e-7. Only pairs whose buckets stay open need the finer ones too, whose
-tables a pair of similarity 0.8 misses with probabilities of 0.03 and 0.23, one of 0.85 with 2e-4 and 6e-3.
+tables a pair of similarity 0.8 misses with probabilities of 0.001 and 0.003, one of 0.85 with less than 1e-7.
 
 Defined results: a null or blank text has no shingles, no links and is its own component; with fewer words
 than a shingle has, the whole sequence is one shingle; a null identifier is larger than any other; rows with
@@ -39,7 +39,7 @@ from specres.llm.winnow import Hashed, mixed
 
 ROWS, BANDS = 5, 40
 #: Rows and tables of the finer buckets that open ones are dealt into.
-FINER = ((15, 96), (20, 128))
+FINER = ((15, 192), (20, 512))
 #: Tables that one hashing of a finer level gives.
 _EACH = 8
 
