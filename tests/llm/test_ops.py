@@ -331,6 +331,46 @@ def test_sources_smaller_than_a_block_get_their_targets(spark):
     assert abs((slots.sort_values("slot")["source_no"].head(100) == 1).sum() - 75) <= 3
 
 
+def brute_taken(placed, max_epochs=3):
+    """Words taken of each row: its source's stream, in the order of its rows' hashes, walked to the target."""
+    taken = {}
+    for _, one in placed.groupby("source_no"):
+        one = one.assign(row_id=one["row_id"].astype("uint64")).sort_values(["row_id", "doc_id", "size_"])
+        left = round(one["target"].iloc[0])
+        for _ in range(max_epochs):
+            for r in one.itertuples():
+                n = min(left, r.size_)
+                taken[r.source_no, r.doc_id] = taken.get((r.source_no, r.doc_id), 0) + n
+                left -= n
+    return taken
+
+
+def test_mix_matches_a_walk_of_its_streams(spark, docs):
+    placed, _ = mixing.mix_pieces(docs)
+    want = brute_taken(placed.toPandas().rename(columns={"size": "size_"}))
+    assert {(r["source_no"], r["doc_id"]): r["taken"] for r in mixing.mix(docs).collect()} == want
+
+
+def test_schedule_matches_a_walk_of_its_points(spark):
+    blocks = [3, 0, 40, 1, 17]
+    points = sorted((t * 0.6180339887498949 % 1.0, t) for t in range(sum(blocks)))
+    owner = {t: s for (_, t), s in zip(points, [s for s, n in enumerate(blocks) for _ in range(n)], strict=True)}
+    seen, want = [0] * len(blocks), []
+    for t in range(sum(blocks)):
+        want.append((owner[t], seen[owner[t]], t))
+        seen[owner[t]] += 1
+    got = mixing.mix_schedule(spark, blocks).select("source_no", "rank", "slot").orderBy("slot").collect()
+    assert [tuple(r) for r in got] == want
+
+
+def test_mix_of_five_thousand_sources(spark):
+    df = spark.range(15_000).select(F.col("id").alias("doc_id"), F.expr("repeat('w ', cast(1 + id % 11 as int))").alias("text"), (F.col("id") % 5000).cast("string").alias("source"))
+    got = mixing.mix(df).toPandas()
+    per = got.groupby("source_no").agg(size=("source_size", "first"), target=("target", "first"), taken=("taken", "sum"))
+    assert len(got) == 15_000 and len(per) == 5000 and (abs(per["taken"] - per["target"]) <= 0.5).all() and (got["taken"] <= 3 * got["size"]).all()
+    assert abs(per["target"].sum() - got["size"].sum()) < 1e-3 and (per["target"] <= 3 * per["size"] + 1e-9).all()
+
+
 # --- secrets
 
 
@@ -535,6 +575,58 @@ def test_toxicity_learns_and_holds_out(spark, odd, empty):
     assert toxicity.score(df, toxicity.train(empty, labels.where("false"))).count() == 1500
 
 
+def risk_parts(p, u, w, prior):
+    """Both parts of the risk, summed row by row."""
+    loss = lambda x, y: np.log1p(np.exp(-y * float(np.dot(x, w))))
+    positive = prior * np.mean([loss(x, 1) for x in p])
+    return positive, np.mean([loss(x, -1) for x in u]) - prior * np.mean([loss(x, -1) for x in p])
+
+
+def test_risk_and_its_gradients_match_differences():
+    rng = np.random.default_rng(4)
+    for prior in (0.05, 0.4, 0.9):
+        p, u, w = rng.integers(0, 2, (7, 5)).astype(float), rng.integers(0, 2, (11, 5)).astype(float), rng.normal(size=5)
+        of_positive, of_negative, negative = toxicity.risk_gradients(p, u, w, prior)
+        assert abs(negative - risk_parts(p, u, w, prior)[1]) < 1e-9
+        for j, step in enumerate(np.eye(5) * 1e-5):
+            up, down = risk_parts(p, u, w + step, prior), risk_parts(p, u, w - step, prior)
+            assert abs((up[0] - down[0]) / 2e-5 - of_positive[j]) < 1e-6 and abs((up[1] - down[1]) / 2e-5 - of_negative[j]) < 1e-6
+
+
+def test_toxicity_on_the_given_tables(spark):
+    where = DATA.replace("sf0.001", "sf0.1")
+    got = collected(queries.QUERIES["op9_toxicity"](spark, where))
+    toxic = {r["doc_id"]: r["toxic"] for r in spark.read.parquet(f"{where}/labels.parquet").collect()}
+    held = [d for d, r in got.items() if r["held_out"] and toxic.get(d) is not None]
+    bad, good = [got[d]["score"] for d in held if toxic[d] == 1], [got[d]["score"] for d in held if toxic[d] == 0]
+    assert np.mean([[(b > g) + (b == g) / 2 for g in good] for b in bad]) > 0.95, (len(bad), len(good))
+    assert np.mean(np.array(bad) >= 0.3) > 0.85 and np.mean(np.array(good) >= 0.3) < 0.01
+
+
+def test_toxicity_features():
+    got = set(toxicity.hashed(b"grimly grimmer Grim grimly, ab").tolist())
+    words = {xxhash.xxh3_64_intdigest(w) for w in (b"grimly", b"grimmer", b"grim", b"ab")}
+    shared = {xxhash.xxh3_64_intdigest(x) for x in (b"grim 1", b"grim 2", b"griml 1", b"grimm 1", b"grimme 1")}
+    assert got == words | shared and len(toxicity.hashed(b"")) == 0
+    weights = {xxhash.xxh3_64_intdigest(x): w for x, w in ((b"grim 1", 0.5), (b"grim 2", 1.0), (b"grim 4", 9.0), (b"ab", 0.25))}
+    score = toxicity.ToxicityModel(-1.0, weights).scorer()
+    for raw in (b"grimly grimmer Grim grimly, ab", b"grimly", b"other", b""):
+        z = -1.0 + sum(weights.get(h, 0) for h in toxicity.hashed(raw).tolist())
+        assert abs(score(raw) - 1 / (1 + np.exp(-z))) < 1e-12
+
+
+def test_toxicity_scores_of_odd_rows(odd):
+    model = toxicity.ToxicityModel(-1.0, {int(toxicity.hashed(b"long")[0]): 2.0, int(toxicity.hashed(b"w")[0]): 3.0})
+    got = [r.asDict() for r in toxicity.score(odd, model).collect()]
+    by = {}
+    for r in got:
+        by.setdefault(r["doc_id"], set()).add((round(r["score"], 12), r["predicted"]))
+    blank = (round(1 / (1 + np.exp(1.0)), 12), 0)
+    assert by[1] == by[2] == by[3] == {blank} and len(by[9]) == 1  # null and empty texts, repeated rows
+    assert by[7] == by[8] == by[10] == {(round(1 / (1 + np.exp(-2.0)), 12), 1)}  # a word counts once, in either case
+    assert [r["held_out"] for r in got if r["doc_id"] is None] == [False]
+
+
 # --- fingerprints
 
 
@@ -628,3 +720,26 @@ def test_pipeline(spark, docs):
     assert set(after["near_dedup"]["doc_id"]) == {d for d, (_, _, kept) in whole.items() if kept}
     run = corpus_pipeline.run(spark, DATA).toPandas()
     assert rows(run) == rows(after["bpe"])
+
+
+@pytest.mark.parametrize("which", ["odd", "empty"])
+def test_pipeline_on_odd_rows(spark, request, which):
+    import corpus_pipeline
+
+    from specres.llm.common import stage
+
+    now = request.getfixturevalue(which)
+    columns, texts_ = now.columns, {}
+    for name, step in corpus_pipeline.STAGES:
+        now = stage(step(spark, now, DATA), name)
+        texts_[name] = [(r["doc_id"], r["text"]) for r in now.collect()] if name != "bpe" else now.count()
+        assert name == "bpe" or now.columns == columns
+    if which == "empty":
+        assert not any(texts_.values())
+        return
+    ids = lambda name: [d for d, _ in texts_[name]]
+    assert len(ids("toxicity")) == request.getfixturevalue(which).count()  # none of them is toxic
+    folded = [(t or "").encode().lower() for _, t in texts_["exact_dedup"]]
+    assert len(set(folded)) == len(folded) == len({(t or "").encode().lower() for _, t in texts_["toxicity"]})
+    assert len(ids("near_dedup")) < len(ids("exact_dedup")) and 9 not in ids("near_dedup")
+    assert all(len((t or "").split()) for _, t in texts_["mixing"]) and texts_["bpe"] == len(texts_["mixing"]) > 0
