@@ -109,3 +109,18 @@ def test_no_local_folder_on_a_cluster():
     conf = SimpleNamespace(get=lambda key, default: default)
     with pytest.raises(ValueError):
         scratch_root(SimpleNamespace(conf=conf, sparkContext=SimpleNamespace(master="spark://far:7077")))
+
+
+def test_level_curve_is_narrow_and_agrees_with_the_rows(spark):
+    from pyspark.sql import functions as F
+
+    from specres.plans import sqlpath as sq
+
+    blocks = own.small_blocks(spark, DATA)
+    got = sq.beta_curve_df(blocks)
+    plan = got._jdf.queryExecution().executedPlan().toString()
+    assert "Exchange" not in plan and "Join" not in plan
+    grid = sq.quantise_grid(sq.dft_df(blocks))
+    freq = sq.best_split_df(sq.split_curve_df(sq.components_df(grid))).groupBy("block_no", "beta").agg(F.sum("bits").alias("bits_freq"))
+    want = freq.join(sq.error_energy_df(grid).select("block_no", "beta", "cut"), ["block_no", "beta"])
+    assert rows(got.select("block_no", "beta", "bits_freq", "cut").toPandas()) == rows(want.toPandas()) and got.count() == 5 * blocks.count()
