@@ -124,3 +124,19 @@ def test_level_curve_is_narrow_and_agrees_with_the_rows(spark):
     freq = sq.best_split_df(sq.split_curve_df(sq.components_df(grid))).groupBy("block_no", "beta").agg(F.sum("bits").alias("bits_freq"))
     want = freq.join(sq.error_energy_df(grid).select("block_no", "beta", "cut"), ["block_no", "beta"])
     assert rows(got.select("block_no", "beta", "bits_freq", "cut").toPandas()) == rows(want.toPandas()) and got.count() == 5 * blocks.count()
+
+
+def flat_blocks(monkeypatch, spark):
+    """The experiments' blocks replaced by zeros and a tone: zeros have no coefficients at all."""
+    from specres.plans import experiments as ex
+
+    tone = [round(1000 * __import__("math").sin(i / 5)) for i in range(64)]
+    made = spark.createDataFrame([("W1|a", 0, [0] * 64), ("W2|b", 0, tone)], "series_id string, block_no long, v array<long>")
+    monkeypatch.setattr(ex, "all_blocks", lambda *_: made)
+    return ex
+
+
+def test_split_presets_without_coefficients(spark, monkeypatch):
+    got = flat_blocks(monkeypatch, spark).e3_split_presets(spark, DATA).collect()
+    assert len(got) == 22 and all((r["auto_gain"] is None) == (r["workload"] == "W1") for r in got)
+    assert all(r["bits"] >= r["auto_bits"] > 0 for r in got if r["workload"] == "W2")
