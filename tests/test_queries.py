@@ -140,3 +140,10 @@ def test_split_presets_without_coefficients(spark, monkeypatch):
     got = flat_blocks(monkeypatch, spark).e3_split_presets(spark, DATA).collect()
     assert len(got) == 22 and all((r["auto_gain"] is None) == (r["workload"] == "W1") for r in got)
     assert all(r["bits"] >= r["auto_bits"] > 0 for r in got if r["workload"] == "W2")
+
+
+def test_spectrum_profile_without_bins_on_a_side(spark, monkeypatch):
+    got = {(r["workload"], r["side"]): r for r in flat_blocks(monkeypatch, spark).e11_spectrum_profile(spark, DATA).collect()}
+    assert len(got) == 4 and sum(got["W1", side]["bins"] for side in ("left", "right")) == 33
+    assert any(r["bins"] == 0 for r in got.values())
+    assert all((r["zero_share"] is None) == (r["bins"] == 0) and (r["mean_bits"] is None) == (r["bins"] == 0) for r in got.values())
