@@ -147,3 +147,12 @@ def test_spectrum_profile_without_bins_on_a_side(spark, monkeypatch):
     assert len(got) == 4 and sum(got["W1", side]["bins"] for side in ("left", "right")) == 33
     assert any(r["bins"] == 0 for r in got.values())
     assert all((r["zero_share"] is None) == (r["bins"] == 0) and (r["mean_bits"] is None) == (r["bins"] == 0) for r in got.values())
+
+
+def test_level_curve_by_workload(spark, monkeypatch):
+    ex = flat_blocks(monkeypatch, spark)
+    got = {(r["workload"], r["beta"]): r for r in ex.e5_level_curve(spark, DATA).collect()}
+    assert len(got) == 32 and all(got["W1", b]["kept"] == 0 and got["W1", b]["sigma"] == 0 for b in range(0, 32, 2))
+    kept = [got["W2", b]["kept"] for b in range(0, 32, 2)]
+    assert kept == sorted(kept, reverse=True) and kept[0] > 0 == kept[-1]
+    assert sorted(map(tuple, ex.e10_kept_coefficients(spark, DATA).collect())) == sorted((r["workload"], r["beta"], r["kept"], r["sigma"]) for r in got.values())
