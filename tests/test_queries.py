@@ -156,3 +156,18 @@ def test_level_curve_by_workload(spark, monkeypatch):
     kept = [got["W2", b]["kept"] for b in range(0, 32, 2)]
     assert kept == sorted(kept, reverse=True) and kept[0] > 0 == kept[-1]
     assert sorted(map(tuple, ex.e10_kept_coefficients(spark, DATA).collect())) == sorted((r["workload"], r["beta"], r["kept"], r["sigma"]) for r in got.values())
+
+
+def test_spectrum_function_rounds_as_the_columns_do(spark, duck, monkeypatch):
+    # 7.4996 is 7 if rounded at once; snapped to three decimals it is 7.5, and half to even makes that 8
+    import numpy as np
+
+    from specres.functions.register import register_functions
+
+    found = next(v for v in (np.random.default_rng(k).integers(0, 20000, 64) for k in range(20000)) if any(0.4995 < x % 2 - 1 < 0.5 for x in np.fft.rfft(v).real))
+    monkeypatch.setattr(own, "small_blocks", lambda *_: spark.createDataFrame([(0, found.tolist())], "block_no long, v array<long>"))
+    register_functions(spark)
+    got = {r["j"]: (r["re"], r["im"]) for r in own.QUERIES["q_spectrum_function"](spark, DATA).collect()}
+    f = np.fft.rfft(found)
+    snapped = [(int(np.rint(np.rint(c.real * 1000) / 1000)), int(np.rint(np.rint(c.imag * 1000) / 1000))) for c in f]
+    assert [got[j] for j in range(33)] == snapped and any(a != int(np.rint(c.real)) for (a, _), c in zip(snapped, f, strict=True))
