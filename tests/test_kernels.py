@@ -214,3 +214,17 @@ def test_periodic_data_favours_the_spectral_codec():
     x = np.rint(1200 * np.sin(2 * np.pi * np.arange(2048) / 73) + 2000 + rng.exponential(100, (4, 2048))).astype(np.int64)
     size = {c: sum(len(f.payload) for f in encode_batch(x, options_for(c))) for c in ("specres", "sprintz", "incumbent_delta", "zstd", "lz4", "ranked", "bitpack")}
     assert size["specres"] < min(size["sprintz"], size["incumbent_delta"], size["zstd"], size["lz4"]) and size["specres"] <= min(size["ranked"], size["bitpack"])
+
+
+def test_sizes_are_those_of_the_payloads():
+    from specres.codecs import CODECS, encode_batch, options_for, size_batch
+
+    rng = np.random.default_rng(5)
+    tops = np.array([[np.iinfo(np.int64).max], [np.iinfo(np.int64).min], [1 << 62], [-1]])
+    for n in (1, 2, 3, 9, 64, 1025, 2600):
+        tone = np.rint(5000 * np.sin(np.arange(n) / 9)).astype(np.int64)
+        x = np.stack([np.zeros(n, np.int64), np.full(n, 7), np.arange(n), tone, tone + rng.integers(-9, 9, n), rng.integers(0, 256, n), rng.integers(-(1 << 62), 1 << 62, n), np.where(rng.random(n) < 0.01, 99999, 0), rng.integers(-5, 70000, n)])
+        for block in (x, x[5:6], x[1:3], x[[7, 0]], np.broadcast_to(tops, (4, n)).copy(), np.where(np.arange(n) % 2, tops, 0)):
+            for name in CODECS:
+                o = options_for(name, verify=False)
+                assert size_batch(block, o).tolist() == [len(f.payload) for f in encode_batch(block, o)], (name, n)

@@ -171,3 +171,17 @@ def test_spectrum_function_rounds_as_the_columns_do(spark, duck, monkeypatch):
     f = np.fft.rfft(found)
     snapped = [(int(np.rint(np.rint(c.real * 1000) / 1000)), int(np.rint(np.rint(c.imag * 1000) / 1000))) for c in f]
     assert [got[j] for j in range(33)] == snapped and any(a != int(np.rint(c.real)) for (a, _), c in zip(snapped, f, strict=True))
+
+
+def test_sizes_and_picks_without_payloads(spark):
+    from pyspark.sql import functions as F
+
+    from specres.plans import experiments as ex
+    from specres.plans.workloads import all_blocks
+
+    blocks = all_blocks(spark, DATA, ("W3", "W6", "W12"))
+    blocks = blocks.withColumn("nulls", F.when(F.col("block_no") % 2 == 0, F.array(F.lit(0), F.lit(2))).otherwise(F.col("nulls")))
+    columns = ["series_id", "block_no", "codec", "bits_raw", "bits_total"]
+    frames = ex.compare(blocks, ex.COMPARED).select(*columns)
+    assert rows(ex.compare_sizes(blocks, ex.COMPARED).select(*columns).toPandas()) == rows(frames.toPandas())
+    assert rows(ex.choose_codec(blocks, ex.COMPARED).toPandas()) == rows(ex._least_bits(ex._sampled(frames, 0.02)).toPandas())
