@@ -185,3 +185,24 @@ def test_sizes_and_picks_without_payloads(spark):
     frames = ex.compare(blocks, ex.COMPARED).select(*columns)
     assert rows(ex.compare_sizes(blocks, ex.COMPARED).select(*columns).toPandas()) == rows(frames.toPandas())
     assert rows(ex.choose_codec(blocks, ex.COMPARED).toPandas()) == rows(ex._least_bits(ex._sampled(frames, 0.02)).toPandas())
+
+
+def test_crossover_and_spike_read_the_events(spark):
+    import numpy as np
+
+    from specres.codecs import encode_batch, options_for
+    from specres.kernels.frequency import layered_cost, ranked_cost
+    from specres.kernels.bits import bit_length
+    from specres.plans.workloads import blocks_of
+
+    got = {round(100 * r["swapped"]): r for r in own.QUERIES["e8_crossover"](spark, DATA).collect()}
+    blocks = [-np.sort(-np.abs(np.array(r["v"]))) for r in blocks_of(spark, DATA, "W7", 256).collect()]
+    assert sorted(got) == list(range(0, 101, 5)) and got[0]["waste"] == 0 < got[50]["waste"]
+    assert got[0]["layered_bits"] == sum(layered_cost(x) for x in blocks) and {r["ranked_bits"] for r in got.values()} == {sum(int(ranked_cost(bit_length(x[None, :]), len(x))[0]) for x in blocks)}
+    want = 0
+    for r in blocks_of(spark, DATA, "W7", 1024).collect():
+        x = np.full((1, r["n"]), min(r["v"]))
+        x[0, int(np.argmax(r["v"]))] = max(r["v"])
+        want += 8 * len(encode_batch(x, options_for("specres"))[0].payload)
+    spike = {r["mode"]: r["bits"] for r in own.QUERIES["k28_spike"](spark, DATA).collect()}
+    assert spike["search"] == want < spike["spectrum"]
