@@ -7,7 +7,7 @@ FEW = [
     "scale_int_events", "auto_scale_digits", "dft_small", "parseval_check", "quantize_grid", "layered_cost_small", "split_best_small", "beta_best_small", "beta_best_kernel", "cut_exact_best", "roundtrip_specres_w1", "roundtrip_specres_w4",
     "roundtrip_specres_w11", "roundtrip_sprintz_w7", "scan_value_range", "scan_time_range", "meta_aggregate_events", "q_join_asof", "q_fill_gaps_zero", "q_datasource_filter", "stream_frames_batch_equivalence", "stream_session_windows",
     "q_sql_functions", "q_unpack_table_function", "paper_table_averages", "paper_breakeven", "paper_average_gains", "paper_ablation_drop", "suffix_cost_curve", "roundtrip_specres_w12", "roundtrip_rows_mode", "stream_missing_values", "q_datasource_missing_values", "e13_files_exact",
-    "q_join_right", "q_join_cross", "q_approximate", "q_maps", "q_sort_limit", "q_ratio_aggregate", "q_spectrum_function", "stream_stream_join",
+    "q_join_right", "q_join_cross", "q_approximate", "q_maps", "q_sort_limit", "q_ratio_aggregate", "q_spectrum_function", "stream_stream_join", "paper_win_count",
 ]
 
 
@@ -22,7 +22,9 @@ def test_flagship_loses_nothing(spark):
 
 
 def test_reported_averages_agree(spark):
-    got = {r["codec"]: r for r in own.QUERIES["paper_table_averages"](spark, DATA).collect()}
+    from specres.plans.measures import geo_means
+
+    got = {r["codec"]: {c: round(100 * r[c]) for c in ("periodic", "overall")} for r in geo_means(own.reported(spark)).collect()}
     assert abs(got["specres"]["periodic"] - 657) <= 2 and abs(got["specres"]["overall"] - 615) <= 2 and abs(got["sprintz"]["overall"] - 564) <= 2
 
 
