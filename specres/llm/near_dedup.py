@@ -9,7 +9,9 @@ star contractions, all as shuffled joins and aggregates.
 
 A star tests members against the hub only, so a bucket may stay open: it holds several components. Exact bounds rule
 out most of its members: shingles that no other such member has are in no intersection, and what two have in common is known in
-part from what each has in common with the hub. The others are dealt into finer buckets, by tables of longer bands from hashings of their own (``FINER``), which
+part from what each has in common with the hub. What a link needs beyond that has to be among the shingles that both have and the
+hub has not, so that both have one of them among their rarest: pairs that a rare one brings together are compared at once, exactly,
+and who has only frequent ones, or may need none, goes on. These are dealt into finer buckets, by tables of longer bands from hashings of their own (``FINER``), which
 send stars in turn, from hubs chosen anew; what stays open there goes on to the next, finer tables. Members that
 are unlike soon share no bucket any more, so that the number of pairs grows with the rows and not with
 their square. Buckets of the finest tables that are still open send stars from four times as many hubs each time,
@@ -40,6 +42,8 @@ from specres.llm.winnow import Hashed, mixed
 ROWS, BANDS = 5, 40
 #: Rows and tables of the finer buckets that open ones are dealt into.
 FINER = ((15, 192), (20, 512))
+#: A shingle that the hub has not and no more members than this have brings them together in pairs.
+FEW = 5
 #: Tables that one hashing of a finer level gives.
 _EACH = 8
 
@@ -146,6 +150,20 @@ def _common():
     return one
 
 
+def _beside():
+    """How much of a member is its hub's, and the rest."""
+
+    def one(batch: pa.RecordBatch) -> pa.RecordBatch:
+        inside, extra = [], []
+        for x, y in zip(batch.column("sa").to_pylist(), batch.column("sb").to_pylist(), strict=True):
+            own = np.frombuffer(y, np.uint64)
+            extra.append(np.setdiff1d(own, np.frombuffer(x, np.uint64), assume_unique=True).view(np.int64))
+            inside.append(len(own) - len(extra[-1]))
+        return pa.RecordBatch.from_arrays([*[batch.column(c) for c in ("hub", "node", "n")], pa.array(inside, pa.int64()), pa.array(extra, pa.list_(pa.int64()))], names=["hub", "node", "n", "inside", "extra"])
+
+    return one
+
+
 def _opened():
     def one(batch: pa.RecordBatch) -> pa.RecordBatch:
         raw = batch.column("shingles").to_pylist()
@@ -203,7 +221,7 @@ def _usable(members: DataFrame) -> DataFrame:
 
 
 def _hopeful(open_: DataFrame, labels: DataFrame, sets: DataFrame, tested: DataFrame, percent: int) -> DataFrame:
-    """The nodes of open buckets that can still have a link there, by exact bounds.
+    """``hub, node, n``: the nodes of open buckets that can still have a link there, by exact bounds.
 
     The hub was compared with all others. Of two others the intersection is at most what either shares with the hub, plus
     the lesser of what they have beside it, without shingles that are theirs alone; whether that is enough depends on
@@ -212,10 +230,10 @@ def _hopeful(open_: DataFrame, labels: DataFrame, sets: DataFrame, tested: DataF
     usable = _usable(sets.join(open_.select("node").distinct(), "node", "left_semi"))
     with_hub = tested.select("a", "b", "common")
     ends = F.least("node", "hub.node"), F.greatest("node", "hub.node")
-    others = open_.where("node <> hub.node").join(usable, "node").where(100 * F.col("usable") >= percent * F.col("n")).select("key", "node", "n", "usable", ends[0].alias("a"), ends[1].alias("b"))
+    others = open_.where("node <> hub.node").join(usable, "node").where(100 * F.col("usable") >= percent * F.col("n")).select("key", F.col("hub.node").alias("hub"), "node", "n", "usable", ends[0].alias("a"), ends[1].alias("b"))
     inside = F.coalesce("common", "usable")  # not compared: its size is unlike the hub's, or it is linked with it
     beside = F.when(F.col("common").isNull(), F.col("usable")).otherwise(F.col("usable") - F.col("common"))
-    known = stage(others.join(with_hub, ["a", "b"], "left").select("key", "node", "n", "usable", inside.alias("inside"), beside.alias("beside")), "bounds")
+    known = stage(others.join(with_hub, ["a", "b"], "left").select("key", "hub", "node", "n", inside.alias("inside"), beside.alias("beside")), "bounds")
     # members of one size that share as much with the hub and have as much beside it are alike to the bound: of these profiles
     # a bucket has no more than its sizes allow, however many its members
     profile = ["key", "n", "inside", "beside"]
@@ -224,7 +242,43 @@ def _hopeful(open_: DataFrame, labels: DataFrame, sets: DataFrame, tested: DataF
     both = F.least(F.least("x.inside", "y.inside") + F.least("x.beside", "y.beside"), "x.n", "y.n")
     alone = (F.col("x.c0") == F.col("x.c1")) & (F.col("y.c0") == F.col("y.c1")) & (F.col("x.c0") == F.col("y.c0"))
     able = x.join(y, (F.col("x.key") == F.col("y.key")) & ~alone & (100 * both >= percent * (F.col("x.n") + F.col("y.n") - both)), "left_semi")
-    return stage(known.join(able.select(*profile), profile, "left_semi").select("node").distinct(), "hopeful")
+    return stage(known.join(able.select(*profile), profile, "left_semi").select("hub", "node", "n").distinct(), "hopeful")
+
+
+def _by_rare(hopeful: DataFrame, labels: DataFrame, sets: DataFrame, percent: int) -> tuple[DataFrame, DataFrame]:
+    """The pairs ``a, b`` of one hub's members that a rare shingle beside the hub's brings together, and the nodes that can have others.
+
+    A link of two members needs so many shingles in common; at most the lesser of what they share with the hub can be the hub's.
+    If one at least has to be beside it, both have one of these among their rarest: all but as many, less one, as the member
+    needs with the partner it needs fewest with.
+    """
+    hub, own = (sets.select(F.col("node").alias(x), F.col("shingles").alias(y)) for x, y in (("hub", "sa"), ("node", "sb")))
+    met = stage(in_arrow(hopeful.join(own, "node").join(hub, "hub"), _beside, "hub long, node long, n long, inside long, extra array<long>"), "beside")
+    extra = stage(met.select("hub", "node", F.explode("extra").alias("shingle")), "extra")
+    shared = stage(extra.groupBy("hub", "shingle").agg(F.count("*").alias("members")).where("members > 1"), "shared-extra")
+    usable = stage(split_join(extra, shared, ["hub", "shingle"]), "usable-extra")
+    beside = usable.groupBy("hub", "node").agg(F.count("*").alias("beside"))
+    known = met.drop("extra").join(beside, ["hub", "node"], "left").withColumn("beside", F.coalesce("beside", F.lit(0)).cast("long"))
+    known = stage(known.join(labels, "node"), "known")
+    profile = ["hub", "n", "inside", "beside"]
+    profiles = stage(known.groupBy(*profile).agg(F.min("component").alias("c0"), F.max("component").alias("c1")), "profiles")
+    x, y = profiles.alias("x"), profiles.alias("y")
+    alone = (F.col("x.c0") == F.col("x.c1")) & (F.col("y.c0") == F.col("y.c1")) & (F.col("x.c0") == F.col("y.c0"))
+    needed = F.expr(f"({percent} * (x.n + y.n) + {99 + percent}) div {100 + percent}") - F.least("x.inside", "y.inside")
+    able = (F.col("x.hub") == F.col("y.hub")) & ~alone & (100 * F.least("x.n", "y.n") >= percent * F.greatest("x.n", "y.n")) & (needed <= F.least("x.beside", "y.beside"))
+    needs = x.join(y, able).groupBy(*[F.col(f"x.{c}").alias(c) for c in profile]).agg(F.min(needed).alias("needs"))
+    known = stage(known.join(needs, profile), "needs")
+    rarest = Window.partitionBy("hub", "node").orderBy("members", "shingle")
+    heads = usable.join(known.where("needs > 0").select("hub", "node", "component", "beside", "needs"), ["hub", "node"])
+    heads = stage(heads.withColumn("turn", F.row_number().over(rarest)).where("turn <= beside - needs + 1").select("hub", "shingle", "node", "component"), "heads")
+    several = heads.groupBy("hub", "shingle").agg(F.count("*").alias("members"), F.min("component").alias("c0"), F.max("component").alias("c1")).where("c0 < c1")
+    several = stage(several.select("hub", "shingle", "members"), "several")
+    brought = stage(split_join(heads, several, ["hub", "shingle"]), "brought")
+    rare = brought.where(F.col("members") <= FEW)
+    x, y = rare.alias("x"), rare.alias("y")
+    pairs = x.join(y, (F.col("x.hub") == F.col("y.hub")) & (F.col("x.shingle") == F.col("y.shingle")) & (F.col("x.node") < F.col("y.node")) & (F.col("x.component") != F.col("y.component")))
+    others = brought.where(F.col("members") > FEW).select("node").unionByName(known.where("needs <= 0").select("node"))
+    return pairs.select(F.col("x.node").alias("a"), F.col("y.node").alias("b")), stage(others.distinct(), "others")
 
 
 def _popular_hubs(entries: DataFrame) -> DataFrame:
@@ -287,9 +341,12 @@ def _represented(docs: DataFrame, shingle: int, percent: int, rows: int, bands:
         if open_.isEmpty():
             break
         around = _hopeful(open_, labels, sets, functools.reduce(DataFrame.unionByName, tested), percent)
+        if finer is FINER[0] and not around.isEmpty():
+            pairs, around = _by_rare(around, labels, sets, percent)
+            labels = _merged(labels, linked_by(pairs))
         if around.isEmpty():
             break
-        around = sets.join(around, "node", "left_semi")
+        around = sets.join(around.select("node").distinct(), "node", "left_semi")
         keyed_again = in_arrow(around, _finer(*finer), "node long, n long, keys array<long>")
         buckets = _random_hubs(stage(keyed_again.select("node", "n", F.explode("keys").alias("key")), "finer"))
         of_hub = labels.select(F.col("node").alias("hub_node"), F.col("component").alias("hub_component"))
