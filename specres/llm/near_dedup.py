@@ -284,7 +284,8 @@ def _by_rare(hopeful: DataFrame, labels: DataFrame, sets: DataFrame, percent: in
 def _popular_hubs(entries: DataFrame) -> DataFrame:
     """Buckets of two members or more; the hub is the member that meets most others in all its buckets: of copies most likely the original."""
     sizes = stage(entries.groupBy("key").agg(F.count("*").alias("members")).where("members > 1"), "sizes")
-    met = stage(split_join(entries, sizes, ["key"]), "met")
+    # most entries are alone in their buckets and end here, so that they aren't read once more for what is hot: Spark splits a skewed join
+    met = stage(entries.join(sizes, "key"), "met")
     popular = met.groupBy("node").agg(F.sum("members").alias("popularity"))
     hubs = met.join(popular, "node").groupBy("key").agg(F.max_by(F.struct("node", "n"), F.struct("popularity", "node")).alias("hub"), F.count("*").alias("members"))
     return stage(split_join(met.drop("members"), stage(hubs, "hubs"), ["key"]).drop("members"), "buckets")
