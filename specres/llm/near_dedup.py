@@ -269,7 +269,8 @@ def _by_rare(hopeful: DataFrame, labels: DataFrame, sets: DataFrame, percent: in
     needs = x.join(y, able).groupBy(*[F.col(f"x.{c}").alias(c) for c in profile]).agg(F.min(needed).alias("needs"))
     known = stage(known.join(needs, profile), "needs")
     rarest = Window.partitionBy("hub", "node").orderBy("members", "shingle")
-    heads = usable.join(known.where("needs > 0").select("hub", "node", "component", "beside", "needs"), ["hub", "node"])
+    # who may need none has partners of its own kind in the next tables, but also such that need some
+    heads = usable.join(known.select("hub", "node", "component", "beside", F.greatest("needs", F.lit(1)).alias("needs")), ["hub", "node"])
     heads = stage(heads.withColumn("turn", F.row_number().over(rarest)).where("turn <= beside - needs + 1").select("hub", "shingle", "node", "component"), "heads")
     several = heads.groupBy("hub", "shingle").agg(F.count("*").alias("members"), F.min("component").alias("c0"), F.max("component").alias("c1")).where("c0 < c1")
     several = stage(several.select("hub", "shingle", "members"), "several")
