@@ -10,8 +10,9 @@ star contractions, all as shuffled joins and aggregates.
 A star tests members against the hub only, so a bucket may stay open: it holds several components. Exact bounds rule
 out most of its members: shingles that no other such member has are in no intersection, and what two have in common is known in
 part from what each has in common with the hub. What a link needs beyond that has to be among the shingles that both have and the
-hub has not, so that both have one of them among their rarest: pairs that a rare one brings together are compared at once, exactly,
-and who has only frequent ones, or may need none, goes on. These are dealt into finer buckets, by tables of longer bands from hashings of their own (``FINER``), which
+hub has not, or, where none has to, among those that only one of member and hub has, so that both have one of them among their rarest.
+Pairs of different components that such a one brings together are compared at once, exactly, where no more than ``FEW`` of its members are outside
+the component that most are of; who shares one with more goes on. These are dealt into finer buckets, by tables of longer bands from hashings of their own (``FINER``), which
 send stars in turn, from hubs chosen anew; what stays open there goes on to the next, finer tables. Members that
 are unlike soon share no bucket any more, so that the number of pairs grows with the rows and not with
 their square. Buckets of the finest tables that are still open send stars from four times as many hubs each time,
@@ -42,7 +43,7 @@ from specres.llm.winnow import Hashed, mixed
 ROWS, BANDS = 5, 40
 #: Rows and tables of the finer buckets that open ones are dealt into.
 FINER = ((15, 192), (20, 512))
-#: A shingle that the hub has not and no more members than this have brings them together in pairs.
+#: A shingle brings its members together in pairs if no more than this are outside the component that most of them are of.
 FEW = 5
 #: Tables that one hashing of a finer level gives.
 _EACH = 8
@@ -150,18 +151,26 @@ def _common():
     return one
 
 
-def _beside():
-    """How much of a member is its hub's, and the rest."""
+def _beside(either: bool):
+    """How much of a member is its hub's, and the rest; with ``either`` also what it lacks of the hub."""
 
-    def one(batch: pa.RecordBatch) -> pa.RecordBatch:
-        inside, extra = [], []
-        for x, y in zip(batch.column("sa").to_pylist(), batch.column("sb").to_pylist(), strict=True):
-            own = np.frombuffer(y, np.uint64)
-            extra.append(np.setdiff1d(own, np.frombuffer(x, np.uint64), assume_unique=True).view(np.int64))
-            inside.append(len(own) - len(extra[-1]))
-        return pa.RecordBatch.from_arrays([*[batch.column(c) for c in ("hub", "node", "n")], pa.array(inside, pa.int64()), pa.array(extra, pa.list_(pa.int64()))], names=["hub", "node", "n", "inside", "extra"])
+    def make():
+        def one(batch: pa.RecordBatch) -> pa.RecordBatch:
+            inside, extra = [], []
+            for x, y in zip(batch.column("sa").to_pylist(), batch.column("sb").to_pylist(), strict=True):
+                hub, own = np.frombuffer(x, np.uint64), np.frombuffer(y, np.uint64)
+                beside = np.setdiff1d(own, hub, assume_unique=True)
+                inside.append(len(own) - len(beside))
+                extra.append((np.setxor1d(own, hub, assume_unique=True) if either else beside).view(np.int64))
+            lacks = np.array([len(x) // 8 for x in batch.column("sa").to_pylist()], np.int64) - np.array(inside, np.int64)
+            return pa.RecordBatch.from_arrays(
+                [*[batch.column(c) for c in ("hub", "node", "n")], pa.array(inside, pa.int64()), pa.array(lacks), pa.array(extra, pa.list_(pa.int64()))],
+                names=["hub", "node", "n", "inside", "lacks", "extra"],
+            )
 
-    return one
+        return one
+
+    return make
 
 
 def _opened():
@@ -245,41 +254,76 @@ def _hopeful(open_: DataFrame, labels: DataFrame, sets: DataFrame, tested: DataF
     return stage(known.join(able.select(*profile), profile, "left_semi").select("hub", "node", "n").distinct(), "hopeful")
 
 
-def _by_rare(hopeful: DataFrame, labels: DataFrame, sets: DataFrame, percent: int) -> tuple[DataFrame, DataFrame]:
-    """The pairs ``a, b`` of one hub's members that a rare shingle beside the hub's brings together, and the nodes that can have others.
+def _apart(known: DataFrame, profile: list[str]) -> tuple[DataFrame, DataFrame, Column]:
+    """The profiles of a hub's members twice, and whether two of them hold members of different components."""
+    profiles = stage(known.groupBy(*profile).agg(F.min("component").alias("c0"), F.max("component").alias("c1")), "profiles")
+    alone = (F.col("x.c0") == F.col("x.c1")) & (F.col("y.c0") == F.col("y.c1")) & (F.col("x.c0") == F.col("y.c0"))
+    return profiles.alias("x"), profiles.alias("y"), (F.col("x.hub") == F.col("y.hub")) & ~alone
 
-    A link of two members needs so many shingles in common; at most the lesser of what they share with the hub can be the hub's.
-    If one at least has to be beside it, both have one of these among their rarest: all but as many, less one, as the member
-    needs with the partner it needs fewest with.
-    """
+
+def _beside_hub(hopeful: DataFrame, labels: DataFrame, sets: DataFrame, either: bool) -> DataFrame:
     hub, own = (sets.select(F.col("node").alias(x), F.col("shingles").alias(y)) for x, y in (("hub", "sa"), ("node", "sb")))
-    met = stage(in_arrow(hopeful.join(own, "node").join(hub, "hub"), _beside, "hub long, node long, n long, inside long, extra array<long>"), "beside")
+    met = in_arrow(hopeful.join(own, "node").join(hub, "hub"), _beside(either), "hub long, node long, n long, inside long, lacks long, extra array<long>")
+    return stage(met.join(labels, "node"), "beside")
+
+
+def _brought(met: DataFrame, percent: int, either: bool) -> tuple[DataFrame, DataFrame]:
+    """The pairs ``a, b`` of one hub's members that a rare shingle of ``extra`` brings together, and the ``hub, node`` that share a frequent one.
+
+    Of what a link needs from ``extra`` both its ends have one among their rarest: all but as many, less one, as the member needs with the
+    partner it needs fewest with. Who is of the component that most of a shingle's members are of meets only those that aren't; these are
+    few, so that pairs grow with the members.
+    """
     extra = stage(met.select("hub", "node", F.explode("extra").alias("shingle")), "extra")
     shared = stage(extra.groupBy("hub", "shingle").agg(F.count("*").alias("members")).where("members > 1"), "shared-extra")
     usable = stage(split_join(extra, shared, ["hub", "shingle"]), "usable-extra")
-    beside = usable.groupBy("hub", "node").agg(F.count("*").alias("beside"))
-    known = met.drop("extra").join(beside, ["hub", "node"], "left").withColumn("beside", F.coalesce("beside", F.lit(0)).cast("long"))
-    known = stage(known.join(labels, "node"), "known")
-    profile = ["hub", "n", "inside", "beside"]
-    profiles = stage(known.groupBy(*profile).agg(F.min("component").alias("c0"), F.max("component").alias("c1")), "profiles")
-    x, y = profiles.alias("x"), profiles.alias("y")
-    alone = (F.col("x.c0") == F.col("x.c1")) & (F.col("y.c0") == F.col("y.c1")) & (F.col("x.c0") == F.col("y.c0"))
-    needed = F.expr(f"({percent} * (x.n + y.n) + {99 + percent}) div {100 + percent}") - F.least("x.inside", "y.inside")
-    able = (F.col("x.hub") == F.col("y.hub")) & ~alone & (100 * F.least("x.n", "y.n") >= percent * F.greatest("x.n", "y.n")) & (needed <= F.least("x.beside", "y.beside"))
-    needs = x.join(y, able).groupBy(*[F.col(f"x.{c}").alias(c) for c in profile]).agg(F.min(needed).alias("needs"))
-    known = stage(known.join(needs, profile), "needs")
+    held = usable.groupBy("hub", "node").agg(F.count("*").alias("held"))
+    known = stage(met.drop("extra").join(held, ["hub", "node"]), "known")
+    profile = ["hub", "n", "inside", "lacks", "held"]
+    x, y, apart = _apart(known, profile)
+    common = F.expr(f"({percent} * (x.n + y.n) + {99 + percent}) div {100 + percent}")
+    beside = common - F.least("x.inside", "y.inside")
+    needed, sort = (common + F.col("x.lacks") - F.col("y.inside"), beside <= 0) if either else (beside, beside > 0)
+    able = apart & sort & (100 * F.least("x.n", "y.n") >= percent * F.greatest("x.n", "y.n")) & (needed <= F.least("x.held", "y.held"))
+    needs = x.join(y, able).groupBy(*[F.col(f"x.{c}").alias(c) for c in profile]).agg(F.greatest(F.min(needed), F.lit(1)).alias("needs"))
+    needs = stage(known.join(needs, profile).select("hub", "node", "component", "held", "needs"), "needs")
     rarest = Window.partitionBy("hub", "node").orderBy("members", "shingle")
-    # who may need none has partners of its own kind in the next tables, but also such that need some
-    heads = usable.join(known.select("hub", "node", "component", "beside", F.greatest("needs", F.lit(1)).alias("needs")), ["hub", "node"])
-    heads = stage(heads.withColumn("turn", F.row_number().over(rarest)).where("turn <= beside - needs + 1").select("hub", "shingle", "node", "component"), "heads")
-    several = heads.groupBy("hub", "shingle").agg(F.count("*").alias("members"), F.min("component").alias("c0"), F.max("component").alias("c1")).where("c0 < c1")
-    several = stage(several.select("hub", "shingle", "members"), "several")
-    brought = stage(split_join(heads, several, ["hub", "shingle"]), "brought")
-    rare = brought.where(F.col("members") <= FEW)
-    x, y = rare.alias("x"), rare.alias("y")
-    pairs = x.join(y, (F.col("x.hub") == F.col("y.hub")) & (F.col("x.shingle") == F.col("y.shingle")) & (F.col("x.node") < F.col("y.node")) & (F.col("x.component") != F.col("y.component")))
-    others = brought.where(F.col("members") > FEW).select("node").unionByName(known.where("needs <= 0").select("node"))
-    return pairs.select(F.col("x.node").alias("a"), F.col("y.node").alias("b")), stage(others.distinct(), "others")
+    heads = usable.join(needs, ["hub", "node"]).withColumn("turn", F.row_number().over(rarest)).where("turn <= held - needs + 1")
+    heads = stage(heads.select("hub", "shingle", "node", "component"), "heads")
+    parts = heads.groupBy("hub", "shingle", "component").agg(F.count("*").alias("part"))
+    several = parts.groupBy("hub", "shingle").agg(F.sum("part").alias("members"), F.max("part").alias("most"), F.max_by("component", F.struct("part", "component")).alias("main"))
+    brought = stage(split_join(heads, stage(several.where("members > most"), "several"), ["hub", "shingle"]), "brought")
+    few = F.col("members") - F.col("most") <= FEW
+    x, y = brought.where(few & (F.col("component") != F.col("main"))).alias("x"), brought.where(few).alias("y")
+    once = (F.col("y.component") == F.col("y.main")) | (F.col("x.node") < F.col("y.node"))
+    pairs = x.join(y, (F.col("x.hub") == F.col("y.hub")) & (F.col("x.shingle") == F.col("y.shingle")) & (F.col("x.component") != F.col("y.component")) & once)
+    return pairs.select(F.col("x.node").alias("a"), F.col("y.node").alias("b")), brought.where(~few).select("hub", "node").distinct()
+
+
+def _by_rare(hopeful: DataFrame, labels: DataFrame, sets: DataFrame, percent: int) -> tuple[DataFrame, DataFrame]:
+    """The pairs ``a, b`` of one hub's members that a rare shingle beside the hub's brings together, and the ``hub, node, n, needless`` that can have others.
+
+    A link of two members needs so many shingles in common; at most the lesser of what they share with the hub can be the hub's,
+    the others have to be beside it. ``needless``: with some partner, none has to.
+    """
+    met = _beside_hub(hopeful, labels, sets, False)
+    profile = ["hub", "n", "inside"]
+    x, y, apart = _apart(met, profile)
+    able = x.join(y, apart & (percent * (F.col("x.n") + F.col("y.n")) <= (100 + percent) * F.least("x.inside", "y.inside")), "left_semi")
+    needless = met.join(able, profile, "left_semi").select("hub", "node", F.lit(True).alias("needless"))
+    pairs, frequent = _brought(met, percent, False)
+    others = needless.unionByName(frequent.withColumn("needless", F.lit(False)))
+    return pairs, stage(others.join(met.select("hub", "node", "n"), ["hub", "node"]), "others")
+
+
+def _by_unlike(needless: DataFrame, labels: DataFrame, sets: DataFrame, percent: int) -> tuple[DataFrame, DataFrame]:
+    """The pairs ``a, b`` of one hub's members whose links need nothing beside the hub's that a rare shingle brings together which only one of
+    member and hub has, and the ``hub, node`` that can have others.
+
+    The hub was compared with all, and its links are merged: of two members of different components one at least is no link of the
+    hub, and what only it or only the hub has is then more than the two may differ by, so that the other has some of it too.
+    """
+    return _brought(_beside_hub(needless, labels, sets, True), percent, True)
 
 
 def _popular_hubs(entries: DataFrame) -> DataFrame:
@@ -343,9 +387,15 @@ def _represented(docs: DataFrame, shingle: int, percent: int, rows: int, bands:
         if open_.isEmpty():
             break
         around = _hopeful(open_, labels, sets, functools.reduce(DataFrame.unionByName, tested), percent)
-        if finer is FINER[0] and not around.isEmpty():
-            pairs, around = _by_rare(around, labels, sets, percent)
+        if not around.isEmpty():
+            pairs, others = _by_rare(around, labels, sets, percent)
             labels = _merged(labels, linked_by(pairs))
+            around = others.where("not needless").select("node")
+            needless = others.where("needless").select("hub", "node", "n")
+            if not needless.isEmpty():
+                pairs, others = _by_unlike(needless, labels, sets, percent)
+                labels = _merged(labels, linked_by(pairs))
+                around = around.unionByName(others.select("node"))
         if around.isEmpty():
             break
         around = sets.join(around.select("node").distinct(), "node", "left_semi")
